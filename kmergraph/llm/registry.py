@@ -6,15 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from kmergraph.llm import chat_format, quality_rules
+from kmergraph.llm import best_fit_packing, chat_format, fair_mixing, quality_rules, vector_sharding
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
 def queries() -> dict[str, Query]:
     return {
+        "op2_vector_sharding": vector_sharding.op2_vector_sharding,
         "op3_chat_format": chat_format.op3_chat_format,
+        "op6_fair_mixing": fair_mixing.op6_fair_mixing,
         "op7_quality_rules": quality_rules.op7_quality_rules,
+        "op8_best_fit_packing": best_fit_packing.op8_best_fit_packing,
     }
 
 
