@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from kmergraph.llm import best_fit_packing, chat_format, fair_mixing, html_extraction, quality_rules, vector_sharding
+from kmergraph.llm import best_fit_packing, chat_format, fair_mixing, html_extraction, lz_fingerprint, quality_rules, vector_sharding
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
 def queries() -> dict[str, Query]:
     return {
+        "op1_lz_fingerprint": lz_fingerprint.op1_lz_fingerprint,
         "op2_vector_sharding": vector_sharding.op2_vector_sharding,
         "op3_chat_format": chat_format.op3_chat_format,
         "op4_html_extraction": html_extraction.op4_html_extraction,
