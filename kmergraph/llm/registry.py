@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from kmergraph.llm import best_fit_packing, chat_format, fair_mixing, html_extraction, lz_fingerprint, quality_rules, vector_sharding
+from kmergraph.llm import best_fit_packing, chat_format, ctw_scoring, fair_mixing, html_extraction, lz_fingerprint, quality_rules, vector_sharding
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -17,6 +17,7 @@ def queries() -> dict[str, Query]:
         "op2_vector_sharding": vector_sharding.op2_vector_sharding,
         "op3_chat_format": chat_format.op3_chat_format,
         "op4_html_extraction": html_extraction.op4_html_extraction,
+        "op5_ctw_scoring": ctw_scoring.op5_ctw_scoring,
         "op6_fair_mixing": fair_mixing.op6_fair_mixing,
         "op7_quality_rules": quality_rules.op7_quality_rules,
         "op8_best_fit_packing": best_fit_packing.op8_best_fit_packing,
