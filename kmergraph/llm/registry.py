@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from kmergraph.llm import best_fit_packing, chat_format, ctw_scoring, fair_mixing, html_extraction, lz_fingerprint, quality_rules, vector_sharding
+from kmergraph.llm import best_fit_packing, chat_format, ctw_scoring, fair_mixing, html_extraction, lz_fingerprint, ngram_jaccard, quality_rules, vector_sharding
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -21,6 +21,7 @@ def queries() -> dict[str, Query]:
         "op6_fair_mixing": fair_mixing.op6_fair_mixing,
         "op7_quality_rules": quality_rules.op7_quality_rules,
         "op8_best_fit_packing": best_fit_packing.op8_best_fit_packing,
+        "op9_ngram_jaccard": ngram_jaccard.op9_ngram_jaccard,
     }
 
 
