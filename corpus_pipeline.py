@@ -1,23 +1,57 @@
-"""The corpus pipeline: stages that turn ``documents`` into packed training sequences."""
+"""The corpus pipeline: five stages that turn ``documents`` into packed training sequences.
+
+Every stage works on all that the one before it kept, and its result is written as Parquet in the shared folder
+and read again. All but the last return the columns of ``documents``.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from kmergraph.llm import quality_rules
+from kmergraph.llm import best_fit_packing, fair_mixing, line_dedup, ngram_jaccard, quality_rules
+from kmergraph.storage import materialize
 
+#: Line rules, alignment and packing have no SQL form; the stages are tested against brute force.
 ORACLE_SQL = None
 
 
-def keep_clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+def clean_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality rules keep, without the lines that fail them."""
     return quality_rules.clean(docs)
 
 
-STAGES = [("quality rules", keep_clean)]
+def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without the blocks of lines that an earlier document has; emptied ones go."""
+    return line_dedup.without_emptied(docs)
+
+
+def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each component of near duplicates: five-word shingles, similarity 0.8 or more."""
+    return ngram_jaccard.keep_one(docs, width=5, percent=80)
+
+
+def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Sources at their target weights; documents taken twice are there twice."""
+    return fair_mixing.mix(docs)
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token pieces in sequences of at most 2048."""
+    return best_fit_packing.pack(best_fit_packing.pieces(docs))
+
+
+STAGES = [
+    ("quality rules", clean_documents),
+    ("line dedup", without_repeated_lines),
+    ("n-gram Jaccard join", one_of_each_group),
+    ("mixing sources to target weights", mixed),
+    ("best-fit packing", packed),
+]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages on ``documents``, each written and read again."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
+        docs = materialize(stage(spark, docs, sf_dir))
     return docs

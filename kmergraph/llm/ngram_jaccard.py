@@ -226,6 +226,17 @@ def _opened(grouped: DataFrame, percent: int) -> DataFrame:
     return qualifying.join(members, "h").select("src", "dst").distinct()
 
 
+def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """``docs`` with one document of each component: the one with the smallest id.
+
+    Rows without words or without an id have no component and stay; of rows that repeat an id, one stays.
+    """
+    placed = materialize(join(docs, width, percent))
+    stays = placed.filter("doc_id = component_id").select("doc_id").distinct()
+    # The join deals and sorts rows by id, which removing repeats reuses.
+    return docs.join(stays, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(docs.filter("doc_id IS NULL"))
+
+
 def op9_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Components of all ``documents`` under three-word shingle similarity of 0.9 or more."""
     return join(load(spark, sf_dir, "documents"))

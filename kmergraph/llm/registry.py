@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from kmergraph.llm import best_fit_packing, chat_format, ctw_scoring, fair_mixing, html_extraction, lz_fingerprint, ngram_jaccard, quality_rules, vector_sharding
+from kmergraph.llm import best_fit_packing, chat_format, ctw_scoring, fair_mixing, html_extraction, line_dedup, lz_fingerprint, ngram_jaccard, quality_rules, vector_sharding
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -14,6 +14,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 def queries() -> dict[str, Query]:
     return {
         "op1_lz_fingerprint": lz_fingerprint.op1_lz_fingerprint,
+        "op10_line_dedup": line_dedup.op10_line_dedup,
         "op2_vector_sharding": vector_sharding.op2_vector_sharding,
         "op3_chat_format": chat_format.op3_chat_format,
         "op4_html_extraction": html_extraction.op4_html_extraction,
