@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import gc
 import tempfile
 import uuid
 
@@ -46,6 +47,12 @@ def new_path(spark: SparkSession) -> str:
     return path
 
 
+def sweep_shuffles(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of plans that nothing refers to any more, before a heavy next step."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def release(df: DataFrame) -> None:
     """Delete the files behind a materialised table that no later plan reads."""
     with contextlib.suppress(Exception):
