@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from kmergraph.llm.common import load, shuffle_width
-from kmergraph.storage import materialize
+from kmergraph.storage import materialize, sweep_shuffles
 
 DEPTH = 5
 TOP = 2
@@ -192,6 +192,20 @@ def in_training(doc_id: int | None) -> bool:
     return zlib.crc32(b"" if doc_id is None else str(doc_id).encode()) % FOLDS != HELD_OUT
 
 
+def _id(value: float | int | None) -> int | None:
+    """An id from an array that pandas may have turned to floats."""
+    return None if value is None or value != value else int(value)
+
+
+def _word_counts(texts: Iterator[tuple[bytes, bool]]) -> dict[bytes, int]:
+    """Training counts of all words, 0 for those only in texts that are held out."""
+    counts: dict[bytes, int] = defaultdict(int)
+    for text, learns in texts:
+        for word in text.split():
+            counts[word] += learns
+    return counts
+
+
 def _steps(texts: list[bytes]) -> Iterator[slice]:
     """Slices of about ``STEP_BYTES``."""
     start = size = 0
@@ -236,14 +250,7 @@ def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterat
     distinct, place = _group(codes)
     n = np.bincount(place, np.concatenate([p[1] for p in parts]), len(distinct)).astype(np.int64)
     yield frame(_CODES, code=distinct, n=n)
-    counts: defaultdict[bytes, int] = defaultdict(int)
-    for text, learns in zip(texts, train.tolist(), strict=True):
-        if learns:
-            for word in text.split():
-                counts[word] += 1
-        else:
-            for word in text.split():
-                counts[word] += 0
+    counts = _word_counts(zip(texts, train.tolist(), strict=True))
     yield frame(_WORDS, word=list(counts), n=list(counts.values()))
 
 
@@ -313,6 +320,7 @@ def code_scores(codes: DataFrame) -> DataFrame:
     nodes = _by_subtree(codes, count, "context long, decision long, n0 double, n1 double, children double")
     sums = [F.sum(c).alias(c) for c in ("n0", "n1", "children")]
     rows = nodes.groupBy("context", "decision").agg(*sums).toPandas()  # at most 2**16 contexts of 255 decisions
+    sweep_shuffles(codes.sparkSession)
     upper = codes.sparkSession.sparkContext.broadcast(Upper(*(rows[c].to_numpy() for c in rows.columns)))
 
     def score(frame: pd.DataFrame) -> pd.DataFrame:
@@ -329,18 +337,22 @@ def score_documents(docs: DataFrame) -> DataFrame:
     of_word = Window.partitionBy("word")
     words = materialize(
         packed.filter(F.col("kind") == _WORDS).select(
-            "block", "word", F.sum("n").over(of_word).alias("n"), (F.min("block").over(of_word) == F.col("block")).alias("first")
+            "block", "word", "n", F.sum("n").over(of_word).alias("total"),
+            (F.min("block").over(of_word) == F.col("block")).alias("first"),
         )
-    )
+    )
     docs_in = packed.filter(F.col("kind") == _DOCS).select("block", "ids", "texts")
     learns = F.pmod(F.crc32(F.coalesce(F.col("id").cast("string"), F.lit("")).cast("binary")), F.lit(FOLDS)) != HELD_OUT
     ends = docs_in.select(F.explode("ids").alias("id")).filter(learns).count()
-    once = words.filter("first").agg(F.sum("n").alias("n"), F.count_if(F.col("n") > 0).alias("v")).first()
+    once = words.filter("first").agg(F.sum("total").alias("n"), F.count_if(F.col("total") > 0).alias("v")).first()
     total, kinds = (once["n"] or 0) + ends, once["v"] + (ends > 0)
     smooth = total + kinds + 1
+    sweep_shuffles(docs.sparkSession)
     scores = code_scores(packed.filter(F.col("kind") == _CODES))
+    # A block knows its own counts: it is told those of words that other blocks have too.
+    told = words.filter("total <> n")
     used = scores.select("block", "code", F.lit(None).cast("binary").alias("word"), "value").unionByName(
-        words.select("block", F.lit(None).cast("long").alias("code"), "word", F.col("n").cast("double").alias("value"))
+        told.select("block", F.lit(None).cast("long").alias("code"), "word", F.col("total").cast("double").alias("value"))
     )
     names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
 
@@ -349,21 +361,22 @@ def score_documents(docs: DataFrame) -> DataFrame:
         known_codes = right["code"].to_numpy()[is_code].astype(np.int64)
         order = np.argsort(known_codes)
         known_codes, logs = known_codes[order], right["value"].to_numpy()[is_code][order]
-        counts = right["value"].to_numpy()[~is_code]
-        spelled = [bytes(w) for w in right["word"].to_numpy()[~is_code]]
-        word_log = dict(zip(spelled, np.log10((counts + 1) / smooth).tolist(), strict=True))
-        unknown = {w for w, c in zip(spelled, counts.tolist(), strict=True) if c == 0}
         end_log = float(np.log10((ends + 1) / smooth))
         expand = zstandard.ZstdDecompressor().decompress
+        unpacked = [(ids, expand(blob).split(b"\n")) for ids, blob in zip(left["ids"], left["texts"], strict=True)]
+        own: dict[bytes, int] = _word_counts((t, in_training(_id(i))) for ids, texts in unpacked for i, t in zip(ids, texts, strict=True))
+        own.update(zip(map(bytes, right["word"].to_numpy()[~is_code]), right["value"].to_numpy()[~is_code].tolist(), strict=True))
+        counts = np.fromiter(own.values(), np.float64, len(own))
+        word_log = dict(zip(own, np.log10((counts + 1) / smooth).tolist(), strict=True))
+        unknown = {w for w, c in own.items() if c == 0}
         out = []
-        for ids, blob in zip(left["ids"], left["texts"], strict=True):
-            texts = expand(blob).split(b"\n")
+        for ids, texts in unpacked:
             for step in _steps(texts):
                 codes, first = gram_codes(texts[step])
                 place, distinct = pd.factorize(codes)
                 sums = np.add.reduceat(logs[np.searchsorted(known_codes, distinct)][place], first)
                 for doc_id, text, found in zip(ids[step], texts[step], sums.tolist(), strict=True):
-                    doc_id = None if doc_id is None or doc_id != doc_id else int(doc_id)
+                    doc_id = _id(doc_id)
                     tokens = text.split()
                     out.append(
                         (
