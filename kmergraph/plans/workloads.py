@@ -228,7 +228,7 @@ _BUBBLES = oracle.query(
       WHERE nb_left <> nb_right),
     greedy AS (
       SELECT nb_left, nb_right, CAST(1 AS BIGINT) AS r, [seq] AS kept FROM ranked WHERE r = 1
-      UNION ALL SELECT g.nb_left, g.nb_right, x.r, CASE WHEN len(list_filter(g.kept, y -> levenshtein(y, x.seq) <= {EDIT})) > 0
+      UNION ALL SELECT g.nb_left, g.nb_right, x.r, CASE WHEN len(list_filter(g.kept, lambda y: levenshtein(y, x.seq) <= {EDIT})) > 0
         THEN g.kept ELSE list_append(g.kept, x.seq) END
       FROM greedy g JOIN ranked x ON x.nb_left = g.nb_left AND x.nb_right = g.nb_right AND x.r = g.r + 1),
     final AS (SELECT nb_left, nb_right, arg_max(kept, r) AS kept FROM greedy GROUP BY nb_left, nb_right)""",

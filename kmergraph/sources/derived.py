@@ -148,6 +148,6 @@ def embedding_reads(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 EMBEDDING_SQL = (
-    "SELECT vec_id AS read_id, list_aggregate(list_transform(range(0, 32), i -> substr('ACGT', "
+    "SELECT vec_id AS read_id, list_aggregate(list_transform(range(0, 32), lambda i: substr('ACGT', "
     "1 + 2 * CAST(embedding[2 * i + 1] >= 0 AS INT) + CAST(embedding[2 * i + 2] >= 0 AS INT), 1)), 'string_agg', '') AS seq FROM embeddings"
 )
