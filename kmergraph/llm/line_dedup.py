@@ -130,10 +130,11 @@ def common_blocks(a: list[tuple[int, int, int]], b: list[tuple[int, int, int]],
 
 def duplicate_lines(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
     """(doc, cut): for each document with deleted lines, their positions."""
-    lines = line_rows(docs)
+    lines = materialize(line_rows(docs))
     # what one document repeats inside itself leads nowhere: a line counts once it has two documents
     ends = lines.groupBy("hash").agg(F.min("doc").alias("first"), F.max("doc").alias("last"))
-    met = ends.filter("first < last").select("hash", "first")
+    # written, so that the join below reads both sides from plain exchanges and frequent lines are split over tasks
+    met = materialize(ends.filter("first < last").select("hash", "first"))
     shared = materialize(lines.join(met, "hash").select("doc", "pos", "hash", "words", "first"))
     sequences = shared.groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("pos", "hash", "words"))).alias("seq"))
     pairs = shared.filter((F.col("first") < F.col("doc")) & (F.col("words") >= MIN_LINE_WORDS)).select("doc", "first").distinct()
