@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kmergraph.llm.common import WORD, load
-from kmergraph.storage import materialize
+from kmergraph.storage import materialize, release
 
 MIN_LINE_WORDS = 3
 MIN_BLOCK_WORDS = 8
@@ -136,6 +136,8 @@ def duplicate_lines(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFr
     # written, so that the join below reads both sides from plain exchanges and frequent lines are split over tasks
     met = materialize(ends.filter("first < last").select("hash", "first"))
     shared = materialize(lines.join(met, "hash").select("doc", "pos", "hash", "words", "first"))
+    release(lines)
+    release(met)
     sequences = shared.groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("pos", "hash", "words"))).alias("seq"))
     pairs = shared.filter((F.col("first") < F.col("doc")) & (F.col("words") >= MIN_LINE_WORDS)).select("doc", "first").distinct()
     earlier = sequences.select(F.col("doc").alias("first"), F.col("seq").alias("seq_first"))

@@ -21,6 +21,7 @@ id are one node; other columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,7 +33,7 @@ from pyspark.sql import Window
 
 from kmergraph.llm.common import load
 from kmergraph.operators.components import components
-from kmergraph.storage import materialize
+from kmergraph.storage import materialize, sweep_shuffles
 
 WIDTH, PERCENT = 3, 90
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -76,19 +77,29 @@ class Classes:
             self.bounds.append(max(self.bounds[-1] + 1, self.bounds[-1] * 100 // self.percent))
         return int(np.searchsorted(self.bounds, n))
 
-    def parts(self, level: int) -> int:
+    def parts(self, level: int) -> tuple[int, int]:
+        """Number of parts of a level, and how many of them may be empty without counting as a match.
+
+        ``spare`` parts more than differences can touch: if all untouched parts are empty, both sets have more than
+        ``spare`` empty ones, and only such sets emit their empty parts.
+        """
         while len(self.bounds) <= level:
             self.of(self.bounds[-1] + 1)
-        return 2 * self.bounds[level] * (100 - self.percent) // (100 + self.percent) + 1
+        needed = 2 * self.bounds[level] * (100 - self.percent) // (100 + self.percent) + 1
+        spare = int(2 * needed * math.exp(-self.bounds[level - 1] / needed) + 0.5) if level else 0
+        return needed + spare, spare
 
     def signatures(self, tokens: np.ndarray) -> np.ndarray:
         level, mixed = self.of(len(tokens)), _mix(tokens + np.uint64(1))
         found = []
         for at in (level, level + 1):
-            n = self.parts(at)
+            n, spare = self.parts(at)
+            place = ((tokens >> np.uint64(17)) % np.uint64(n)).astype(np.int64)
             sums = np.zeros(n, np.uint64)
-            np.add.at(sums, (tokens >> np.uint64(17)) % np.uint64(n), mixed)
-            found.append(_mix(sums + _mix(np.arange(n, dtype=np.uint64) + np.uint64(at << 32))))
+            np.add.at(sums, place, mixed)
+            codes = _mix(sums + _mix(np.arange(n, dtype=np.uint64) + np.uint64(at << 32)))
+            full = np.bincount(place, minlength=n) > 0
+            found.append(codes if n - full.sum() > spare else codes[full])
         return np.concatenate(found)
 
 
@@ -142,12 +153,13 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of ``docs``."""
+    spark = docs.sparkSession
     all_sets = materialize(token_sets(docs, width, percent))
     named = all_sets.filter("doc_id IS NOT NULL AND n > 0")
-    classes = materialize(
-        named.groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("n").alias("n"), F.first("signatures").alias("signatures"))
-    )
-    shared = _shared(classes)
+    classes = materialize(named.groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("n").alias("n")))
+    own = named.select(F.col("doc_id").alias("id"), "digest", "signatures").join(classes.select("digest", "id"), ["digest", "id"], "left_semi")
+    shared = _shared(own)
+    sweep_shuffles(spark)
     # The most central set of a bucket: on average, its buckets are the fullest.
     central = shared.groupBy("id").agg(F.avg("m").alias("centrality"))
     ranked = shared.join(central, "id")
@@ -156,11 +168,12 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFra
     stars = shared.join(pivots, "signature").filter("id <> pivot").select(F.col("id").alias("src"), F.col("pivot").alias("dst")).distinct()
     candidates = shared.select("id").distinct()
     sets = materialize(_tokens_of(docs, classes.select("id", "digest", "n").join(candidates, "id"), width).dropDuplicates(["id"]))
+    sweep_shuffles(spark)
     links = materialize(_verified(stars, sets, percent))
-    grouped = materialize(
-        sets.select("id", "n", "tokens").join(components(links), "id", "left").withColumn("g", F.coalesce("component", "id")).drop("component")
-    )
-    late = _verified(_opened(grouped, percent), sets, percent)
+    sweep_shuffles(spark)
+    groups = materialize(sets.select("id").join(components(links), "id", "left").select("id", F.coalesce("component", "id").alias("g")))
+    late = materialize(_verified(_opened(sets, groups, percent), sets, percent))
+    sweep_shuffles(spark)
     # classes that repeat an id (rows with one id and several texts) are one node
     nodes = components(links.unionByName(late))
     placed = classes.select("digest", "id").join(nodes, "id", "left").select("digest", F.coalesce("component", "id").alias("c"))
@@ -193,10 +206,10 @@ def _repeated(rows: pd.DataFrame) -> pd.DataFrame:
     return rows.assign(m=m)[m > 1]
 
 
-def _opened(grouped: DataFrame, percent: int) -> DataFrame:
+def _opened(sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
     """Pairs of sets in different groups that the matrix cannot rule out."""
     t = percent / 100
-    tokens = grouped.select("id", "n", "g", F.explode("tokens").alias("token"))
+    tokens = sets.join(groups, "id").select("id", "n", "g", F.explode("tokens").alias("token"))
     df = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("g").alias("g_min"), F.max("g").alias("g_max"))
     # a token within one group cannot lead to another; its place in the order still counts
     known = tokens.join(df, "token")
@@ -222,7 +235,7 @@ def _opened(grouped: DataFrame, percent: int) -> DataFrame:
         asked.join(led.select("id", "token"), "id").join(unions, ["h", "token"]).groupBy("id", "n", "h").agg(F.count(F.lit(1)).alias("bound"))
     )
     qualifying = bound.filter(F.col("bound") >= F.ceil(t * F.col("n") - 1e-9)).select(F.col("id").alias("src"), "h")
-    members = grouped.select(F.col("g").alias("h"), F.col("id").alias("dst"))
+    members = groups.select(F.col("g").alias("h"), F.col("id").alias("dst"))
     return qualifying.join(members, "h").select("src", "dst").distinct()
 
 
