@@ -25,3 +25,8 @@ def shuffle_width(spark: SparkSession) -> int:
 def words_of(text: str | None) -> list[bytes]:
     """Words of a text as UTF-8; ``bytes.split`` splits on exactly the six ASCII white-space bytes."""
     return text.encode("utf-8", "surrogatepass").split() if text else []
+
+
+def plain_strings(frame):
+    """The frame with strings as Python objects: chunked string arrays of filtered frames cannot go back to Arrow."""
+    return frame.astype({c: object for c in frame.columns if str(frame[c].dtype) in ("str", "string")})

@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kmergraph.llm.common import WORD, load
+from kmergraph.llm.common import WORD, load, plain_strings
 from kmergraph.storage import materialize, release
 
 MIN_LINE_WORDS = 3
@@ -172,7 +172,7 @@ def dedup(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
                     text = "".join(line for i, line in enumerate(lines_of(text)) if i not in gone)
                 texts.append(text)
                 lengths.append(len(text or ""))
-            out = pdf.assign(text=texts)
+            out = plain_strings(pdf.assign(text=texts))
             if "n_chars" in out.columns:
                 out["n_chars"] = lengths
             yield out

@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kmergraph.llm.common import load
+from kmergraph.llm.common import load, plain_strings
 
 SYMBOLS = "#*$%&|<>"
 WHITE = " \t\n\v\f\r"
@@ -157,11 +157,12 @@ def clean(docs: DataFrame, text_col: str = "text") -> DataFrame:
         for pdf in batches:
             judged = [judge(t) for t in pdf[text_col]]
             kept = np.fromiter((j[-3] for j in judged), bool, len(judged))
-            out = pdf[kept].copy()
+            out = plain_strings(pdf)[kept].copy()
             out[text_col] = [j[-1] for j, k in zip(judged, kept, strict=True) if k]
             if "n_chars" in out.columns:
-                out["n_chars"] = out[text_col].str.len().astype("int64")
-            yield out
+                out["n_chars"] = np.fromiter((len(j[-1]) for j, k in zip(judged, kept, strict=True) if k), np.int64, len(out))
+            if len(out):
+                yield out
 
     return docs.mapInPandas(run, schema)
 

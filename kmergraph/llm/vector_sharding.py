@@ -23,6 +23,7 @@ from kmergraph.storage import materialize
 
 SHARDS = 16
 LAW = "bytes"
+LEAD = 16
 #: Largest share of a shard's bytes that a group of equal texts may take and stay whole.
 MAX_GROUP = 0.5
 #: A group with more than this share of all bytes is placed by the driver: at most 4096 of them exist.
@@ -34,13 +35,16 @@ MIN_DEALS, MAX_DEALS, DEAL_GROUPS = 64, 1024, 8192
 def place(vectors: np.ndarray, n_bins: int) -> np.ndarray:
     """Bin of each vector, in decreasing order of its first measure, by the highest dot product with what is left.
 
-    Measures are scaled to a bin's capacity, so residuals may go below zero for the last vectors.
+    Measures are scaled to a bin's capacity, so residuals may go below zero for the last vectors; the first measure
+    weighs ``LEAD`` times as much as the others, for its law must hold where they pull apart.
     """
     share = vectors * (n_bins / np.maximum(vectors.sum(0), 1))
+    weights = np.ones(vectors.shape[1])
+    weights[0] = LEAD
     residual = np.ones((n_bins, vectors.shape[1]))
     bins = np.empty(len(vectors), np.int64)
     for i in np.argsort(-share[:, 0], kind="stable"):
-        b = int(np.argmax(residual @ share[i]))
+        b = int(np.argmax(residual @ (weights * share[i])))
         bins[i] = b
         residual[b] -= share[i]
     return bins
