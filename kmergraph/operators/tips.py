@@ -29,7 +29,7 @@ def link_contigs(half: DataFrame, contigs: DataFrame, k: int) -> DataFrame:
     return direct.unionByName(side("left", "right")).unionByName(side("right", "left"))
 
 
-def _phase(linked: DataFrame, k: int, tip_len: int, method: str, log: SuperstepLog | None) -> DataFrame:
+def _phase(linked: DataFrame, k: int, tip_len: int, log: SuperstepLog | None) -> DataFrame:
     """(id): k-mers and contigs that one phase deletes."""
     types = materialize(classify(linked).select("vid", "vtype"))
     starts = types.filter("vtype = '1'").select("vid")
@@ -84,11 +84,11 @@ def without(half: DataFrame, contigs: DataFrame, gone: DataFrame) -> tuple[DataF
     return half, kept.select(*contigs.columns)
 
 
-def remove(half: DataFrame, contigs: DataFrame, k: int, tip_len: int, method: str = "relay", log: SuperstepLog | None = None) -> tuple[DataFrame, DataFrame, int, int]:
+def remove(half: DataFrame, contigs: DataFrame, k: int, tip_len: int, log: SuperstepLog | None = None) -> tuple[DataFrame, DataFrame, int, int]:
     """Run phases until none deletes anything: (half, contigs, phases, nodes deleted)."""
     phases = deleted = 0
     while True:
-        gone = materialize(_phase(link_contigs(half, contigs, k), k, tip_len, method, log))
+        gone = materialize(_phase(link_contigs(half, contigs, k), k, tip_len, log))
         n = gone.count()
         if not n:
             return half, contigs, phases, deleted

@@ -14,6 +14,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _SETTING = "spark.checkpoint.dir"
 _roots: dict[str, SparkSession] = {}
@@ -73,3 +74,18 @@ def _sweep() -> None:
     for path, spark in list(_roots.items()):
         with contextlib.suppress(Exception):
             delete(spark, path)
+
+
+def save(df: DataFrame, path: str, buckets_by: str | None = None) -> None:
+    """Write a stage's table so that another job can go on from it; one folder per hash bucket if asked."""
+    if buckets_by:
+        df = df.withColumn("bucket", F.pmod(F.xxhash64(buckets_by), F.lit(64)).cast("int"))
+        df.repartition("bucket").write.partitionBy("bucket").parquet(path)
+    else:
+        df.write.parquet(path)
+
+
+def load(spark: SparkSession, path: str) -> DataFrame:
+    """A table written by :func:`save`."""
+    df = spark.read.parquet(path)
+    return df.drop("bucket") if "bucket" in df.columns else df
