@@ -27,4 +27,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_chat_format": chat_format.ORACLE_SQL}
+    return {"op3_chat_format": chat_format.ORACLE_SQL, "op9_ngram_jaccard": ngram_jaccard.ORACLE_SQL}
