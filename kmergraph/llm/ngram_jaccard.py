@@ -98,13 +98,24 @@ class Classes:
             sums = np.zeros(n, np.uint64)
             np.add.at(sums, place, mixed)
             codes = _mix(sums + _mix(np.arange(n, dtype=np.uint64) + np.uint64(at << 32)))
+            codes = codes & ~np.uint64(255) | np.uint64(at & 255)  # the last byte tells the level
             full = np.bincount(place, minlength=n) > 0
             found.append(codes if n - full.sum() > spare else codes[full])
         return np.concatenate(found)
 
 
+    def needs(self, n: int) -> tuple[int, int, int]:
+        """(level, low, high): how many parts a similar set of the class below (at ``level``) or of this class and the
+        next (at ``level + 1``) must have in common with one of size n, by the differences they can have at most."""
+        level = self.of(n)
+        differ = lambda m: (100 - self.percent) * (n + m) // (100 + self.percent)
+        counts = [self.parts(at)[0] - self.parts(at)[1] for at in (level, level + 1)]
+        low = counts[0] - differ(self.bounds[level - 1]) if level else 1 << 30
+        return level, max(1, low), max(1, counts[1] - differ(min(self.bounds[level + 1], n * 100 // self.percent)))
+
+
 def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """(doc_id, n, digest, signatures) of every document."""
+    """(doc_id, n, digest, level, low, high, signatures) of every document; see :class:`Classes`."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         classes = Classes(percent)
@@ -114,13 +125,13 @@ def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> D
                 tokens = shingle(text)
                 if len(tokens):
                     digest = hashlib.blake2b(tokens.tobytes(), digest_size=16).digest()
-                    rows.append((doc_id, len(tokens), digest, classes.signatures(tokens).view(np.int64)))
+                    rows.append((doc_id, len(tokens), digest, *classes.needs(len(tokens)), classes.signatures(tokens).view(np.int64)))
                 else:
-                    rows.append((doc_id, 0, None, None))
-            yield pd.DataFrame(rows, columns=["doc_id", "n", "digest", "signatures"])
+                    rows.append((doc_id, 0, None, 0, 0, 0, None))
+            yield pd.DataFrame(rows, columns=["doc_id", "n", "digest", "level", "low", "high", "signatures"])
 
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return slim.mapInPandas(run, "doc_id long, n long, digest binary, signatures array<long>")
+    return slim.mapInPandas(run, "doc_id long, n long, digest binary, level int, low int, high int, signatures array<long>")
 
 
 def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
@@ -156,9 +167,10 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFra
     spark = docs.sparkSession
     all_sets = materialize(token_sets(docs, width, percent))
     named = all_sets.filter("doc_id IS NOT NULL AND n > 0")
-    classes = materialize(named.groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("n").alias("n")))
+    same = [F.first(c).alias(c) for c in ("n", "level", "low", "high")]
+    classes = materialize(named.groupBy("digest").agg(F.min("doc_id").alias("id"), *same))
     own = named.select(F.col("doc_id").alias("id"), "digest", "signatures").join(classes.select("digest", "id"), ["digest", "id"], "left_semi")
-    shared = _shared(own)
+    shared = _enough(_shared(own), classes)
     sweep_shuffles(spark)
     # The most central set of a bucket: on average, its buckets are the fullest.
     central = shared.groupBy("id").agg(F.avg("m").alias("centrality"))
@@ -201,6 +213,23 @@ def _shared(classes: DataFrame) -> DataFrame:
     return materialize(dealt.mapInPandas(run, "signature long, id long, m long"))
 
 
+def _enough(shared: DataFrame, classes: DataFrame) -> DataFrame:
+    """``shared`` without sets that share fewer parts, with anyone, than a similar set would share with them.
+
+    Dropping sets empties buckets, so the test is done twice; it is exact however often it is done.
+    """
+    for _ in range(2):
+        level = F.col("signature").bitwiseAND(F.lit(255))
+        counted = shared.join(classes.select("id", "level", "low", "high").dropDuplicates(["id", "level", "low", "high"]), "id").groupBy("id", "low", "high").agg(
+            F.count_if(level == F.col("level") % 256).alias("at_low"), F.count_if(level == (F.col("level") + 1) % 256).alias("at_high")
+        )
+        enough = counted.filter("at_low >= low OR at_high >= high").select("id").distinct()
+        kept = shared.select("signature", "id").distinct().join(enough, "id", "left_semi")
+        sizes = kept.groupBy("signature").agg(F.count(F.lit(1)).alias("m")).filter("m > 1")
+        shared = materialize(kept.join(sizes, "signature"))
+    return shared
+
+
 def _repeated(rows: pd.DataFrame) -> pd.DataFrame:
     m = rows.groupby("signature")["id"].transform("size")
     return rows.assign(m=m)[m > 1]
