@@ -141,14 +141,17 @@ def duplicate_lines(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFr
     sequences = shared.groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("pos", "hash", "words"))).alias("seq"))
     pairs = shared.filter((F.col("first") < F.col("doc")) & (F.col("words") >= MIN_LINE_WORDS)).select("doc", "first").distinct()
     earlier = sequences.select(F.col("doc").alias("first"), F.col("seq").alias("seq_first"))
-    both = pairs.join(earlier, "first").join(sequences, "doc").select("doc", "seq_first", "seq")
+    both = pairs.join(earlier, "first").join(sequences, "doc")
+    # plain arrays of numbers: arrays of structs would become a Python dict a line
+    parts = [F.col(f"{seq}.{part}").alias(f"{seq}_{part}") for seq in ("seq_first", "seq") for part in ("pos", "hash", "words")]
+    both = both.select("doc", *parts)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             rows = []
-            for doc, a, b in zip(pdf["doc"], pdf["seq_first"], pdf["seq"], strict=True):
-                line = lambda s: (s["pos"], s["hash"], s["words"])
-                cut = common_blocks([line(s) for s in a], [line(s) for s in b], min_words)
+            for doc, *six in zip(pdf["doc"], *(pdf[c] for c in pdf.columns[1:]), strict=True):
+                a, b = (list(zip(*(x.tolist() for x in three), strict=True)) for three in (six[:3], six[3:]))
+                cut = common_blocks(a, b, min_words)
                 if cut:
                     rows.append((doc, cut))
             yield pd.DataFrame(rows, columns=["doc", "cut"])
