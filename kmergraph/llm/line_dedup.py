@@ -1,16 +1,17 @@
 """Line dedup by pairwise alignment.
 
 A line is a stretch of text up to a line end or a sentence end, so a passage pasted into a longer line is found
-too. Overlapping documents are found through shared line hashes: every line that several documents have leads each
-later document to the first one that has it. Each such pair is aligned by patience diff (lines unique in both are
-matched in longest increasing order, runs around them are extended, gaps are done again), and aligned blocks of
-``MIN_BLOCK_WORDS`` words or more are deleted from the later document.
+too. A document is aligned with all earlier ones at once: blocks of consecutive lines with ``MIN_BLOCK_WORDS`` words
+or more that any earlier document has too, wherever and however often, are deleted from the later document.
 
-However many documents share a line, they make one pair each, so frequent lines need no cap; only lines too short to
-say anything (under ``MIN_LINE_WORDS`` words) do not lead, though they do align. Documents are ordered by id.
+Blocks are found by their shortest windows of so many words: a block is the union of the windows in it, so a window
+hash whose first document is an earlier one tells what goes, and no document need be compared with each holder. One
+minimum a hash serves windows of any frequency, so frequent ones need no cap. Every line that goes still stands in
+an earlier document: the first document of its window has it, or lost it to one before. ``patience`` and
+``common_blocks`` align one pair of documents; what they find is among what goes. Documents are ordered by id.
 
-Defined results: null and empty texts have no lines; rows of one id are one document and never compared with each other; a
-null id comes before all others; other columns are kept by ``dedup``; an empty table gives no rows.
+Defined results: null and empty texts have no lines; rows of one id are one document and never compared with each other, but
+each loses its own lines; a null id comes before all others; other columns are kept by ``dedup``; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from kmergraph.llm.common import WORD, load, plain_strings
 from kmergraph.storage import materialize, release
@@ -41,26 +43,80 @@ def lines_of(text: str | None) -> list[str]:
     return [piece for piece in _LINE.findall(text) if piece] if text else []
 
 
-def line_rows(docs: DataFrame) -> DataFrame:
-    """(doc, pos, hash, words): every line with a word, by the hash of its words."""
+def parsed(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, pos, hash, words) of every line with a word, in order: the hash is of its words."""
+    text_no, pos, code, size = [], [], [], []
+    for k, text in enumerate(texts):
+        for i, line in enumerate(lines_of(text)):
+            words = line.encode("utf-8", "surrogatepass").split()
+            if words:
+                text_no.append(k)
+                pos.append(i)
+                code.append(xxhash.xxh3_64_intdigest(b" ".join(words)))
+                size.append(len(words))
+    return np.array(text_no, np.int64), np.array(pos, np.int64), np.array(code, np.uint64), np.array(size, np.int64)
+
+
+def windows(runs: np.ndarray, codes: np.ndarray, sizes: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(start, end, hash) of the shortest windows of lines with ``min_words`` words, from each line on and up to each line.
+
+    A window lies within one run of lines (``runs`` numbers them). Every block of enough words is the union of the
+    windows in it, so two texts share a block exactly where they share windows.
+    """
+    n = len(codes)
+    total = np.concatenate([[0], np.cumsum(sizes)])
+    at = np.arange(n)
+    end = np.searchsorted(total, total[:-1] + min_words)
+    on = end <= np.searchsorted(runs, runs, "right")
+    start = np.searchsorted(total, total[1:] - min_words, "right") - 1
+    up = start >= np.searchsorted(runs, runs, "left")
+    spans = np.unique(np.concatenate([at[on] * (n + 1) + end[on], start[up] * (n + 1) + at[up] + 1]))
+    start, end = spans // (n + 1), spans % (n + 1)
+    leads = np.concatenate([[0], np.cumsum(sizes >= MIN_LINE_WORDS)])
+    ok = leads[end] > leads[start]
+    start, end = start[ok], end[ok]
+    found = codes[start] if n else codes
+    length, k = end - start, 1
+    while (more := np.flatnonzero(length > k)).size:
+        found[more] = _mix(found[more] * np.uint64(0x9E3779B97F4A7C15) + codes[start[more] + k])
+        k += 1
+    return start, end, found.view(np.int64)
+
+
+def _mix(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def _runs(text_no: np.ndarray, pos: np.ndarray) -> np.ndarray:
+    """Numbers of the runs of adjacent lines."""
+    new = (np.diff(text_no) != 0) | (np.diff(pos) != 1)
+    return np.concatenate([[0], np.cumsum(new)])[: len(text_no)]
+
+
+def window_rows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
+    """(doc, hash): the distinct windows of every row."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            doc, pos, code, size = [], [], [], []
-            for doc_id, text in zip(pdf["doc"].tolist(), pdf["text"], strict=True):
-                for i, line in enumerate(lines_of(text)):
-                    words = line.encode("utf-8", "surrogatepass").split()
-                    if words:
-                        doc.append(doc_id)
-                        pos.append(i)
-                        code.append(xxhash.xxh3_64_intdigest(b" ".join(words)))
-                        size.append(len(words))
-            yield pd.DataFrame(
-                {"doc": doc, "pos": pos, "hash": np.array(code, np.uint64).view(np.int64), "words": size}
-            )
+            text_no, pos, codes, sizes = parsed(pdf["text"].tolist())
+            start, _, found = windows(_runs(text_no, pos), codes, sizes, min_words)
+            yield pd.DataFrame({"doc": pdf["doc"].to_numpy()[text_no[start]], "hash": found}).drop_duplicates()
 
     slim = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), "text")
-    return slim.mapInPandas(run, "doc long, pos int, hash long, words int")
+    return slim.mapInPandas(run, "doc long, hash long")
+
+
+def cut_of(text: str | None, known: np.ndarray, min_words: int) -> list[int]:
+    """Positions of the text's lines that lie in a window of ``known``."""
+    text_no, pos, codes, sizes = parsed([text])
+    start, end, found = windows(_runs(text_no, pos), codes, sizes, min_words)
+    hit = np.isin(found, known)
+    depth = np.zeros(len(pos) + 1, np.int64)
+    np.add.at(depth, start[hit], 1)
+    np.add.at(depth, end[hit], -1)
+    return pos[np.cumsum(depth)[:-1] > 0].tolist()
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
@@ -128,59 +184,43 @@ def common_blocks(a: list[tuple[int, int, int]], b: list[tuple[int, int, int]],
     return found
 
 
-def duplicate_lines(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
-    """(doc, cut): for each document with deleted lines, their positions."""
-    lines = materialize(line_rows(docs))
-    # what one document repeats inside itself leads nowhere: a line counts once it has two documents
-    ends = lines.groupBy("hash").agg(F.min("doc").alias("first"), F.max("doc").alias("last"))
-    # written, so that the join below reads both sides from plain exchanges and frequent lines are split over tasks
+def known_windows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
+    """(doc, known): for each document that shares windows with an earlier one, their hashes."""
+    rows = materialize(window_rows(docs, min_words))
+    # what one document repeats inside itself leads nowhere: a window counts once it has two documents
+    ends = rows.groupBy("hash").agg(F.min("doc").alias("first"), F.max("doc").alias("last"))
+    # written, so that the join below reads both sides from plain exchanges and frequent windows are split over tasks
     met = materialize(ends.filter("first < last").select("hash", "first"))
-    shared = materialize(lines.join(met, "hash").select("doc", "pos", "hash", "words", "first"))
-    release(lines)
+    shared = materialize(rows.join(met, "hash").filter(F.col("first") < F.col("doc")).select("doc", "hash"))
+    release(rows)
     release(met)
-    sequences = shared.groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("pos", "hash", "words"))).alias("seq"))
-    pairs = shared.filter((F.col("first") < F.col("doc")) & (F.col("words") >= MIN_LINE_WORDS)).select("doc", "first").distinct()
-    earlier = sequences.select(F.col("doc").alias("first"), F.col("seq").alias("seq_first"))
-    both = pairs.join(earlier, "first").join(sequences, "doc")
-    # plain arrays of numbers: arrays of structs would become a Python dict a line
-    parts = [F.col(f"{seq}.{part}").alias(f"{seq}_{part}") for seq in ("seq_first", "seq") for part in ("pos", "hash", "words")]
-    both = both.select("doc", *parts)
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            rows = []
-            for doc, *six in zip(pdf["doc"], *(pdf[c] for c in pdf.columns[1:]), strict=True):
-                a, b = (list(zip(*(x.tolist() for x in three), strict=True)) for three in (six[:3], six[3:]))
-                cut = common_blocks(a, b, min_words)
-                if cut:
-                    rows.append((doc, cut))
-            yield pd.DataFrame(rows, columns=["doc", "cut"])
-
-    aligned = both.mapInPandas(run, "doc long, cut array<int>")
-    return aligned.select("doc", F.explode("cut").alias("pos")).groupBy("doc").agg(F.array_sort(F.collect_set("pos")).alias("cut"))
+    return shared.groupBy("doc").agg(F.collect_list("hash").alias("known"))
 
 
 def dedup(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
     """``docs`` with the duplicate lines cut out of their texts (``n_chars`` follows), and ``cut``: their positions."""
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID))
-    found = duplicate_lines(docs, min_words)
-    joined = docs.join(found, key == F.col("doc"), "left").drop("doc")
+    joined = docs.join(known_windows(docs, min_words), key == F.col("doc"), "left").drop("doc")
+    out_schema = T.StructType([*docs.schema.fields, T.StructField("cut", T.ArrayType(T.IntegerType()))])
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            texts, lengths = [], []
-            for text, cut in zip(pdf["text"], pdf["cut"], strict=True):
-                if cut is not None and text:
+            texts, lengths, cuts = [], [], []
+            for text, known in zip(pdf["text"], pdf["known"], strict=True):
+                cut = cut_of(text, known, min_words) if known is not None and text else []
+                if cut:
                     gone = set(cut)
                     text = "".join(line for i, line in enumerate(lines_of(text)) if i not in gone)
                 texts.append(text)
                 lengths.append(len(text or ""))
-            out = plain_strings(pdf.assign(text=texts))
+                cuts.append(cut or None)
+            out = plain_strings(pdf.drop(columns="known").assign(text=texts))
+            out["cut"] = pd.Series(cuts, index=out.index, dtype=object)
             if "n_chars" in out.columns:
                 out["n_chars"] = lengths
             yield out
 
-    return joined.mapInPandas(run, joined.schema)
+    return joined.mapInPandas(run, out_schema)
 
 
 def without_emptied(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:

@@ -419,6 +419,21 @@ def test_line_dedup(spark, empty):
         assert "".join(line_dedup.lines_of(t)) == (t or "")
 
 
+def cut_texts(spark, texts):
+    """What line dedup leaves of texts with ids from 0 on."""
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    return [r.text for r in line_dedup.dedup(df).orderBy("doc_id").collect()]
+
+
+def test_line_dedup_with_every_holder(spark):
+    a, b, c = ("\n".join(f"{x} {i} of this long line has nine words" for i in range(3)) + "\n" for x in "abc")
+    # c and b were first in different documents, in another order, and twice
+    assert cut_texts(spark, [a + c, b + a, "own words here\n" + c + b + a + b]) == [a + c, b, "own words here\n"]
+    # a block whose lines were each first elsewhere
+    short = [f"line number {i}\n" for i in range(4)]
+    assert cut_texts(spark, [*short, "".join(short), "".join(short)])[4:] == ["".join(short), ""]
+
+
 def test_pipeline(spark, docs):
     import corpus_pipeline
 
