@@ -6,7 +6,7 @@ or more that any earlier document has too, wherever and however often, are delet
 
 Blocks are found by their shortest windows of so many words: a block is the union of the windows in it, so a window
 hash whose first document is an earlier one tells what goes, and no document need be compared with each holder. One
-minimum a hash serves windows of any frequency, so frequent ones need no cap. Every line that goes still stands in
+minimum a hash serves windows of any frequency, so frequent ones need no cap; lines of any length make windows. Every line that goes still stands in
 an earlier document: the first document of its window has it, or lost it to one before. ``patience`` and
 ``common_blocks`` align one pair of documents; what they find is among what goes. Documents are ordered by id.
 
@@ -31,10 +31,11 @@ from pyspark.sql import types as T
 from kmergraph.llm.common import WORD, load, plain_strings
 from kmergraph.storage import materialize, release
 
-MIN_LINE_WORDS = 3
 MIN_BLOCK_WORDS = 8
 #: Stands for a null id, before all others.
 NULL_ID = -(1 << 63)
+#: A letter of a script without spaces counts as a word, a line of such a script being one word otherwise.
+_SPACELESS = re.compile("[\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u3400-\u9fff\U00020000-\U0003ffff]")
 _LINE = re.compile(r"[^\n]*?(?:[.!?](?=[ \t])[ \t]+|\n|\Z)")
 
 
@@ -47,13 +48,14 @@ def parsed(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray,
     """(text, pos, hash, words) of every line with a word, in order: the hash is of its words."""
     text_no, pos, code, size = [], [], [], []
     for k, text in enumerate(texts):
+        spaceless = text and not text.isascii() and _SPACELESS.search(text)
         for i, line in enumerate(lines_of(text)):
             words = line.encode("utf-8", "surrogatepass").split()
             if words:
                 text_no.append(k)
                 pos.append(i)
                 code.append(xxhash.xxh3_64_intdigest(b" ".join(words)))
-                size.append(len(words))
+                size.append(max(len(words), len(_SPACELESS.findall(line))) if spaceless else len(words))
     return np.array(text_no, np.int64), np.array(pos, np.int64), np.array(code, np.uint64), np.array(size, np.int64)
 
 
@@ -72,9 +74,6 @@ def windows(runs: np.ndarray, codes: np.ndarray, sizes: np.ndarray, min_words: i
     up = start >= np.searchsorted(runs, runs, "left")
     spans = np.unique(np.concatenate([at[on] * (n + 1) + end[on], start[up] * (n + 1) + at[up] + 1]))
     start, end = spans // (n + 1), spans % (n + 1)
-    leads = np.concatenate([[0], np.cumsum(sizes >= MIN_LINE_WORDS)])
-    ok = leads[end] > leads[start]
-    start, end = start[ok], end[ok]
     found = codes[start] if n else codes
     length, k = end - start, 1
     while (more := np.flatnonzero(length > k)).size:

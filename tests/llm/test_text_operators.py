@@ -434,6 +434,14 @@ def test_line_dedup_with_every_holder(spark):
     assert cut_texts(spark, [*short, "".join(short), "".join(short)])[4:] == ["".join(short), ""]
 
 
+def test_line_dedup_of_short_lines(spark):
+    shouts = "WAS!! ANEN!! ERNDAN!! " * 2 + "OLAT!! RU SEN!! "
+    listed = "\n".join(f"item{i}" for i in range(8)) + "\n"
+    spaceless = "文書の行には空白がありません\n"
+    got = cut_texts(spark, [shouts, listed, spaceless, shouts, listed, "own\n" + spaceless, "item1\nitem2\n"])
+    assert got == [shouts, listed, spaceless, "", "", "own\n", "item1\nitem2\n"]
+
+
 def test_pipeline(spark, docs):
     import corpus_pipeline
 
