@@ -6,9 +6,10 @@ or more that any earlier document has too, wherever and however often, are delet
 
 Blocks are found by their shortest windows of so many words: a block is the union of the windows in it, so a window
 hash whose first document is an earlier one tells what goes, and no document need be compared with each holder. One
-minimum a hash serves windows of any frequency, so frequent ones need no cap; lines of any length make windows. Every line that goes still stands in
-an earlier document: the first document of its window has it, or lost it to one before. ``patience`` and
-``common_blocks`` align one pair of documents; what they find is among what goes. Documents are ordered by id.
+minimum a hash serves windows of any frequency, so frequent ones need no cap; lines of any length make windows, and
+pieces without a word do not break them. Every line that goes still stands in an earlier document: the first document
+of its window has it, or lost it to one before. ``patience`` and ``common_blocks`` align one pair of documents; what
+they find is among what goes. Documents are ordered by id.
 
 Defined results: null and empty texts have no lines; rows of one id are one document and never compared with each other, but
 each loses its own lines; a null id comes before all others; other columns are kept by ``dedup``; an empty table gives no rows.
@@ -62,7 +63,7 @@ def parsed(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray,
 def windows(runs: np.ndarray, codes: np.ndarray, sizes: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(start, end, hash) of the shortest windows of lines with ``min_words`` words, from each line on and up to each line.
 
-    A window lies within one run of lines (``runs`` numbers them). Every block of enough words is the union of the
+    A window lies within one run of lines (``runs`` numbers them: the texts), pieces without a word not counting. Every block of enough words is the union of the
     windows in it, so two texts share a block exactly where they share windows.
     """
     n = len(codes)
@@ -88,19 +89,13 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _runs(text_no: np.ndarray, pos: np.ndarray) -> np.ndarray:
-    """Numbers of the runs of adjacent lines."""
-    new = (np.diff(text_no) != 0) | (np.diff(pos) != 1)
-    return np.concatenate([[0], np.cumsum(new)])[: len(text_no)]
-
-
 def window_rows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
     """(doc, hash): the distinct windows of every row."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            text_no, pos, codes, sizes = parsed(pdf["text"].tolist())
-            start, _, found = windows(_runs(text_no, pos), codes, sizes, min_words)
+            text_no, _, codes, sizes = parsed(pdf["text"].tolist())
+            start, _, found = windows(text_no, codes, sizes, min_words)
             yield pd.DataFrame({"doc": pdf["doc"].to_numpy()[text_no[start]], "hash": found}).drop_duplicates()
 
     slim = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), "text")
@@ -110,7 +105,7 @@ def window_rows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
 def cut_of(text: str | None, known: np.ndarray, min_words: int) -> list[int]:
     """Positions of the text's lines that lie in a window of ``known``."""
     text_no, pos, codes, sizes = parsed([text])
-    start, end, found = windows(_runs(text_no, pos), codes, sizes, min_words)
+    start, end, found = windows(text_no, codes, sizes, min_words)
     hit = np.isin(found, known)
     depth = np.zeros(len(pos) + 1, np.int64)
     np.add.at(depth, start[hit], 1)
@@ -171,11 +166,14 @@ def _increasing(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def common_blocks(a: list[tuple[int, int, int]], b: list[tuple[int, int, int]], min_words: int = MIN_BLOCK_WORDS) -> list[int]:
-    """Positions in ``b`` of aligned blocks with enough words; a line is (position, hash, words)."""
+    """Positions in ``b`` of aligned blocks with enough words; a line is (position, hash, words).
+
+    Lines are adjacent in a block when no other line with a word is between them, whatever their positions.
+    """
     found: list[int] = []
     block: list[tuple[int, int]] = []
     for i, j in [*patience([x[1] for x in a], [x[1] for x in b]), (-1, -1)]:
-        if block and (i < 0 or a[i][0] != a[block[-1][0]][0] + 1 or b[j][0] != b[block[-1][1]][0] + 1):
+        if block and (i, j) != (block[-1][0] + 1, block[-1][1] + 1):
             if sum(b[y][2] for _, y in block) >= min_words:
                 found += [b[y][0] for _, y in block]
             block = []

@@ -442,6 +442,14 @@ def test_line_dedup_of_short_lines(spark):
     assert got == [shouts, listed, spaceless, "", "", "own\n", "item1\nitem2\n"]
 
 
+def test_line_dedup_across_blank_lines(spark):
+    items = [f"item {i} of the list" for i in range(12)]
+    double, single = "\n\n".join(items), "\n".join(items)
+    assert cut_texts(spark, [double, double, "own\n" + single, " \n".join(items)]) == [double, "\n" * 11, "own\n", ""]
+    a, b = ([(step * i, i, 5) for i in range(3)] for step in (1, 2))
+    assert line_dedup.common_blocks(a, b) == [0, 2, 4]
+
+
 def test_pipeline(spark, docs):
     import corpus_pipeline
 
