@@ -114,7 +114,7 @@ def cut_of(text: str | None, known: np.ndarray, min_words: int) -> list[int]:
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
-    """Matched index pairs of two sequences by patience diff."""
+    """Matched index pairs of two sequences by patience diff; gaps without unique lines by their longest common subsequence."""
     matched: list[tuple[int, int]] = []
     todo = [(0, len(a), 0, len(b))]
     while todo:
@@ -135,12 +135,14 @@ def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
             matched += anchors
             for (pa, pb), (na, nb) in zip(edges, edges[1:], strict=False):
                 todo.append((pa + 1, na, pb + 1, nb))
-        elif in_a.keys() & in_b.keys():
-            # no unique line: the first common line of b is matched to its first place in a, the rest goes on after it
-            first = next(i for i in range(b0, b1) if b[i] in in_a)
-            place = a.index(b[first], a0, a1)
-            matched.append((place, first))
-            todo.append((place + 1, a1, first + 1, b1))
+        elif common := in_a.keys() & in_b.keys():
+            # no unique line: a longest common subsequence, as the longest increasing run of all equal pairs, those of
+            # one line of b from the last place in a on, so that a line is matched once at most
+            places: dict[int, list[int]] = {x: [] for x in common}
+            for i in range(a1 - 1, a0 - 1, -1):
+                if a[i] in places:
+                    places[a[i]].append(i)
+            matched += _increasing([(i, j) for j in range(b0, b1) for i in places.get(b[j], ())])
     return sorted(matched)
 
 

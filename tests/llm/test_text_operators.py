@@ -450,6 +450,27 @@ def test_line_dedup_across_blank_lines(spark):
     assert line_dedup.common_blocks(a, b) == [0, 2, 4]
 
 
+def test_line_dedup_of_repeated_passages(spark):
+    p, f = "".join(f"part {i} of it\n" for i in range(5)), "foot note\n"
+    assert cut_texts(spark, [p + p + f + f, f + p, "own\n" + p + "words\n" + p]) == [p + p + f + f, f, "own\nwords\n"]
+    assert len(line_dedup.patience([1, 2, 3, 4, 5] * 2 + [9, 9], [9, 1, 2, 3, 4, 5])) == 5
+
+
+def test_line_dedup_equals_brute_force(spark):
+    rng = random.Random(5)
+    short = ["a\n", "b b\n", "c c c\n", "d d d d\n", "\n", "e. ", "f f f f f f f f f\n"]
+    texts = ["".join(rng.choice(short) for _ in range(rng.randint(0, 14))) for _ in range(60)]
+    seen, want = set(), []
+    for text in texts:
+        lines = line_dedup.lines_of(text)
+        own = [(i, tuple(x.split())) for i, x in enumerate(lines) if x.split()]
+        blocks = {(s, e): tuple(w for _, w in own[s:e]) for s in range(len(own)) for e in range(s + 1, len(own) + 1)}
+        gone = {own[k][0] for (s, e), block in blocks.items() if block in seen and sum(map(len, block)) >= 8 for k in range(s, e)}
+        want.append("".join(x for i, x in enumerate(lines) if i not in gone))
+        seen.update(blocks.values())
+    assert cut_texts(spark, texts) == want and want != texts
+
+
 def test_pipeline(spark, docs):
     import corpus_pipeline
 
