@@ -391,8 +391,8 @@ def list_rank_events(spark, d):
     return list_rank.rank(_event_lists(spark, d)).withColumnRenamed("id", "event_id")
 
 
-def _order_part_edges(spark, d) -> DataFrame:
-    o = _table(spark, d, "orders").filter("o_orderkey % 97 = 0").select("o_orderkey", F.concat(F.lit("c"), "o_custkey").alias("src"))
+def _order_part_edges(spark, d, which: str = "true") -> DataFrame:
+    o = _table(spark, d, "orders").filter(which).select("o_orderkey", F.concat(F.lit("c"), "o_custkey").alias("src"))
     line = _table(spark, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"), F.concat(F.lit("p"), "l_partkey").alias("dst"))
     return o.join(line, "o_orderkey").select("src", "dst")
 
@@ -401,7 +401,9 @@ _CC = """WITH RECURSIVE e AS (SELECT DISTINCT 'c' || o_custkey AS a, 'p' || l_pa
  u AS (SELECT a, b FROM e UNION SELECT b, a FROM e), r AS (SELECT a AS id, a AS x FROM u UNION SELECT r.id, u.b FROM r JOIN u ON u.a = r.x)
  SELECT id, min(x) AS component FROM r GROUP BY id"""
 for _method in ("star", "doubling", "hashmin"):
-    register("cc_orders" if _method == "star" else f"cc_orders_{_method}", _CC)(lambda spark, d, m=_method: components(_order_part_edges(spark, d), m))
+    register("cc_orders" if _method == "star" else f"cc_orders_{_method}", _CC)(lambda spark, d, m=_method: components(_order_part_edges(spark, d, "o_orderkey % 97 = 0"), m))
+    # the whole graph: the recursive SQL is too slow on it, the tests hold it against a walk
+    register("cc_orders_whole" if _method == "star" else f"cc_orders_whole_{_method}")(lambda spark, d, m=_method: components(_order_part_edges(spark, d), m))
 
 
 @register("cc_supplier_nation", "SELECT 's' || s_suppkey AS id, min('n' || s_nationkey) OVER (PARTITION BY s_nationkey) AS component FROM supplier UNION SELECT 'n' || s_nationkey, 'n' || s_nationkey FROM supplier")

@@ -172,6 +172,32 @@ def test_components(spark, method):
     assert {r.id: r.component for r in components(df, method).collect()} == {x: root(x) for x in parent}
 
 
+@pytest.mark.parametrize("method", ["", "_doubling", "_hashmin"])
+def test_components_of_all_orders(spark, tmp_path, method):
+    from kmergraph.plans import workloads
+
+    rng = random.Random(6)
+    orders = [(i, i % 7 if i < 150 else i) for i in range(200)]
+    lines = [(i, 1 if i < 150 and rng.random() < 0.5 else rng.randrange(40) + 100 * (i >= 150)) for i in range(200) for _ in range(3)]
+    spark.createDataFrame(orders, "o_orderkey long, o_custkey long").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    near, customer = {}, dict(orders)
+    for order, part in lines:
+        a, b = f"c{customer[order]}", f"p{part}"
+        near.setdefault(a, set()).add(b)
+        near.setdefault(b, set()).add(a)
+    want = {}
+    for start in sorted(near):
+        todo = [] if start in want else [start]
+        while todo:
+            x = todo.pop()
+            if x not in want:
+                want[x] = start
+                todo += near[x]
+    got = workloads.queries()[f"cc_orders_whole{method}"](spark, str(tmp_path)).collect()
+    assert {r.id: r.component for r in got} == want and len(got) == len(want)
+
+
 def test_superstep_program_finds_minimum(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(6)] + [(i + 1, i) for i in range(6)], "src long, dst long")
     vertices = spark.range(7)
