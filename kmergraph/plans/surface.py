@@ -126,6 +126,18 @@ def op_theta(spark, d):
     return a.join(b, near).select(F.col("a.item_id").alias("a"), F.col("b.item_id").alias("b"))
 
 
+_LETTERS = "SELECT item_id, regexp_replace(text, '[^a-zA-Z ]', '', 'g') AS t FROM benchmark"
+
+
+@register("join_theta_whole_texts", f"WITH x AS ({_LETTERS}) SELECT a.item_id AS a, b.item_id AS b FROM x a JOIN x b ON a.item_id < b.item_id AND 3 * levenshtein(a.t, b.t) <= 2 * greatest(length(a.t), length(b.t))")
+def op_theta_whole(spark, d):
+    """``join_theta_nested_loop`` on all letters of the texts: edits for at most two thirds of the longer one."""
+    x = _t(spark, d, "benchmark").select("item_id", F.regexp_replace("text", "[^a-zA-Z ]", "").alias("t"))
+    a, b = x.alias("a"), x.alias("b")
+    near = (F.col("a.item_id") < F.col("b.item_id")) & (3 * F.levenshtein("a.t", "b.t") <= 2 * F.greatest(F.length("a.t"), F.length("b.t")))
+    return a.join(b, near).select(F.col("a.item_id").alias("a"), F.col("b.item_id").alias("b"))
+
+
 @register("join_range_position", "SELECT b.lo, count(*) AS n FROM lineitem JOIN (SELECT p_partkey * 32 AS lo, p_partkey * 32 + 31 AS hi FROM part) b ON l_partkey * 32 + (l_linenumber * 3 + l_suppkey) % 32 BETWEEN b.lo AND b.hi GROUP BY b.lo")
 def op_range(spark, d):
     """Interval join as an equality on buckets of the interval's length and a range filter."""

@@ -198,6 +198,15 @@ def test_components_of_all_orders(spark, tmp_path, method):
     assert {r.id: r.component for r in got} == want and len(got) == len(want)
 
 
+def test_theta_join_reads_whole_texts(spark, tmp_path):
+    from kmergraph.plans import workloads
+
+    texts = ["same start " * 5 + "abc" * 60, "same start " * 5 + "xyz" * 60, "other words " * 5 + "abc" * 60]
+    spark.createDataFrame(list(enumerate(texts)), "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = workloads.queries()["join_theta_whole_texts"](spark, str(tmp_path)).collect()
+    assert [(r.a, r.b) for r in got] == [(0, 2)]
+
+
 def test_superstep_program_finds_minimum(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(6)] + [(i + 1, i) for i in range(6)], "src long, dst long")
     vertices = spark.range(7)
