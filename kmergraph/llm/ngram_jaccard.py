@@ -1,6 +1,6 @@
 """N-gram Jaccard join by a token-group matrix, exact at any threshold.
 
-1. Documents become sets of hashed word shingles; equal sets are one class with its smallest id as representative.
+1. Documents become sets of hashed word shingles; equal sets are one class, read from its smallest id.
 2. Candidates: two sets of similarity ``t`` or more differ in at most k = floor(2u(1-t)/(1+t)) shingles, u bounding both
    sizes, so when shingles are dealt by hash into k + 1 parts, one part at least is equal. Each set emits the hashes
    of its parts for its size class and the next; only sets that share one go on. No shared line makes two documents
@@ -135,8 +135,8 @@ def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> D
 
 
 def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """(id, n, tokens) of the wanted representatives, from their whole texts."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(wanted.select("id", "digest", "n"), "id")
+    """(id, n, tokens) of the wanted classes, from the whole texts of their first documents."""
+    texts = docs.select(F.col("doc_id").cast("long").alias("first"), "text").join(wanted.select("first", "id", "digest", "n"), "first")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
@@ -168,8 +168,11 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFra
     all_sets = materialize(token_sets(docs, width, percent))
     named = all_sets.filter("doc_id IS NOT NULL AND n > 0")
     same = [F.first(c).alias(c) for c in ("n", "level", "low", "high")]
-    classes = materialize(named.groupBy("digest").agg(F.min("doc_id").alias("id"), *same))
-    own = named.select(F.col("doc_id").alias("id"), "digest", "signatures").join(classes.select("digest", "id"), ["digest", "id"], "left_semi")
+    # a class is a node of its own: a doc_id with several texts is in several, and may be the smallest of each
+    smallest = named.groupBy("digest").agg(F.min("doc_id").alias("first"), *same)
+    classes = materialize(smallest.withColumn("id", F.monotonically_increasing_id()))
+    own = named.select(F.col("doc_id").alias("first"), "digest", "signatures").join(classes.select("digest", "first", "id"), ["digest", "first"])
+    own = own.select("id", "signatures")
     shared = _enough(_shared(own), classes)
     sweep_shuffles(spark)
     # The most central set of a bucket: on average, its buckets are the fullest.
@@ -179,19 +182,26 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFra
     pivots = ranked.groupBy("signature").agg(best)
     stars = shared.join(pivots, "signature").filter("id <> pivot").select(F.col("id").alias("src"), F.col("pivot").alias("dst")).distinct()
     candidates = shared.select("id").distinct()
-    sets = materialize(_tokens_of(docs, classes.select("id", "digest", "n").join(candidates, "id"), width).dropDuplicates(["id"]))
+    sets = materialize(_tokens_of(docs, classes.select("id", "first", "digest", "n").join(candidates, "id"), width).dropDuplicates(["id"]))
     sweep_shuffles(spark)
     links = materialize(_verified(stars, sets, percent))
     sweep_shuffles(spark)
     groups = materialize(sets.select("id").join(components(links), "id", "left").select("id", F.coalesce("component", "id").alias("g")))
     late = materialize(_verified(_opened(sets, groups, percent), sets, percent))
     sweep_shuffles(spark)
-    # classes that repeat an id (rows with one id and several texts) are one node
-    nodes = components(links.unionByName(late))
-    placed = classes.select("digest", "id").join(nodes, "id", "left").select("digest", F.coalesce("component", "id").alias("c"))
-    out = all_sets.select("doc_id", F.col("n").alias("n_shingles"), "digest").join(placed, "digest", "left")
-    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id"))
-    return out.select("doc_id", "n_shingles", own.alias("component_id"))
+    # rows with one id and several texts are one node: their classes are linked
+    rows = all_sets.filter("doc_id IS NOT NULL")
+    again = rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows")).filter("rows > 1").select("doc_id")
+    ties = materialize(named.join(again, "doc_id").select("doc_id", "digest").distinct().join(classes.select("digest", "id"), "digest").select("doc_id", "id"))
+    tied = ties.join(ties.groupBy("doc_id").agg(F.min("id").alias("dst")), "doc_id").select(F.col("id").alias("src"), "dst").filter("src <> dst")
+    nodes = materialize(components(links.unionByName(late).unionByName(tied)))
+    least = nodes.join(classes.select("id", "first"), "id").groupBy("component").agg(F.min("first").alias("least"))
+    least = nodes.join(least, "component").select("id", "least")
+    placed = classes.select("digest", "id", "first").join(least, "id", "left").select("digest", "id", F.coalesce("least", "first").alias("c"))
+    of_id = ties.join(placed.select("id", "c"), "id").groupBy("doc_id").agg(F.min("c").alias("c_id"))
+    out = all_sets.select("doc_id", F.col("n").alias("n_shingles"), "digest").join(placed.select("digest", "c"), "digest", "left")
+    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "c_id", "doc_id"))
+    return out.join(of_id, "doc_id", "left").select("doc_id", "n_shingles", own.alias("component_id"))
 
 
 def _shared(classes: DataFrame) -> DataFrame:
@@ -271,12 +281,14 @@ def _opened(sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with one document of each component: the one with the smallest id.
 
-    Rows without words or without an id have no component and stay; of rows that repeat an id, one stays.
+    Rows without words or without an id have no component and stay; of rows that repeat an id, one stays,
+    the same in every run.
     """
     placed = materialize(join(docs, width, percent))
     stays = placed.filter("doc_id = component_id").select("doc_id").distinct()
-    # The join deals and sorts rows by id, which removing repeats reuses.
-    return docs.join(stays, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(docs.filter("doc_id IS NULL"))
+    one = F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "text"))
+    kept = docs.join(stays, "doc_id", "left_semi").withColumn("row of id", one).filter("`row of id` = 1").drop("row of id")
+    return kept.unionByName(docs.filter("doc_id IS NULL"))
 
 
 def op9_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -392,6 +392,22 @@ def test_jaccard_keeps_one(docs, empty):
     assert ngram_jaccard.join(empty).count() == 0
 
 
+def test_jaccard_of_an_id_with_several_texts(spark):
+    rng = random.Random(9)
+    texts = [" ".join(rng.choice(WORDS) for _ in range(120)) for _ in range(9)]
+    near = [t + " ending" for t in texts]
+    # every id from 10 on has two texts; one of 20 and more is like the first, another like the second
+    rows = [(10 + i, t) for i in range(4) for t in (texts[2 * i], texts[2 * i + 1])]
+    rows += [(20 + i, near[2 * i]) for i in range(4)] + [(30 + i, near[2 * i + 1]) for i in range(4)]
+    rows += [(40, texts[8]), (41, texts[8]), (41, ""), (42, near[8]), (42, texts[0])]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = {(r.doc_id, r.component_id) for r in ngram_jaccard.join(df, 3, 90).collect()}
+    assert got == {(10 * k + i, 10 + i) for i in range(4) for k in (1, 2, 3)} | {(40, 10), (41, 10), (42, 10)}
+    kept = ngram_jaccard.keep_one(df, 3, 90).collect()
+    assert sorted(r.doc_id for r in kept) == [10, 11, 12, 13]
+    assert sorted(map(tuple, ngram_jaccard.keep_one(df.repartition(2), 3, 90).collect())) == sorted(map(tuple, kept))
+
+
 def test_patience_matches_are_common_and_ordered():
     rng = random.Random(2)
     for _ in range(500):
