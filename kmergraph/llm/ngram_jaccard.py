@@ -1,17 +1,19 @@
 """N-gram Jaccard join by a token-group matrix, exact at any threshold.
 
 1. Documents become sets of hashed word shingles; equal sets are one class, read from its smallest id.
-2. Candidates: two sets of similarity ``t`` or more differ in at most k = floor(2u(1-t)/(1+t)) shingles, u bounding both
+2. Reach: two sets of similarity ``t`` or more differ in at most k = floor(2u(1-t)/(1+t)) shingles, u bounding both
    sizes, so when shingles are dealt by hash into k + 1 parts, one part at least is equal. Each set emits the hashes
-   of its parts for its size class and the next; only sets that share one go on. No shared line makes two documents
-   share a whole part, so frequent lines do not multiply candidates.
-3. Groups: in each bucket the most central set is the pivot; sets are verified against their pivots only, and the
-   components of those links are the groups of similar documents. Links number at most one a set and bucket.
-4. Matrix: each group's token union is stored as (token, group) rows, without tokens that a single set has.
-5. Queries: a set asks groups other than its own, reached through its rarest tokens with size and position bounds. Its
-   overlap with the group's union bounds its overlap with every member; only qualifying groups are opened, and each
-   opened pair is verified. Nothing is capped: every link between different groups is found, so the components of all
-   verified links are those of the full join.
+   of its parts for its size class and the next; a set that shares too few of them with others has no link at all.
+   No shared line makes two documents share a whole part, so frequent lines do not multiply what is reached.
+3. Partition: sets that share a band of minimum hashes are verified against the band's largest set; the components of
+   these links are the groups. Bands miss links, so groups are no answer yet.
+4. Matrix: each group's token union is stored as (token, group) rows. A set asks groups other than its own that it
+   reaches by a part; its overlap with the group's union bounds its overlap with every member, and only qualifying
+   groups are opened. First a set asks the largest group of each part and opens one member there, which joins groups
+   at one link a (set, group); then all groups still apart are asked, and qualifying ones are opened for every
+   member that shares a part. Every link between groups is found here, so the components are those of the full join.
+
+Links are verified by exact overlaps; nothing is capped. ``join(..., found=dict)`` counts the links of each step.
 
 Defined results: null text or no words gives the empty set, linked with nothing; texts with fewer words than a shingle have
 their whole word sequence as one; rows with a null id are not compared and have a null component; rows that repeat an
@@ -26,44 +28,48 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
+from kmergraph.llm import hashing
 from kmergraph.llm.common import load
+from kmergraph.llm.hashing import mix as _mix
 from kmergraph.operators.components import components
-from kmergraph.storage import materialize, sweep_shuffles
+from kmergraph.storage import materialize, release, sweep_shuffles
 
 WIDTH, PERCENT = 3, 90
-LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
-
-
-def _mix(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(31))
-
-
-class Shingler:
-    """Distinct shingle hashes of texts; word hashes are remembered while a batch is worked on."""
-
-    def __init__(self, width: int):
-        self.width, self.words = width, {}
-
-    def __call__(self, text: str | None) -> np.ndarray:
-        words = (text or "").encode("utf-8", "surrogatepass").translate(LOWER).split()
-        n, width = len(words), self.width
-        if not n:
-            return np.empty(0, np.uint64)
-        if n < width:
-            return np.array([xxhash.xxh64_intdigest(b"\\0".join(words), seed=n)], np.uint64)
-        known = self.words
-        hashes = np.array([known.get(w) or known.setdefault(w, xxhash.xxh64_intdigest(w)) for w in words], np.uint64)
-        codes = hashes[: n - width + 1].copy()
-        for i in range(1, width):
-            codes = _mix(codes * np.uint64(0x9E3779B97F4A7C15) + hashes[i : n - width + 1 + i])
-        return np.unique(codes)
+#: Bands of minimum hashes that partition sets into groups, and the minima a band joins.
+BANDS, BAND_ROWS = 4, 3
+
+
+def shingles(texts: list[str | None], width: int) -> Iterator[np.ndarray]:
+    """The distinct shingle codes of each text, sorted."""
+    plain = [hashing.utf8(t).translate(hashing.LOWER) for t in texts]
+    for step in hashing.steps(plain):
+        here = plain[step]
+        text_no, words = hashing.words_of_texts(here)
+        bounds = np.searchsorted(text_no, np.arange(len(here) + 1)).tolist()
+        codes = hashing.chained(words, width) if len(words) >= width else words[:0]
+        for first, past in zip(bounds, bounds[1:], strict=False):
+            n = past - first
+            if n >= width:
+                yield np.unique(codes[first : past - width + 1])
+            elif n:
+                # a whole text shorter than a shingle: chained from its length on, so no shingle equals it
+                yield hashing.chained(np.concatenate([np.array([n], np.uint64), words[first:past]]), n + 1)
+            else:
+                yield words[:0]
+
+
+def bands(tokens: np.ndarray) -> np.ndarray:
+    """Codes of the bands of minimum hashes of a set."""
+    seeds = (np.arange(BANDS * BAND_ROWS, dtype=np.uint64) + np.uint64(1)) * np.uint64(0xA0761D6478BD642F)
+    least = np.array([_mix(tokens ^ s).min() for s in seeds]).reshape(BANDS, BAND_ROWS)
+    codes = np.arange(BANDS, dtype=np.uint64)
+    for i in range(BAND_ROWS):
+        codes = _mix(codes * np.uint64(0x9E3779B97F4A7C15) + least[:, i])
+    return codes
 
 
 class Classes:
@@ -120,9 +126,8 @@ def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> D
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         classes = Classes(percent)
         for pdf in batches:
-            shingle, rows = Shingler(width), []
-            for doc_id, text in zip(pdf["doc_id"].array, pdf["text"], strict=True):
-                tokens = shingle(text)
+            rows = []
+            for doc_id, tokens in zip(pdf["doc_id"].array, shingles(pdf["text"].tolist(), width), strict=True):
                 if len(tokens):
                     digest = hashlib.blake2b(tokens.tobytes(), digest_size=16).digest()
                     rows.append((doc_id, len(tokens), digest, *classes.needs(len(tokens)), classes.signatures(tokens).view(np.int64)))
@@ -135,19 +140,19 @@ def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> D
 
 
 def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """(id, n, tokens) of the wanted classes, from the whole texts of their first documents."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("first"), "text").join(wanted.select("first", "id", "digest", "n"), "first")
+    """(id, n, tokens, bands) of the wanted classes, from the whole texts of their first documents."""
+    texts = docs.select(F.col("doc_id").cast("long").alias("first"), "text").join(wanted.select("first", "id", "digest"), "first")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            shingle, rows = Shingler(width), []
-            for i, text, digest in zip(pdf["id"], pdf["text"], pdf["digest"], strict=True):
-                tokens = shingle(text)
+            rows = []
+            for i, tokens, digest in zip(pdf["id"], shingles(pdf["text"].tolist(), width), pdf["digest"], strict=True):
+                # a first id may have other texts too
                 if hashlib.blake2b(tokens.tobytes(), digest_size=16).digest() == bytes(digest):
-                    rows.append((i, len(tokens), tokens.view(np.int64)))
-            yield pd.DataFrame(rows, columns=["id", "n", "tokens"])
+                    rows.append((i, len(tokens), tokens.view(np.int64), bands(tokens).view(np.int64)))
+            yield pd.DataFrame(rows, columns=["id", "n", "tokens", "bands"])
 
-    return texts.mapInPandas(run, "id long, n long, tokens array<long>")
+    return texts.mapInPandas(run, "id long, n long, tokens array<long>, bands array<long>").dropDuplicates(["id"])
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -162,7 +167,107 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return counted.filter(100 * F.col("common") >= percent * (F.col("n_src") + F.col("n_dst") - F.col("common"))).select("src", "dst")
 
 
-def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+def _shared(own: DataFrame, classes: DataFrame) -> DataFrame:
+    """(signature, id): the signatures that several sets have, of sets that share enough of them to have a link.
+
+    Counted before the join, so a signature that many sets have is one row of the smaller side.
+    """
+    rows = own.select(F.explode("signatures").alias("signature"), "id")
+    ends = rows.groupBy("signature").agg(F.min("id").alias("a"), F.max("id").alias("b"))
+    met = materialize(ends.filter("a < b").select("signature"))
+    sweep_shuffles(own.sparkSession)
+    shared = materialize(rows.join(met.hint("shuffle_hash"), "signature").select("signature", "id").distinct())
+    release(met)
+    sweep_shuffles(own.sparkSession)
+    needs = classes.select("id", "level", "low", "high")
+    for _ in range(2):
+        # a set that shares fewer parts, with anyone, than a similar set would share with it; dropping sets empties
+        # parts, so the test is done twice: it is exact however often it is done
+        level = F.col("signature").bitwiseAND(F.lit(255))
+        counted = shared.join(needs, "id").groupBy("id", "low", "high").agg(
+            F.count_if(level == F.col("level") % 256).alias("at_low"), F.count_if(level == (F.col("level") + 1) % 256).alias("at_high")
+        )
+        kept = shared.join(counted.filter("at_low >= low OR at_high >= high").select("id"), "id", "left_semi")
+        several = kept.groupBy("signature").agg(F.count(F.lit(1)).alias("m")).filter("m > 1").select("signature")
+        shared = materialize(kept.join(several, "signature"))
+    return shared
+
+
+def _partition(sets: DataFrame, percent: int) -> DataFrame:
+    """Verified links (src, dst) between sets and the largest set of each of their bands."""
+    of_band = sets.select("id", "n", F.explode("bands").alias("band"))
+    pivots = of_band.groupBy("band").agg(F.max_by("id", F.struct("n", "id")).alias("dst"), F.count(F.lit(1)).alias("m")).filter("m > 1")
+    stars = of_band.join(pivots, "band").filter("id <> dst").select(F.col("id").alias("src"), "dst").distinct()
+    return materialize(_verified(stars, sets, percent))
+
+
+def _groups(sets: DataFrame, links: DataFrame) -> DataFrame:
+    """(id, g) of every set, a set without links being its own group."""
+    placed = sets.select("id").join(components(links), "id", "left")
+    return materialize(placed.select("id", F.coalesce("component", "id").alias("g")))
+
+
+def _qualifying(asked: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
+    """The (id, h) of ``asked`` whose set overlaps the token union of group ``h`` enough for a member to be similar."""
+    placed = sets.join(groups, "id")
+    wanted = placed.join(asked.select(F.col("h").alias("g")).distinct(), "g", "left_semi")
+    matrix = wanted.select(F.col("g").alias("h"), F.explode("tokens").alias("token")).distinct()
+    sizes = wanted.groupBy(F.col("g").alias("h")).agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    fits = asked.join(sets.select("id", "n"), "id").join(sizes, "h").filter((100 * F.col("n") >= percent * F.col("lo")) & (100 * F.col("hi") >= percent * F.col("n")))
+    tokens = fits.join(sets.select("id", "tokens"), "id").select("id", "h", "n", "lo", F.explode("tokens").alias("token"))
+    bound = tokens.join(matrix, ["h", "token"]).groupBy("id", "h", "n", "lo").agg(F.count(F.lit(1)).alias("bound"))
+    # a similar member has lo shingles at least, and percent of this set's
+    least = F.greatest(F.col("lo"), F.ceil(percent * F.col("n") / 100))
+    return bound.filter((100 + percent) * F.col("bound") >= percent * (F.col("n") + least)).select("id", "h")
+
+
+def _first_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
+    """Links of sets with one member of the largest group of each of their parts, where the matrix lets them."""
+    placed = shared.join(groups, "id")
+    per = placed.groupBy("signature", "g").agg(F.count(F.lit(1)).alias("m"), F.min("id").alias("member"))
+    largest = per.groupBy("signature").agg(F.max(F.struct("m", "member", "g")).alias("l"))
+    reached = placed.join(largest, "signature").filter(F.col("g") != F.col("l.g"))
+    pairs = materialize(reached.select("id", F.col("l.g").alias("h"), F.col("l.member").alias("member")).distinct())
+    open_ = _qualifying(pairs.select("id", "h").distinct(), sets, groups, percent)
+    return materialize(_verified(pairs.join(open_, ["id", "h"]).select(F.col("id").alias("src"), F.col("member").alias("dst")), sets, percent))
+
+
+def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
+    """All links between sets of different groups that share a part, through the matrix."""
+    placed = shared.join(groups, "id")
+    per = placed.select("signature", "g").distinct()
+    mixed = per.groupBy("signature").agg(F.min("g").alias("a"), F.max("g").alias("b")).filter("a < b").select("signature")
+    apart = materialize(placed.join(mixed, "signature").select("signature", "id", "g"))
+    others = apart.select("signature", F.col("g").alias("h")).distinct()
+    # a link is found from one side: the set of the group with the smaller id asks
+    asked = materialize(apart.join(others, "signature").filter("g < h").select("id", "h").distinct())
+    open_ = materialize(_qualifying(asked, sets, groups, percent))
+    asking = apart.join(open_, "id").filter("g < h").select("signature", "id", "h")
+    members = apart.select("signature", F.col("g").alias("h"), F.col("id").alias("dst"))
+    pairs = asking.join(members, ["signature", "h"]).select(F.col("id").alias("src"), "dst").distinct()
+    return materialize(_verified(pairs, sets, percent))
+
+
+def links(docs: DataFrame, classes: DataFrame, own: DataFrame, width: int, percent: int, found: dict | None = None) -> DataFrame:
+    """Links (src, dst) of distinct sets whose components are those of all links."""
+    spark = docs.sparkSession
+    shared = _shared(own, classes)
+    candidates = shared.select("id").distinct()
+    sets = materialize(_tokens_of(docs, classes.select("id", "first", "digest").join(candidates, "id"), width))
+    sweep_shuffles(spark)
+    steps = {"partition": _partition(sets, percent)}
+    groups = _groups(sets, steps["partition"])
+    steps["first asked"] = _first_asked(shared, sets, groups, percent)
+    sweep_shuffles(spark)
+    groups = _groups(sets, steps["partition"].unionByName(steps["first asked"]))
+    steps["all asked"] = _all_asked(shared, sets, groups, percent)
+    sweep_shuffles(spark)
+    if found is not None:
+        found |= {name: step.count() for name, step in steps.items()}
+    return steps["partition"].unionByName(steps["first asked"]).unionByName(steps["all asked"])
+
+
+def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, found: dict | None = None) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of ``docs``."""
     spark = docs.sparkSession
     all_sets = materialize(token_sets(docs, width, percent))
@@ -171,111 +276,24 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFra
     # a class is a node of its own: a doc_id with several texts is in several, and may be the smallest of each
     smallest = named.groupBy("digest").agg(F.min("doc_id").alias("first"), *same)
     classes = materialize(smallest.withColumn("id", F.monotonically_increasing_id()))
-    own = named.select(F.col("doc_id").alias("first"), "digest", "signatures").join(classes.select("digest", "first", "id"), ["digest", "first"])
-    own = own.select("id", "signatures")
-    shared = _enough(_shared(own), classes)
-    sweep_shuffles(spark)
-    # The most central set of a bucket: on average, its buckets are the fullest.
-    central = shared.groupBy("id").agg(F.avg("m").alias("centrality"))
-    ranked = shared.join(central, "id")
-    best = F.max_by("id", F.struct("centrality", -F.col("id"))).alias("pivot")
-    pivots = ranked.groupBy("signature").agg(best)
-    stars = shared.join(pivots, "signature").filter("id <> pivot").select(F.col("id").alias("src"), F.col("pivot").alias("dst")).distinct()
-    candidates = shared.select("id").distinct()
-    sets = materialize(_tokens_of(docs, classes.select("id", "first", "digest", "n").join(candidates, "id"), width).dropDuplicates(["id"]))
-    sweep_shuffles(spark)
-    links = materialize(_verified(stars, sets, percent))
-    sweep_shuffles(spark)
-    groups = materialize(sets.select("id").join(components(links), "id", "left").select("id", F.coalesce("component", "id").alias("g")))
-    late = materialize(_verified(_opened(sets, groups, percent), sets, percent))
+    firsts = named.select(F.col("doc_id").alias("first"), "digest", "signatures").join(classes.select("digest", "first", "id"), ["digest", "first"])
+    own = materialize(firsts.select("id", "signatures"))
     sweep_shuffles(spark)
+    similar = links(docs, classes, own, width, percent, found)
+    release(own)
     # rows with one id and several texts are one node: their classes are linked
     rows = all_sets.filter("doc_id IS NOT NULL")
     again = rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows")).filter("rows > 1").select("doc_id")
     ties = materialize(named.join(again, "doc_id").select("doc_id", "digest").distinct().join(classes.select("digest", "id"), "digest").select("doc_id", "id"))
     tied = ties.join(ties.groupBy("doc_id").agg(F.min("id").alias("dst")), "doc_id").select(F.col("id").alias("src"), "dst").filter("src <> dst")
-    nodes = materialize(components(links.unionByName(late).unionByName(tied)))
+    nodes = materialize(components(similar.unionByName(tied)))
     least = nodes.join(classes.select("id", "first"), "id").groupBy("component").agg(F.min("first").alias("least"))
     least = nodes.join(least, "component").select("id", "least")
     placed = classes.select("digest", "id", "first").join(least, "id", "left").select("digest", "id", F.coalesce("least", "first").alias("c"))
     of_id = ties.join(placed.select("id", "c"), "id").groupBy("doc_id").agg(F.min("c").alias("c_id"))
     out = all_sets.select("doc_id", F.col("n").alias("n_shingles"), "digest").join(placed.select("digest", "c"), "digest", "left")
-    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "c_id", "doc_id"))
-    return out.join(of_id, "doc_id", "left").select("doc_id", "n_shingles", own.alias("component_id"))
-
-
-def _shared(classes: DataFrame) -> DataFrame:
-    """(signature, id, m): the signatures that m > 1 sets have. A set's many signatures spread large groups."""
-    rows = classes.select(F.explode("signatures").alias("signature"), "id")
-    dealt = rows.repartition("signature").sortWithinPartitions("signature", "id")
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rest = None
-        for pdf in batches:
-            whole = pdf if rest is None else pd.concat([rest, pdf], ignore_index=True)
-            cut = int(np.searchsorted(whole["signature"].to_numpy(), whole["signature"].iloc[-1]))
-            rest = whole.iloc[cut:]
-            if cut:
-                yield _repeated(whole.iloc[:cut])
-        if rest is not None:
-            yield _repeated(rest)
-
-    return materialize(dealt.mapInPandas(run, "signature long, id long, m long"))
-
-
-def _enough(shared: DataFrame, classes: DataFrame) -> DataFrame:
-    """``shared`` without sets that share fewer parts, with anyone, than a similar set would share with them.
-
-    Dropping sets empties buckets, so the test is done twice; it is exact however often it is done.
-    """
-    for _ in range(2):
-        level = F.col("signature").bitwiseAND(F.lit(255))
-        counted = shared.join(classes.select("id", "level", "low", "high").dropDuplicates(["id", "level", "low", "high"]), "id").groupBy("id", "low", "high").agg(
-            F.count_if(level == F.col("level") % 256).alias("at_low"), F.count_if(level == (F.col("level") + 1) % 256).alias("at_high")
-        )
-        enough = counted.filter("at_low >= low OR at_high >= high").select("id").distinct()
-        kept = shared.select("signature", "id").distinct().join(enough, "id", "left_semi")
-        sizes = kept.groupBy("signature").agg(F.count(F.lit(1)).alias("m")).filter("m > 1")
-        shared = materialize(kept.join(sizes, "signature"))
-    return shared
-
-
-def _repeated(rows: pd.DataFrame) -> pd.DataFrame:
-    m = rows.groupby("signature")["id"].transform("size")
-    return rows.assign(m=m)[m > 1]
-
-
-def _opened(sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
-    """Pairs of sets in different groups that the matrix cannot rule out."""
-    t = percent / 100
-    tokens = sets.join(groups, "id").select("id", "n", "g", F.explode("tokens").alias("token"))
-    df = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("g").alias("g_min"), F.max("g").alias("g_max"))
-    # a token within one group cannot lead to another; its place in the order still counts
-    known = tokens.join(df, "token")
-    place = F.row_number().over(Window.partitionBy("id").orderBy("df", "token")) - 1
-    placed = known.withColumn("pos", place)
-    led = materialize(placed.filter("g_min <> g_max").select("id", "n", "g", "token", "pos"))
-    matrix = led.groupBy("token", "g").agg(F.min("pos").alias("g_pos"), F.min("n").alias("lo"), F.max("n").alias("hi"))
-    prefix = led.filter(F.col("pos") <= F.col("n") - F.ceil(t * F.col("n") - 1e-9))
-    other = matrix.select("token", F.col("g").alias("h"), "g_pos", "lo", "hi")
-    # smallest overlap that a similar member could need, and what is left of both sets from this token on
-    low = F.greatest(F.col("lo").cast("double"), t * F.col("n"))
-    need = F.ceil(t / (1 + t) * (F.col("n") + low) - 1e-9)
-    reach = (
-        (F.col("g") != F.col("h"))
-        & (F.col("lo") <= F.col("n") / t + 1e-9)
-        & (F.col("hi") >= t * F.col("n") - 1e-9)
-        & (F.col("n") - F.col("pos") >= need)
-        & (F.least(F.col("hi").cast("double"), F.col("n") / t) - F.col("g_pos") >= need)
-    )
-    asked = prefix.join(other, "token").filter(reach).select("id", "n", "h").distinct()
-    unions = matrix.select(F.col("g").alias("h"), "token")
-    bound = (
-        asked.join(led.select("id", "token"), "id").join(unions, ["h", "token"]).groupBy("id", "n", "h").agg(F.count(F.lit(1)).alias("bound"))
-    )
-    qualifying = bound.filter(F.col("bound") >= F.ceil(t * F.col("n") - 1e-9)).select(F.col("id").alias("src"), "h")
-    members = groups.select(F.col("g").alias("h"), F.col("id").alias("dst"))
-    return qualifying.join(members, "h").select("src", "dst").distinct()
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "c_id", "doc_id"))
+    return out.join(of_id, "doc_id", "left").select("doc_id", "n_shingles", component.alias("component_id"))
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:

@@ -383,6 +383,38 @@ def test_jaccard_components(spark, docs, empty, width, percent):
     assert all(r.component_id is None for r in got if r.doc_id is None)
 
 
+def test_jaccard_needs_its_matrix(spark, monkeypatch):
+    rng = random.Random(4)
+    rows = []
+    for i in range(150):  # pairs just similar enough, so that bands of minimum hashes miss some
+        w = [f"{rng.choice(WORDS)}{i}" for _ in range(90)]
+        other = list(w)
+        other[40] = "edit"
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(other + [f"e{j}" for j in range(8)]))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {}
+    got = {r.doc_id: r.component_id for r in ngram_jaccard.join(df, 5, 80, found).collect()}
+    assert got == brute_components(rows, 5, 80) == {i: i // 2 * 2 for i in range(300)}
+    assert found["partition"] > 0 and found["first asked"] + found["all asked"] > 0
+    # with a matrix that lets nothing through, links are lost
+    monkeypatch.setattr(ngram_jaccard, "_qualifying", lambda asked, *_: asked.limit(0))
+    assert {r.doc_id: r.component_id for r in ngram_jaccard.join(df, 5, 80).collect()} != got
+
+
+def test_word_codes_tell_words_apart():
+    from kmergraph.llm import hashing
+
+    rng = random.Random(8)
+    texts = ["".join(rng.choice("ab \t\n\x0b\u00a0\u3042") for _ in range(rng.randint(0, 40))).encode() for _ in range(300)]
+    texts += [b"", b"x" * (hashing.CHUNK + 5), b"y" * (hashing.CHUNK - 1) + b" " + b"x" * (hashing.CHUNK + 5) + b" ab"]
+    text_no, codes = hashing.words_of_texts(texts)
+    want = [(k, w) for k, t in enumerate(texts) for w in t.split()]
+    assert text_no.tolist() == [k for k, _ in want]
+    code_of = {}
+    assert all(code_of.setdefault(w, c) == c for (_, w), c in zip(want, codes.tolist(), strict=True))
+    assert len(set(code_of.values())) == len(code_of)
+
+
 def test_jaccard_keeps_one(docs, empty):
     kept = ngram_jaccard.keep_one(docs)
     ids = [r.doc_id for r in kept.collect()]
