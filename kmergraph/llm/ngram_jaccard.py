@@ -8,10 +8,10 @@
 3. Partition: sets that share a band of minimum hashes are verified against the band's largest set; the components of
    these links are the groups. Bands miss links, so groups are no answer yet.
 4. Matrix: each group's token union is stored as (token, group) rows. A set asks groups other than its own that it
-   reaches by a part; its overlap with the group's union bounds its overlap with every member, and only qualifying
-   groups are opened. First a set asks the largest group of each part and opens one member there, which joins groups
-   at one link a (set, group); then all groups still apart are asked, and qualifying ones are opened for every
-   member that shares a part. Every link between groups is found here, so the components are those of the full join.
+   shares enough parts with; its overlap with the group's union bounds its overlap with every member, and only
+   qualifying groups are opened. First a set asks the group that it shares most parts with and opens one member there,
+   which joins groups at one link a set; then all groups still apart are asked, and qualifying ones are opened for
+   every member that shares a part. Every link between groups is found here, so the components are those of the full join.
 
 Links are verified by exact overlaps; nothing is capped. ``join(..., found=dict)`` counts the links of each step.
 
@@ -167,7 +167,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return counted.filter(100 * F.col("common") >= percent * (F.col("n_src") + F.col("n_dst") - F.col("common"))).select("src", "dst")
 
 
-def _shared(own: DataFrame, classes: DataFrame) -> DataFrame:
+def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
     """(signature, id): the signatures that several sets have, of sets that share enough of them to have a link.
 
     Counted before the join, so a signature that many sets have is one row of the smaller side.
@@ -179,7 +179,6 @@ def _shared(own: DataFrame, classes: DataFrame) -> DataFrame:
     shared = materialize(rows.join(met.hint("shuffle_hash"), "signature").select("signature", "id").distinct())
     release(met)
     sweep_shuffles(own.sparkSession)
-    needs = classes.select("id", "level", "low", "high")
     for _ in range(2):
         # a set that shares fewer parts, with anyone, than a similar set would share with it; dropping sets empties
         # parts, so the test is done twice: it is exact however often it is done
@@ -221,28 +220,37 @@ def _qualifying(asked: DataFrame, sets: DataFrame, groups: DataFrame, percent: i
     return bound.filter((100 + percent) * F.col("bound") >= percent * (F.col("n") + least)).select("id", "h")
 
 
-def _first_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
-    """Links of sets with one member of the largest group of each of their parts, where the matrix lets them."""
+def _reached(shared: DataFrame, groups: DataFrame, needs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(id, g, h, parts, member): the groups that a set shares enough parts with for a member to be similar, and one
+    member there; and the rows of ``shared``, with groups, of parts that several groups have."""
     placed = shared.join(groups, "id")
-    per = placed.groupBy("signature", "g").agg(F.count(F.lit(1)).alias("m"), F.min("id").alias("member"))
-    largest = per.groupBy("signature").agg(F.max(F.struct("m", "member", "g")).alias("l"))
-    reached = placed.join(largest, "signature").filter(F.col("g") != F.col("l.g"))
-    pairs = materialize(reached.select("id", F.col("l.g").alias("h"), F.col("l.member").alias("member")).distinct())
-    open_ = _qualifying(pairs.select("id", "h").distinct(), sets, groups, percent)
-    return materialize(_verified(pairs.join(open_, ["id", "h"]).select(F.col("id").alias("src"), F.col("member").alias("dst")), sets, percent))
+    ends = placed.groupBy("signature").agg(F.min("g").alias("a"), F.max("g").alias("b"))
+    apart = materialize(placed.join(ends.filter("a < b").select("signature"), "signature"))
+    others = apart.groupBy("signature", F.col("g").alias("h")).agg(F.min("id").alias("member"))
+    level = F.col("signature").bitwiseAND(F.lit(255))
+    met = apart.join(others, "signature").filter("g <> h").join(needs, "id")
+    counted = met.groupBy("id", "g", "h", "low", "high").agg(
+        F.count(F.lit(1)).alias("parts"), F.min("member").alias("member"),
+        F.count_if(level == F.col("level") % 256).alias("at_low"), F.count_if(level == (F.col("level") + 1) % 256).alias("at_high"),
+    )
+    return materialize(counted.filter("at_low >= low OR at_high >= high").select("id", "g", "h", "parts", "member")), apart
+
+
+def _first_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, needs: DataFrame, percent: int) -> DataFrame:
+    """Links of sets with one member of the group that they share the most parts with, where the matrix lets them."""
+    reached, _ = _reached(shared, groups, needs)
+    nearest = reached.groupBy("id").agg(F.max(F.struct("parts", "member", "h")).alias("l")).select("id", "l.h", "l.member")
+    open_ = _qualifying(nearest.select("id", "h"), sets, groups, percent)
+    pairs = nearest.join(open_, ["id", "h"]).select(F.col("id").alias("src"), F.col("member").alias("dst"))
+    return materialize(_verified(pairs, sets, percent))
 
 
-def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
+def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, needs: DataFrame, percent: int) -> DataFrame:
     """All links between sets of different groups that share a part, through the matrix."""
-    placed = shared.join(groups, "id")
-    per = placed.select("signature", "g").distinct()
-    mixed = per.groupBy("signature").agg(F.min("g").alias("a"), F.max("g").alias("b")).filter("a < b").select("signature")
-    apart = materialize(placed.join(mixed, "signature").select("signature", "id", "g"))
-    others = apart.select("signature", F.col("g").alias("h")).distinct()
+    reached, apart = _reached(shared, groups, needs)
     # a link is found from one side: the set of the group with the smaller id asks
-    asked = materialize(apart.join(others, "signature").filter("g < h").select("id", "h").distinct())
-    open_ = materialize(_qualifying(asked, sets, groups, percent))
-    asking = apart.join(open_, "id").filter("g < h").select("signature", "id", "h")
+    open_ = materialize(_qualifying(reached.filter("g < h").select("id", "h"), sets, groups, percent))
+    asking = apart.join(open_, "id").select("signature", "id", "h")
     members = apart.select("signature", F.col("g").alias("h"), F.col("id").alias("dst"))
     pairs = asking.join(members, ["signature", "h"]).select(F.col("id").alias("src"), "dst").distinct()
     return materialize(_verified(pairs, sets, percent))
@@ -251,16 +259,17 @@ def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, percent: i
 def links(docs: DataFrame, classes: DataFrame, own: DataFrame, width: int, percent: int, found: dict | None = None) -> DataFrame:
     """Links (src, dst) of distinct sets whose components are those of all links."""
     spark = docs.sparkSession
-    shared = _shared(own, classes)
+    needs = classes.select("id", "level", "low", "high")
+    shared = _shared(own, needs)
     candidates = shared.select("id").distinct()
     sets = materialize(_tokens_of(docs, classes.select("id", "first", "digest").join(candidates, "id"), width))
     sweep_shuffles(spark)
     steps = {"partition": _partition(sets, percent)}
     groups = _groups(sets, steps["partition"])
-    steps["first asked"] = _first_asked(shared, sets, groups, percent)
+    steps["first asked"] = _first_asked(shared, sets, groups, needs, percent)
     sweep_shuffles(spark)
     groups = _groups(sets, steps["partition"].unionByName(steps["first asked"]))
-    steps["all asked"] = _all_asked(shared, sets, groups, percent)
+    steps["all asked"] = _all_asked(shared, sets, groups, needs, percent)
     sweep_shuffles(spark)
     if found is not None:
         found |= {name: step.count() for name, step in steps.items()}
