@@ -7,7 +7,9 @@
    No shared line makes two documents share a whole part, so frequent lines do not multiply what is reached.
 3. Partition: sets that share a band of minimum hashes are verified against the band's largest set; the components of
    these links are the groups. Bands miss links, so groups are no answer yet.
-4. Matrix: each group's token union is stored as (token, group) rows. A set asks groups other than its own that it
+4. Matrix: each group's token union is stored as a row of bits; tokens are hashed to ``64 * LONGS`` columns, those of large
+   sets by a share that goes with the set's size, so a row's size is fixed. A set's tokens that are missing there are
+   missing from every member, so the bound never drops a link. A set asks groups other than its own that it
    shares enough parts with; its overlap with the group's union bounds its overlap with every member, and only
    qualifying groups are opened. First a set asks the group that it shares most parts with and opens one member there,
    which joins groups at one link a set; then all groups still apart are asked, and qualifying ones are opened for
@@ -41,6 +43,8 @@ from kmergraph.storage import materialize, release, sweep_shuffles
 WIDTH, PERCENT = 3, 90
 #: Bands of minimum hashes that partition sets into groups, and the minima a band joins.
 BANDS, BAND_ROWS = 4, 3
+#: Longs of bits in a row of the matrix: tokens are hashed to 64 columns a long.
+LONGS = 32
 
 
 def shingles(texts: list[str | None], width: int) -> Iterator[np.ndarray]:
@@ -120,6 +124,18 @@ class Classes:
         return level, max(1, low), max(1, counts[1] - differ(min(self.bounds[level + 1], n * 100 // self.percent)))
 
 
+def bits(tokens: np.ndarray) -> tuple[int, np.ndarray]:
+    """The set's rate, and its tokens as bits at the rate below, its own and the next: at a rate r, tokens whose code ends
+    in r zeros are kept, so that larger sets fill as many bits as smaller ones. Similar sets have rates next to each other."""
+    rate = ((len(tokens) - 1) // (32 * LONGS)).bit_length()
+    rows = np.zeros((3, 64 * LONGS), bool)
+    for i, r in enumerate((rate - 1, rate, rate + 1)):
+        if r >= 0:
+            kept = tokens[tokens & np.uint64((1 << r) - 1) == 0]
+            rows[i, (kept >> np.uint64(40)) % np.uint64(64 * LONGS)] = True
+    return rate, np.packbits(rows).view(np.int64)
+
+
 def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n, digest, level, low, high, signatures) of every document; see :class:`Classes`."""
 
@@ -140,7 +156,7 @@ def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> D
 
 
 def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """(id, n, tokens, bands) of the wanted classes, from the whole texts of their first documents."""
+    """(id, n, tokens, bands, rate, bits) of the wanted classes, from the whole texts of their first documents."""
     texts = docs.select(F.col("doc_id").cast("long").alias("first"), "text").join(wanted.select("first", "id", "digest"), "first")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -149,10 +165,10 @@ def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
             for i, tokens, digest in zip(pdf["id"], shingles(pdf["text"].tolist(), width), pdf["digest"], strict=True):
                 # a first id may have other texts too
                 if hashlib.blake2b(tokens.tobytes(), digest_size=16).digest() == bytes(digest):
-                    rows.append((i, len(tokens), tokens.view(np.int64), bands(tokens).view(np.int64)))
-            yield pd.DataFrame(rows, columns=["id", "n", "tokens", "bands"])
+                    rows.append((i, len(tokens), tokens.view(np.int64), bands(tokens).view(np.int64), *bits(tokens)))
+            yield pd.DataFrame(rows, columns=["id", "n", "tokens", "bands", "rate", "bits"])
 
-    return texts.mapInPandas(run, "id long, n long, tokens array<long>, bands array<long>").dropDuplicates(["id"])
+    return texts.mapInPandas(run, "id long, n long, tokens array<long>, bands array<long>, rate int, bits array<long>").dropDuplicates(["id"])
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -206,18 +222,25 @@ def _groups(sets: DataFrame, links: DataFrame) -> DataFrame:
     return materialize(placed.select("id", F.coalesce("component", "id").alias("g")))
 
 
+def _matrix(placed: DataFrame) -> DataFrame:
+    """(h, rate, lo, hi, b0, b1, ...): the token union of each group, as bits; and the sizes of the sets in it."""
+    of_rate = placed.select(F.col("g").alias("h"), "n", "rate", "bits", F.explode(F.sequence(F.lit(0), F.lit(2))).alias("d")).select(
+        "h", "n", (F.col("rate") + F.col("d") - 1).alias("rate"), F.slice("bits", F.col("d") * LONGS + 1, F.lit(LONGS)).alias("bits")
+    )
+    union = [F.bit_or(F.get("bits", F.lit(i))).alias(f"b{i}") for i in range(LONGS)]
+    return of_rate.filter("rate >= 0").groupBy("h", "rate").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), *union)
+
+
 def _qualifying(asked: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
     """The (id, h) of ``asked`` whose set overlaps the token union of group ``h`` enough for a member to be similar."""
-    placed = sets.join(groups, "id")
-    wanted = placed.join(asked.select(F.col("h").alias("g")).distinct(), "g", "left_semi")
-    matrix = wanted.select(F.col("g").alias("h"), F.explode("tokens").alias("token")).distinct()
-    sizes = wanted.groupBy(F.col("g").alias("h")).agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
-    fits = asked.join(sets.select("id", "n"), "id").join(sizes, "h").filter((100 * F.col("n") >= percent * F.col("lo")) & (100 * F.col("hi") >= percent * F.col("n")))
-    tokens = fits.join(sets.select("id", "tokens"), "id").select("id", "h", "n", "lo", F.explode("tokens").alias("token"))
-    bound = tokens.join(matrix, ["h", "token"]).groupBy("id", "h", "n", "lo").agg(F.count(F.lit(1)).alias("bound"))
+    matrix = _matrix(sets.join(groups, "id").join(asked.select(F.col("h").alias("g")).distinct(), "g", "left_semi"))
+    own = sets.select("id", "n", "rate", F.slice("bits", LONGS + 1, LONGS).alias("own"))
+    fits = asked.join(own, "id").join(matrix, ["h", "rate"])
+    missed = sum((F.bit_count(F.get("own", F.lit(i)).bitwiseAND(F.bitwise_not(f"b{i}"))) for i in range(LONGS)), F.lit(0))
     # a similar member has lo shingles at least, and percent of this set's
     least = F.greatest(F.col("lo"), F.ceil(percent * F.col("n") / 100))
-    return bound.filter((100 + percent) * F.col("bound") >= percent * (F.col("n") + least)).select("id", "h")
+    sized = (100 * F.col("n") >= percent * F.col("lo")) & (100 * F.col("hi") >= percent * F.col("n"))
+    return fits.filter(sized & ((100 + percent) * (F.col("n") - missed) >= percent * (F.col("n") + least))).select("id", "h")
 
 
 def _reached(shared: DataFrame, groups: DataFrame, needs: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -277,7 +300,9 @@ def links(docs: DataFrame, classes: DataFrame, own: DataFrame, width: int, perce
 
 
 def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, found: dict | None = None) -> DataFrame:
-    """(doc_id, n_shingles, component_id) of every row of ``docs``."""
+    """(doc_id, n_shingles, component_id) of every row of ``docs``; ``percent`` is 50 or more."""
+    if not 50 <= percent <= 100:
+        raise ValueError("the matrix compares rates next to each other: percent must be between 50 and 100")
     spark = docs.sparkSession
     all_sets = materialize(token_sets(docs, width, percent))
     named = all_sets.filter("doc_id IS NOT NULL AND n > 0")
