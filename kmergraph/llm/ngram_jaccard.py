@@ -5,15 +5,15 @@
    sizes, so when shingles are dealt by hash into k + 1 parts, one part at least is equal. Each set emits the hashes
    of its parts for its size class and the next; a set that shares too few of them with others has no link at all.
    No shared line makes two documents share a whole part, so frequent lines do not multiply what is reached.
-3. Partition: sets that share a band of minimum hashes are verified against the band's largest set; the components of
+3. Partition: sets that share a band of minimum hashes are verified against the band's first set; the components of
    these links are the groups. Bands miss links, so groups are no answer yet.
 4. Matrix: each group's token union is stored as a row of bits; tokens are hashed to ``64 * LONGS`` columns, those of large
    sets by a share that goes with the set's size, so a row's size is fixed. A set's tokens that are missing there are
-   missing from every member, so the bound never drops a link. A set asks groups other than its own that it
-   shares enough parts with; its overlap with the group's union bounds its overlap with every member, and only
-   qualifying groups are opened. First a set asks the group that it shares most parts with and opens one member there,
-   which joins groups at one link a set; then all groups still apart are asked, and qualifying ones are opened for
-   every member that shares a part. Every link between groups is found here, so the components are those of the full join.
+   missing from every member, so the bound never drops a link. A set asks groups other than its own that it reaches
+   by a part, and only qualifying groups are opened. First the group of the most central set of each part is asked and
+   that set opened, which joins groups at few links a set; then groups still apart are asked by sets with so many tokens
+   in other groups that a link is possible, and qualifying ones are opened for every member that shares a part. Every
+   link between groups is found here, so the components are those of the full join.
 
 Links are verified by exact overlaps; nothing is capped. ``join(..., found=dict)`` counts the links of each step.
 
@@ -208,10 +208,28 @@ def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
     return shared
 
 
+def _hopeful(sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
+    """(id) of the sets with so many tokens in other groups that a set there may be similar.
+
+    A similar set holds ``percent`` of this set's tokens, so it is at least as large as the smallest holder of that many
+    of them. Two sets of one link pass together. Sets that go take tokens with them, so the test is done twice.
+    """
+    rows = sets.join(groups, "id").select("id", "n", "g", F.explode("tokens").alias("token"))
+    needed = F.ceil(percent * F.col("n") / 100).cast("int")
+    for _ in range(2):
+        ends = rows.groupBy("token").agg(F.min("g").alias("a"), F.max("g").alias("b"), F.min("n").alias("least"))
+        met = rows.join(ends.filter("a < b").select("token", "least"), "token").groupBy("id", "n")
+        sized = met.agg(F.sort_array(F.collect_list("least")).alias("sizes")).filter(F.size("sizes") >= needed)
+        partner = F.greatest(needed, F.get("sizes", needed - 1))
+        kept = materialize(sized.filter((100 + percent) * F.size("sizes") >= percent * (F.col("n") + partner)).select("id"))
+        rows = rows.join(kept, "id", "left_semi")
+    return kept
+
+
 def _partition(sets: DataFrame, percent: int) -> DataFrame:
-    """Verified links (src, dst) between sets and the largest set of each of their bands."""
-    of_band = sets.select("id", "n", F.explode("bands").alias("band"))
-    pivots = of_band.groupBy("band").agg(F.max_by("id", F.struct("n", "id")).alias("dst"), F.count(F.lit(1)).alias("m")).filter("m > 1")
+    """Verified links (src, dst) between sets and the first set of each of their bands."""
+    of_band = sets.select("id", F.explode("bands").alias("band"))
+    pivots = of_band.groupBy("band").agg(F.min("id").alias("dst"), F.max("id").alias("last")).filter("dst < last").select("band", "dst")
     stars = of_band.join(pivots, "band").filter("id <> dst").select(F.col("id").alias("src"), "dst").distinct()
     return materialize(_verified(stars, sets, percent))
 
@@ -243,36 +261,36 @@ def _qualifying(asked: DataFrame, sets: DataFrame, groups: DataFrame, percent: i
     return fits.filter(sized & ((100 + percent) * (F.col("n") - missed) >= percent * (F.col("n") + least))).select("id", "h")
 
 
-def _reached(shared: DataFrame, groups: DataFrame, needs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(id, g, h, parts, member): the groups that a set shares enough parts with for a member to be similar, and one
-    member there; and the rows of ``shared``, with groups, of parts that several groups have."""
-    placed = shared.join(groups, "id")
-    ends = placed.groupBy("signature").agg(F.min("g").alias("a"), F.max("g").alias("b"))
-    apart = materialize(placed.join(ends.filter("a < b").select("signature"), "signature"))
-    others = apart.groupBy("signature", F.col("g").alias("h")).agg(F.min("id").alias("member"))
-    level = F.col("signature").bitwiseAND(F.lit(255))
-    met = apart.join(others, "signature").filter("g <> h").join(needs, "id")
-    counted = met.groupBy("id", "g", "h", "low", "high").agg(
-        F.count(F.lit(1)).alias("parts"), F.min("member").alias("member"),
-        F.count_if(level == F.col("level") % 256).alias("at_low"), F.count_if(level == (F.col("level") + 1) % 256).alias("at_high"),
-    )
-    return materialize(counted.filter("at_low >= low OR at_high >= high").select("id", "g", "h", "parts", "member")), apart
-
-
-def _first_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, needs: DataFrame, percent: int) -> DataFrame:
-    """Links of sets with one member of the group that they share the most parts with, where the matrix lets them."""
-    reached, _ = _reached(shared, groups, needs)
-    nearest = reached.groupBy("id").agg(F.max(F.struct("parts", "member", "h")).alias("l")).select("id", "l.h", "l.member")
-    open_ = _qualifying(nearest.select("id", "h"), sets, groups, percent)
-    pairs = nearest.join(open_, ["id", "h"]).select(F.col("id").alias("src"), F.col("member").alias("dst"))
-    return materialize(_verified(pairs, sets, percent))
+def _first_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
+    """Links of sets with the most central set of each of their parts, where the matrix lets them ask its group.
+
+    A set is the more central, the more sets share its parts on average.
+    """
+    sizes = shared.groupBy("signature").agg(F.count(F.lit(1)).alias("m"))
+    central = shared.join(sizes, "signature").groupBy("id").agg(F.avg("m").alias("centrality")).join(groups, "id")
+    ranked = materialize(shared.join(central, "id"))
+    best = F.max(F.struct("centrality", "id", "g")).alias("best")
+    pivots = ranked.groupBy("signature").agg(best).select("signature", F.col("best.id").alias("member"), F.col("best.g").alias("h"))
+    pairs = materialize(ranked.join(pivots, "signature").filter("g <> h").select("id", "h", "member").distinct())
+    open_ = _qualifying(pairs.select("id", "h").distinct(), sets, groups, percent)
+    return materialize(_verified(pairs.join(open_, ["id", "h"]).select(F.col("id").alias("src"), F.col("member").alias("dst")), sets, percent))
 
 
 def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, needs: DataFrame, percent: int) -> DataFrame:
-    """All links between sets of different groups that share a part, through the matrix."""
-    reached, apart = _reached(shared, groups, needs)
-    # a link is found from one side: the set of the group with the smaller id asks
-    open_ = materialize(_qualifying(reached.filter("g < h").select("id", "h"), sets, groups, percent))
+    """All links between sets of different groups that share enough parts, through the matrix."""
+    size = groups.groupBy("g").agg(F.count(F.lit(1)).alias("size"))
+    placed = shared.join(groups.join(size, "g"), "id")
+    ends = placed.groupBy("signature").agg(F.min("g").alias("a"), F.max("g").alias("b"))
+    apart = materialize(placed.join(ends.filter("a < b").select("signature"), "signature"))
+    others = apart.groupBy("signature", F.col("g").alias("h")).agg(F.first("size").alias("other_size"))
+    # a link is found from one side: the smaller group's sets ask
+    asks = (F.col("size") < F.col("other_size")) | ((F.col("size") == F.col("other_size")) & (F.col("g") < F.col("h")))
+    level = F.col("signature").bitwiseAND(F.lit(255))
+    counted = apart.join(others, "signature").filter(asks).join(needs, "id").groupBy("id", "h", "low", "high").agg(
+        F.count_if(level == F.col("level") % 256).alias("at_low"), F.count_if(level == (F.col("level") + 1) % 256).alias("at_high")
+    )
+    reached = materialize(counted.filter("at_low >= low OR at_high >= high").select("id", "h"))
+    open_ = materialize(_qualifying(reached, sets, groups, percent))
     asking = apart.join(open_, "id").select("signature", "id", "h")
     members = apart.select("signature", F.col("g").alias("h"), F.col("id").alias("dst"))
     pairs = asking.join(members, ["signature", "h"]).select(F.col("id").alias("src"), "dst").distinct()
@@ -287,12 +305,16 @@ def links(docs: DataFrame, classes: DataFrame, own: DataFrame, width: int, perce
     candidates = shared.select("id").distinct()
     sets = materialize(_tokens_of(docs, classes.select("id", "first", "digest").join(candidates, "id"), width))
     sweep_shuffles(spark)
+    hopeful = _hopeful(sets, sets.select("id", F.col("id").alias("g")), percent)
+    sets, shared = sets.join(hopeful, "id", "left_semi"), materialize(shared.join(hopeful, "id", "left_semi"))
     steps = {"partition": _partition(sets, percent)}
     groups = _groups(sets, steps["partition"])
-    steps["first asked"] = _first_asked(shared, sets, groups, needs, percent)
+    steps["first asked"] = _first_asked(shared, sets, groups, percent)
     sweep_shuffles(spark)
     groups = _groups(sets, steps["partition"].unionByName(steps["first asked"]))
-    steps["all asked"] = _all_asked(shared, sets, groups, needs, percent)
+    apart = _hopeful(sets, groups, percent)
+    left, rest = sets.join(apart, "id", "left_semi"), materialize(shared.join(apart, "id", "left_semi"))
+    steps["all asked"] = _all_asked(rest, left, groups.join(apart, "id", "left_semi"), needs, percent)
     sweep_shuffles(spark)
     if found is not None:
         found |= {name: step.count() for name, step in steps.items()}
