@@ -12,8 +12,8 @@
    missing from every member, so the bound never drops a link. A set asks groups other than its own that it reaches
    by a part, and only qualifying groups are opened. First the group of the most central set of each part is asked and
    that set opened, which joins groups at few links a set; then groups still apart are asked by sets with so many tokens
-   in other groups that a link is possible, and qualifying ones are opened for every member that shares a part. Every
-   link between groups is found here, so the components are those of the full join.
+   in other groups that a link is possible, and qualifying ones are opened: every member that other groups reach is
+   verified, one for all that have the same tokens of those that other groups have. Every link between groups is found here, so the components are those of the full join.
 
 Links are verified by exact overlaps; nothing is capped. ``join(..., found=dict)`` counts the links of each step.
 
@@ -212,18 +212,22 @@ def _hopeful(sets: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
     """(id) of the sets with so many tokens in other groups that a set there may be similar.
 
     A similar set holds ``percent`` of this set's tokens, so it is at least as large as the smallest holder of that many
-    of them. Two sets of one link pass together. Sets that go take tokens with them, so the test is done twice.
+    of them. Two sets of one link pass together. Sets that go take tokens with them, so the test is repeated.
+
+    Sets of a group that have the same tokens of those that other groups have, and the same size, are as similar to any
+    set of another group: one of them stands for all.
     """
     rows = sets.join(groups, "id").select("id", "n", "g", F.explode("tokens").alias("token"))
     needed = F.ceil(percent * F.col("n") / 100).cast("int")
     for _ in range(2):
         ends = rows.groupBy("token").agg(F.min("g").alias("a"), F.max("g").alias("b"), F.min("n").alias("least"))
-        met = rows.join(ends.filter("a < b").select("token", "least"), "token").groupBy("id", "n")
-        sized = met.agg(F.sort_array(F.collect_list("least")).alias("sizes")).filter(F.size("sizes") >= needed)
+        met = rows.join(ends.filter("a < b").select("token", "least"), "token").groupBy("id", "n", "g")
+        outside = [F.bit_xor(F.xxhash64("token", F.lit(seed))).alias(f"outside{seed}") for seed in range(2)]
+        sized = met.agg(F.sort_array(F.collect_list("least")).alias("sizes"), *outside).filter(F.size("sizes") >= needed)
         partner = F.greatest(needed, F.get("sizes", needed - 1))
-        kept = materialize(sized.filter((100 + percent) * F.size("sizes") >= percent * (F.col("n") + partner)).select("id"))
+        kept = materialize(sized.filter((100 + percent) * F.size("sizes") >= percent * (F.col("n") + partner)).drop("sizes"))
         rows = rows.join(kept, "id", "left_semi")
-    return kept
+    return materialize(kept.groupBy("g", "n", "outside0", "outside1").agg(F.min("id").alias("id")).select("id"))
 
 
 def _partition(sets: DataFrame, percent: int) -> DataFrame:
@@ -291,9 +295,8 @@ def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, needs: Dat
     )
     reached = materialize(counted.filter("at_low >= low OR at_high >= high").select("id", "h"))
     open_ = materialize(_qualifying(reached, sets, groups, percent))
-    asking = apart.join(open_, "id").select("signature", "id", "h")
-    members = apart.select("signature", F.col("g").alias("h"), F.col("id").alias("dst"))
-    pairs = asking.join(members, ["signature", "h"]).select(F.col("id").alias("src"), "dst").distinct()
+    members = apart.select(F.col("g").alias("h"), F.col("id").alias("dst")).distinct()
+    pairs = open_.join(members, "h").select(F.col("id").alias("src"), "dst")
     return materialize(_verified(pairs, sets, percent))
 
 
