@@ -9,6 +9,7 @@ training never met ends the path, so the deepest node met speaks.
 The model never leaves the cluster: (context, byte) counts are rows. Subtrees below ``TOP`` bytes of context are worked
 out where their rows are; what lies above has a size bounded by the alphabet alone (65,536 contexts of 255 decisions)
 and goes through the driver. Each block of documents gets just the log-probabilities and word counts it uses.
+Words are told apart by 64-bit codes.
 
 Defined results: texts are lower-cased (A-Z) words joined by single spaces with an end mark; a null or empty text
 has no word and is scored for its end mark alone; repeated rows are repeated documents, for training too; a null id
@@ -18,15 +19,15 @@ has the checksum of the empty text; other columns are ignored.
 from __future__ import annotations
 
 import zlib
-from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import zstandard
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from kmergraph.llm import hashing
 from kmergraph.llm.common import load, shuffle_width
 from kmergraph.storage import materialize, sweep_shuffles
 
@@ -35,7 +36,6 @@ TOP = 2
 FOLDS, HELD_OUT = 7, 2
 #: Marks the end of a text and what is before its start: a byte that UTF-8 never has.
 MARK = b"\xff"
-LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 #: Bytes of text per block: a block's documents and the part of the model that they use are in one task.
 BLOCK_BYTES = 32 << 20
 #: Bytes of text worked on at once inside a block.
@@ -45,7 +45,7 @@ BATCH = 200_000
 
 
 def normalise(text: str | None) -> list[bytes]:
-    return (text or "").encode("utf-8", "surrogatepass").translate(LOWER).split()
+    return (text or "").encode("utf-8", "surrogatepass").translate(hashing.LOWER).split()
 
 
 def gram_codes(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
@@ -197,28 +197,18 @@ def _id(value: float | int | None) -> int | None:
     return None if value is None or value != value else int(value)
 
 
-def _word_counts(texts: Iterator[tuple[bytes, bool]]) -> dict[bytes, int]:
-    """Training counts of all words, 0 for those only in texts that are held out."""
-    counts: dict[bytes, int] = defaultdict(int)
-    for text, learns in texts:
-        for word in text.split():
-            counts[word] += learns
-    return counts
+def _word_counts(words: list[tuple[np.ndarray, np.ndarray]], learns: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct word codes, sorted, and their training counts: 0 for those only in texts that are held out."""
+    distinct, place = _group(np.concatenate([codes for _, codes in words]))
+    weights = np.concatenate([train[text_no] for (text_no, _), train in zip(words, learns, strict=True)])
+    return distinct, np.bincount(place, weights, len(distinct))
 
 
 def _steps(texts: list[bytes]) -> Iterator[slice]:
-    """Slices of about ``STEP_BYTES``."""
-    start = size = 0
-    for i, text in enumerate(texts):
-        size += len(text)
-        if size >= STEP_BYTES:
-            yield slice(start, i + 1)
-            start, size = i + 1, 0
-    if start < len(texts):
-        yield slice(start, len(texts))
-
-
-_BLOCK_ROWS = "kind int, block long, code long, word binary, n long, ids array<long>, texts binary"
+    return hashing.steps(texts, STEP_BYTES)
+
+
+_BLOCK_ROWS = "kind int, block long, code long, n long, ids array<long>, texts binary"
 _BLOCK_COLUMNS = [c.split()[0] for c in _BLOCK_ROWS.split(", ")]
 _DOCS, _CODES, _WORDS = 0, 1, 2
 _PACKED_DOCS = 256
@@ -233,25 +223,26 @@ def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterat
         absent = {c: pd.Series([None] * n, dtype="object") for c in _BLOCK_COLUMNS if c not in columns}
         return pd.DataFrame(absent | columns | {"kind": kind, "block": block})[_BLOCK_COLUMNS]
 
-    squeeze = zstandard.ZstdCompressor(level=3).compress
+    squeeze = zstandard.ZstdCompressor(level=1).compress
     starts = range(0, len(ids), _PACKED_DOCS)
     yield frame(
         _DOCS,
         ids=[ids[i : i + _PACKED_DOCS] for i in starts],
         texts=[squeeze(b"\n".join(texts[i : i + _PACKED_DOCS])) for i in starts],
     )
-    parts = []
+    parts, words = [], []
     for step in _steps(texts):
         codes, first = gram_codes(texts[step])
         sizes = np.diff(np.append(first, len(codes)))
         place, distinct = pd.factorize(codes)
         parts.append((distinct, np.bincount(place, np.repeat(train[step], sizes), len(distinct))))
+        words.append(hashing.words_of_texts(texts[step]))
     codes = np.concatenate([p[0] for p in parts])
     distinct, place = _group(codes)
     n = np.bincount(place, np.concatenate([p[1] for p in parts]), len(distinct)).astype(np.int64)
     yield frame(_CODES, code=distinct, n=n)
-    counts = _word_counts(zip(texts, train.tolist(), strict=True))
-    yield frame(_WORDS, word=list(counts), n=list(counts.values()))
+    distinct, n = _word_counts(words, [train[step] for step in _steps(texts)])
+    yield frame(_WORDS, code=distinct.view(np.int64), n=n.astype(np.int64))
 
 
 def blocks(docs: DataFrame) -> DataFrame:
@@ -278,9 +269,9 @@ def blocks(docs: DataFrame) -> DataFrame:
 
 
 def _by_subtree(codes: DataFrame, work, schema: str) -> DataFrame:
-    """``work(frame)`` on whole three-byte subtrees of (code, n, block) rows in code order."""
+    """``work(codes, counts)`` on whole three-byte subtrees of distinct (code, n) rows in code order."""
     top3 = F.shiftright("code", 8 * (DEPTH - 3 + 1))
-    dealt = codes.select("code", "n", "block").repartition(shuffle_width(codes.sparkSession), top3)
+    dealt = codes.select("code", "n").repartition(shuffle_width(codes.sparkSession), top3)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[pd.DataFrame] = []
@@ -293,102 +284,93 @@ def _by_subtree(codes: DataFrame, work, schema: str) -> DataFrame:
                 top = whole["code"].to_numpy() >> (8 * (DEPTH - 3 + 1))
                 cut = int(np.searchsorted(top, top[-1]))
                 if cut:
-                    yield work(whole.iloc[:cut])
+                    yield work(whole["code"].to_numpy()[:cut], whole["n"].to_numpy()[:cut])
                 held, rows = [whole.iloc[cut:]], len(whole) - cut
         if rows:
-            yield work(pd.concat(held, ignore_index=True))
+            whole = pd.concat(held, ignore_index=True)
+            yield work(whole["code"].to_numpy(), whole["n"].to_numpy())
 
     return dealt.sortWithinPartitions("code").mapInPandas(run, schema)
 
 
-def _distinct(frame: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct codes of rows in code order, their total counts, and each row's place among them."""
-    codes = frame["code"].to_numpy()
-    new = np.append(True, codes[1:] != codes[:-1])
-    place = np.cumsum(new) - 1
-    return codes[new], np.bincount(place, frame["n"].to_numpy()), place
-
-
 def code_scores(codes: DataFrame) -> DataFrame:
-    """(block, code, value): log10 probability of every distinct code of every block under the whole model."""
+    """(code, value): log10 probability of every distinct code under the whole model."""
 
-    def count(frame: pd.DataFrame) -> pd.DataFrame:
-        distinct, n, _ = _distinct(frame)
+    def count(distinct: np.ndarray, n: np.ndarray) -> pd.DataFrame:
         context, decision, n0, n1, children = subtree(distinct, n)[1]
         return pd.DataFrame({"context": context, "decision": decision, "n0": n0, "n1": n1, "children": children})
 
-    nodes = _by_subtree(codes, count, "context long, decision long, n0 double, n1 double, children double")
+    # counted over all blocks first: a subtree is at most 2**24 codes, however many blocks have them
+    whole = materialize(codes.groupBy("code").agg(F.sum("n").alias("n")))
+    sweep_shuffles(codes.sparkSession)
+    nodes = _by_subtree(whole, count, "context long, decision long, n0 double, n1 double, children double")
     sums = [F.sum(c).alias(c) for c in ("n0", "n1", "children")]
     rows = nodes.groupBy("context", "decision").agg(*sums).toPandas()  # at most 2**16 contexts of 255 decisions
     sweep_shuffles(codes.sparkSession)
     upper = codes.sparkSession.sparkContext.broadcast(Upper(*(rows[c].to_numpy() for c in rows.columns)))
 
-    def score(frame: pd.DataFrame) -> pd.DataFrame:
-        distinct, n, place = _distinct(frame)
-        logs = upper.value.finish(distinct, subtree(distinct, n)[0])
-        return pd.DataFrame({"block": frame["block"].to_numpy(), "code": frame["code"].to_numpy(), "value": logs[place]})
+    def score(distinct: np.ndarray, n: np.ndarray) -> pd.DataFrame:
+        return pd.DataFrame({"code": distinct, "value": upper.value.finish(distinct, subtree(distinct, n)[0])})
 
-    return _by_subtree(codes, score, "block long, code long, value double")
+    return materialize(_by_subtree(whole, score, "code long, value double"))
 
 
 def score_documents(docs: DataFrame) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every document."""
     packed = blocks(docs)
-    of_word = Window.partitionBy("word")
-    words = materialize(
-        packed.filter(F.col("kind") == _WORDS).select(
-            "block", "word", "n", F.sum("n").over(of_word).alias("total"),
-            (F.min("block").over(of_word) == F.col("block")).alias("first"),
-        )
-    )
+    words = packed.filter(F.col("kind") == _WORDS).select("block", "code", "n")
+    totals = materialize(words.groupBy("code").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("blocks")))
     docs_in = packed.filter(F.col("kind") == _DOCS).select("block", "ids", "texts")
     learns = F.pmod(F.crc32(F.coalesce(F.col("id").cast("string"), F.lit("")).cast("binary")), F.lit(FOLDS)) != HELD_OUT
     ends = docs_in.select(F.explode("ids").alias("id")).filter(learns).count()
-    once = words.filter("first").agg(F.sum("total").alias("n"), F.count_if(F.col("total") > 0).alias("v")).first()
+    once = totals.agg(F.sum("total").alias("n"), F.count_if(F.col("total") > 0).alias("v")).first()
     total, kinds = (once["n"] or 0) + ends, once["v"] + (ends > 0)
     smooth = total + kinds + 1
     sweep_shuffles(docs.sparkSession)
-    scores = code_scores(packed.filter(F.col("kind") == _CODES))
+    codes = packed.filter(F.col("kind") == _CODES).select("block", "code", "n")
+    scores = code_scores(codes)
+    sweep_shuffles(docs.sparkSession)
     # A block knows its own counts: it is told those of words that other blocks have too.
-    told = words.filter("total <> n")
-    used = scores.select("block", "code", F.lit(None).cast("binary").alias("word"), "value").unionByName(
-        told.select("block", F.lit(None).cast("long").alias("code"), "word", F.col("total").cast("double").alias("value"))
+    told = words.join(totals.filter("blocks > 1"), "code").filter("total <> n")
+    used = codes.join(scores.hint("shuffle_hash"), "code").select(F.col("block").alias("b"), F.lit(_CODES).alias("kind"), "code", "value").unionByName(
+        told.select(F.col("block").alias("b"), F.lit(_WORDS).alias("kind"), "code", F.col("total").cast("double").alias("value"))
     )
     names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
 
     def score(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        is_code = right["word"].isna().to_numpy()
-        known_codes = right["code"].to_numpy()[is_code].astype(np.int64)
+        is_code = right["kind"].to_numpy() == _CODES
+        value, code = right["value"].to_numpy(), right["code"].to_numpy()
+        known_codes = code[is_code]
         order = np.argsort(known_codes)
-        known_codes, logs = known_codes[order], right["value"].to_numpy()[is_code][order]
+        known_codes, logs = known_codes[order], value[is_code][order]
         end_log = float(np.log10((ends + 1) / smooth))
         expand = zstandard.ZstdDecompressor().decompress
-        unpacked = [(ids, expand(blob).split(b"\n")) for ids, blob in zip(left["ids"], left["texts"], strict=True)]
-        own: dict[bytes, int] = _word_counts((t, in_training(_id(i))) for ids, texts in unpacked for i, t in zip(ids, texts, strict=True))
-        own.update(zip(map(bytes, right["word"].to_numpy()[~is_code]), right["value"].to_numpy()[~is_code].tolist(), strict=True))
-        counts = np.fromiter(own.values(), np.float64, len(own))
-        word_log = dict(zip(own, np.log10((counts + 1) / smooth).tolist(), strict=True))
-        unknown = {w for w, c in own.items() if c == 0}
+        ids = [_id(i) for some in left["ids"] for i in some]
+        texts = [t for blob in left["texts"] for t in expand(blob).split(b"\n")]
+        train = np.fromiter((in_training(i) for i in ids), bool, len(ids))
+        steps = list(_steps(texts))
+        words = [hashing.words_of_texts(texts[step]) for step in steps]
+        known_words, counts = _word_counts(words, [train[step] for step in steps])
+        counts[np.searchsorted(known_words, code[~is_code].view(np.uint64))] = value[~is_code]
+        word_logs = np.log10((counts + 1) / smooth)
         out = []
-        for ids, texts in unpacked:
-            for step in _steps(texts):
-                codes, first = gram_codes(texts[step])
-                place, distinct = pd.factorize(codes)
-                sums = np.add.reduceat(logs[np.searchsorted(known_codes, distinct)][place], first)
-                for doc_id, text, found in zip(ids[step], texts[step], sums.tolist(), strict=True):
-                    doc_id = _id(doc_id)
-                    tokens = text.split()
-                    out.append(
-                        (
-                            doc_id, not in_training(doc_id), len(tokens) + 1,
-                            len(tokens) - sum(map(unknown.__contains__, tokens)) + (ends > 0), total,
-                            sum(map(word_log.__getitem__, tokens)) + end_log, found,
-                        )
-                    )
-        return pd.DataFrame(out, columns=names).astype({"doc_id": "Int64"})
+        for step, (text_no, word) in zip(steps, words, strict=True):
+            here = texts[step]
+            place, distinct = pd.factorize(word)
+            at = np.searchsorted(known_words, distinct)[place]
+            grams, first = gram_codes(here)
+            place, distinct = pd.factorize(grams)
+            found = np.add.reduceat(logs[np.searchsorted(known_codes, distinct)][place], first)
+            n = len(here)
+            known = np.bincount(text_no, counts[at] > 0, n).astype(np.int64) + (ends > 0)
+            base = np.bincount(text_no, word_logs[at], n) + end_log
+            tokens = np.bincount(text_no, minlength=n) + 1
+            frame = {"doc_id": pd.array(ids[step], "Int64"), "held_out": ~train[step], "n_tokens": tokens, "n_known": known, "train_tokens": total}
+            out.append(pd.DataFrame(frame | {"base_score": base, "score": found}))
+        return pd.concat(out, ignore_index=True)[names]
 
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return docs_in.groupBy("block").cogroup(used.groupBy("block")).applyInPandas(score, schema)
+    return docs_in.groupBy("block").cogroup(used.groupBy("b")).applyInPandas(score, schema)
 
 
 def op5_ctw_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
