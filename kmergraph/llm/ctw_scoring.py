@@ -39,7 +39,7 @@ MARK = b"\xff"
 #: Bytes of text per block: a block's documents and the part of the model that they use are in one task.
 BLOCK_BYTES = 32 << 20
 #: Bytes of text worked on at once inside a block.
-STEP_BYTES = 3 << 20
+STEP_BYTES = 1 << 20
 #: Rows that a task works on at once; it goes on to the end of a three-byte context, at most 2**24 rows further.
 BATCH = 200_000
 
@@ -197,11 +197,20 @@ def _id(value: float | int | None) -> int | None:
     return None if value is None or value != value else int(value)
 
 
-def _word_counts(words: list[tuple[np.ndarray, np.ndarray]], learns: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+def _merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct codes, sorted, and their counts, from those of several steps."""
+    distinct, place = _group(np.concatenate([codes for codes, _ in parts]))
+    return distinct, np.bincount(place, np.concatenate([n for _, n in parts]), len(distinct))
+
+
+def _word_counts(texts: list[bytes], train: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Distinct word codes, sorted, and their training counts: 0 for those only in texts that are held out."""
-    distinct, place = _group(np.concatenate([codes for _, codes in words]))
-    weights = np.concatenate([train[text_no] for (text_no, _), train in zip(words, learns, strict=True)])
-    return distinct, np.bincount(place, weights, len(distinct))
+    parts = []
+    for step in _steps(texts):
+        text_no, codes = hashing.words_of_texts(texts[step])
+        place, distinct = pd.factorize(codes)
+        parts.append((distinct, np.bincount(place, train[step][text_no], len(distinct))))
+    return _merged(parts)
 
 
 def _steps(texts: list[bytes]) -> Iterator[slice]:
@@ -230,18 +239,16 @@ def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterat
         ids=[ids[i : i + _PACKED_DOCS] for i in starts],
         texts=[squeeze(b"\n".join(texts[i : i + _PACKED_DOCS])) for i in starts],
     )
-    parts, words = [], []
+    parts = []
     for step in _steps(texts):
         codes, first = gram_codes(texts[step])
         sizes = np.diff(np.append(first, len(codes)))
         place, distinct = pd.factorize(codes)
         parts.append((distinct, np.bincount(place, np.repeat(train[step], sizes), len(distinct))))
-        words.append(hashing.words_of_texts(texts[step]))
-    codes = np.concatenate([p[0] for p in parts])
-    distinct, place = _group(codes)
-    n = np.bincount(place, np.concatenate([p[1] for p in parts]), len(distinct)).astype(np.int64)
-    yield frame(_CODES, code=distinct, n=n)
-    distinct, n = _word_counts(words, [train[step] for step in _steps(texts)])
+    distinct, n = _merged(parts)
+    del parts
+    yield frame(_CODES, code=distinct, n=n.astype(np.int64))
+    distinct, n = _word_counts(texts, train)
     yield frame(_WORDS, code=distinct.view(np.int64), n=n.astype(np.int64))
 
 
@@ -348,14 +355,13 @@ def score_documents(docs: DataFrame) -> DataFrame:
         ids = [_id(i) for some in left["ids"] for i in some]
         texts = [t for blob in left["texts"] for t in expand(blob).split(b"\n")]
         train = np.fromiter((in_training(i) for i in ids), bool, len(ids))
-        steps = list(_steps(texts))
-        words = [hashing.words_of_texts(texts[step]) for step in steps]
-        known_words, counts = _word_counts(words, [train[step] for step in steps])
+        known_words, counts = _word_counts(texts, train)
         counts[np.searchsorted(known_words, code[~is_code].view(np.uint64))] = value[~is_code]
         word_logs = np.log10((counts + 1) / smooth)
         out = []
-        for step, (text_no, word) in zip(steps, words, strict=True):
+        for step in _steps(texts):
             here = texts[step]
+            text_no, word = hashing.words_of_texts(here)
             place, distinct = pd.factorize(word)
             at = np.searchsorted(known_words, distinct)[place]
             grams, first = gram_codes(here)

@@ -13,7 +13,7 @@ import xxhash
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 #: Bytes of text that share one prefix sum, and the longest word coded by it.
-CHUNK = 1 << 20
+CHUNK = 1 << 18
 #: Bytes of text worked on at once.
 STEP = 8 << 20
 _BASE = 0x9E3779B97F4A7C15
