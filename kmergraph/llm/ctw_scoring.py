@@ -39,7 +39,7 @@ MARK = b"\xff"
 #: Bytes of text per block: a block's documents and the part of the model that they use are in one task.
 BLOCK_BYTES = 32 << 20
 #: Bytes of text worked on at once inside a block.
-STEP_BYTES = 1 << 20
+STEP_BYTES = 2 << 20
 #: Rows that a task works on at once; it goes on to the end of a three-byte context, at most 2**24 rows further.
 BATCH = 200_000
 
@@ -60,8 +60,10 @@ def gram_codes(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.n
     at = np.arange(int(sizes.sum())) + np.repeat(depth * np.arange(1, len(texts) + 1), sizes)
     codes = np.zeros(len(at), np.int64)
     for d in range(1, depth + 1):
-        codes = codes << 8 | data[at - d]
-    return codes << 8 | data[at], starts
+        codes |= data[at - d]
+        codes <<= 8
+    codes |= data[at]
+    return codes, starts
 
 
 def _log_block(n0: np.ndarray, n1: np.ndarray) -> np.ndarray:
@@ -197,6 +199,18 @@ def _id(value: float | int | None) -> int | None:
     return None if value is None or value != value else int(value)
 
 
+#: Rows of several steps' counts that are held before they are merged.
+HELD = 3 << 19
+
+
+def _add(parts: list[tuple[np.ndarray, np.ndarray]], codes: np.ndarray, weights: np.ndarray) -> None:
+    """Append the counts of a step's codes, merging what is held when it grows long."""
+    place, distinct = pd.factorize(codes)
+    parts.append((distinct, np.bincount(place, weights, len(distinct))))
+    if len(parts) > 2 and sum(len(p[0]) for p in parts) > HELD:
+        parts[:] = [_merged(parts)]
+
+
 def _merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
     """Distinct codes, sorted, and their counts, from those of several steps."""
     distinct, place = _group(np.concatenate([codes for codes, _ in parts]))
@@ -208,8 +222,7 @@ def _word_counts(texts: list[bytes], train: np.ndarray) -> tuple[np.ndarray, np.
     parts = []
     for step in _steps(texts):
         text_no, codes = hashing.words_of_texts(texts[step])
-        place, distinct = pd.factorize(codes)
-        parts.append((distinct, np.bincount(place, train[step][text_no], len(distinct))))
+        _add(parts, codes, train[step][text_no])
     return _merged(parts)
 
 
@@ -243,8 +256,7 @@ def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterat
     for step in _steps(texts):
         codes, first = gram_codes(texts[step])
         sizes = np.diff(np.append(first, len(codes)))
-        place, distinct = pd.factorize(codes)
-        parts.append((distinct, np.bincount(place, np.repeat(train[step], sizes), len(distinct))))
+        _add(parts, codes, np.repeat(train[step], sizes))
     distinct, n = _merged(parts)
     del parts
     yield frame(_CODES, code=distinct, n=n.astype(np.int64))
