@@ -23,6 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -261,11 +262,12 @@ def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterat
     del parts
     yield frame(_CODES, code=distinct, n=n.astype(np.int64))
     distinct, n = _word_counts(texts, train)
+    pa.default_memory_pool().release_unused()
     yield frame(_WORDS, code=distinct.view(np.int64), n=n.astype(np.int64))
 
 
 def blocks(docs: DataFrame) -> DataFrame:
-    """Documents packed into blocks, with each block's distinct codes and words; materialised by kind."""
+    """Documents packed into blocks, with each block's distinct codes and words; materialised."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         ids: list[int | None] = []
@@ -284,7 +286,7 @@ def blocks(docs: DataFrame) -> DataFrame:
             yield from _block_rows(block, ids, texts)
 
     slim = docs.select(F.spark_partition_id().alias("part"), F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return materialize(slim.mapInPandas(run, _BLOCK_ROWS), partition_by=["kind"])
+    return materialize(slim.mapInPandas(run, _BLOCK_ROWS))
 
 
 def _by_subtree(codes: DataFrame, work, schema: str) -> DataFrame:
@@ -351,7 +353,7 @@ def score_documents(docs: DataFrame) -> DataFrame:
     sweep_shuffles(docs.sparkSession)
     # A block knows its own counts: it is told those of words that other blocks have too.
     told = words.join(totals.filter("blocks > 1"), "code").filter("total <> n")
-    used = codes.join(scores.hint("shuffle_hash"), "code").select(F.col("block").alias("b"), F.lit(_CODES).alias("kind"), "code", "value").unionByName(
+    used = codes.join(scores, "code").select(F.col("block").alias("b"), F.lit(_CODES).alias("kind"), "code", "value").unionByName(
         told.select(F.col("block").alias("b"), F.lit(_WORDS).alias("kind"), "code", F.col("total").cast("double").alias("value"))
     )
     names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
