@@ -192,7 +192,8 @@ def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
     ends = rows.groupBy("signature").agg(F.min("id").alias("a"), F.max("id").alias("b"))
     met = materialize(ends.filter("a < b").select("signature"))
     sweep_shuffles(own.sparkSession)
-    shared = materialize(rows.join(met.hint("shuffle_hash"), "signature").select("signature", "id").distinct())
+    # Spark broadcasts the written table if it is under its threshold, and merges both sides by signature otherwise
+    shared = materialize(rows.join(met, "signature").select("signature", "id").distinct())
     release(met)
     sweep_shuffles(own.sparkSession)
     for _ in range(2):
