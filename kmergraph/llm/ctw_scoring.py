@@ -45,8 +45,9 @@ STEP_BYTES = 2 << 20
 BATCH = 200_000
 
 
-def normalise(text: str | None) -> list[bytes]:
-    return (text or "").encode("utf-8", "surrogatepass").translate(hashing.LOWER).split()
+def normalise(text: bytes) -> bytes:
+    """Lower-cased words, joined by single spaces."""
+    return b" ".join(text.translate(hashing.LOWER).split())
 
 
 def gram_codes(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
@@ -232,19 +233,21 @@ def _steps(texts: list[bytes]) -> Iterator[slice]:
 
 
 _BLOCK_ROWS = "kind int, block long, code long, n long, ids array<long>, texts binary"
-_BLOCK_COLUMNS = [c.split()[0] for c in _BLOCK_ROWS.split(", ")]
+_BLOCK_ARROW = pa.schema(
+    [("kind", pa.int32()), ("block", pa.int64()), ("code", pa.int64()), ("n", pa.int64()), ("ids", pa.list_(pa.int64())), ("texts", pa.binary())]
+)
 _DOCS, _CODES, _WORDS = 0, 1, 2
 _PACKED_DOCS = 256
 
 
-def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterator[pd.DataFrame]:
+def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterator[pa.RecordBatch]:
     """A block's packed documents, its distinct codes and its distinct words, with their training counts."""
     train = np.fromiter((in_training(i) for i in ids), bool, len(ids))
 
-    def frame(kind: int, **columns) -> pd.DataFrame:
+    def frame(kind: int, **columns) -> pa.RecordBatch:
         n = len(next(iter(columns.values())))
-        absent = {c: pd.Series([None] * n, dtype="object") for c in _BLOCK_COLUMNS if c not in columns}
-        return pd.DataFrame(absent | columns | {"kind": kind, "block": block})[_BLOCK_COLUMNS]
+        columns |= {"kind": np.full(n, kind, np.int32), "block": np.full(n, block, np.int64)}
+        return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(n, f.type) for f in _BLOCK_ARROW], schema=_BLOCK_ARROW)
 
     squeeze = zstandard.ZstdCompressor(level=1).compress
     starts = range(0, len(ids), _PACKED_DOCS)
@@ -269,15 +272,16 @@ def _block_rows(block: int, ids: list[int | None], texts: list[bytes]) -> Iterat
 def blocks(docs: DataFrame) -> DataFrame:
     """Documents packed into blocks, with each block's distinct codes and words; materialised."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids: list[int | None] = []
         texts: list[bytes] = []
         size, block = 0, None
-        for pdf in batches:
-            for part, doc_id, text in zip(pdf["part"], pdf["doc_id"].tolist(), pdf["text"], strict=True):
-                block = int(part) << 32 if block is None else block
-                ids.append(None if pd.isna(doc_id) else int(doc_id))
-                texts.append(b" ".join(normalise(text)))
+        for slice_, here in hashing.documents(batches):
+            if block is None:
+                block = slice_.column("part")[0].as_py() << 32
+            for doc_id, text in zip(slice_.column("doc_id").to_pylist(), here, strict=True):
+                ids.append(doc_id)
+                texts.append(normalise(text))
                 size += len(texts[-1])
                 if size >= BLOCK_BYTES:
                     yield from _block_rows(block, ids, texts)
@@ -286,7 +290,7 @@ def blocks(docs: DataFrame) -> DataFrame:
             yield from _block_rows(block, ids, texts)
 
     slim = docs.select(F.spark_partition_id().alias("part"), F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return materialize(slim.mapInPandas(run, _BLOCK_ROWS))
+    return materialize(slim.mapInArrow(run, _BLOCK_ROWS))
 
 
 def _by_subtree(codes: DataFrame, work, schema: str) -> DataFrame:

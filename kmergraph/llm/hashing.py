@@ -9,6 +9,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -40,6 +41,17 @@ def utf8(text: str | None) -> bytes:
     return text.encode("utf-8", "surrogatepass") if text else b""
 
 
+def documents(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
+    """Slices of batches with a ``text`` column, and their texts as UTF-8; a null text is empty.
+
+    Texts stay in Arrow's buffers until their slice is worked on, so a worker holds few of them twice.
+    """
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            part = batch.slice(at, rows)
+            yield part, [t or b"" for t in part.column("text").cast(pa.large_binary()).to_pylist()]
+
+
 def steps(texts: list[bytes], size: int = STEP) -> Iterator[slice]:
     """Slices of about ``size`` bytes."""
     start = total = 0

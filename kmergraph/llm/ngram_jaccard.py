@@ -30,6 +30,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window
@@ -47,11 +48,10 @@ BANDS, BAND_ROWS = 4, 3
 LONGS = 32
 
 
-def shingles(texts: list[str | None], width: int) -> Iterator[np.ndarray]:
+def shingles(texts: list[bytes], width: int) -> Iterator[np.ndarray]:
     """The distinct shingle codes of each text, sorted."""
-    plain = [hashing.utf8(t).translate(hashing.LOWER) for t in texts]
-    for step in hashing.steps(plain):
-        here = plain[step]
+    for step in hashing.steps(texts):
+        here = [t.translate(hashing.LOWER) for t in texts[step]]
         text_no, words = hashing.words_of_texts(here)
         bounds = np.searchsorted(text_no, np.arange(len(here) + 1)).tolist()
         codes = hashing.chained(words, width) if len(words) >= width else words[:0]
@@ -139,20 +139,29 @@ def bits(tokens: np.ndarray) -> tuple[int, np.ndarray]:
 def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n, digest, level, low, high, signatures) of every document; see :class:`Classes`."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         classes = Classes(percent)
-        for pdf in batches:
-            rows = []
-            for doc_id, tokens in zip(pdf["doc_id"].array, shingles(pdf["text"].tolist(), width), strict=True):
+        none = np.empty(0, np.uint64)
+        for part, texts in hashing.documents(batches):
+            rows, signatures = [], []
+            for tokens in shingles(texts, width):
                 if len(tokens):
                     digest = hashlib.blake2b(tokens.tobytes(), digest_size=16).digest()
-                    rows.append((doc_id, len(tokens), digest, *classes.needs(len(tokens)), classes.signatures(tokens).view(np.int64)))
+                    rows.append((len(tokens), digest, *classes.needs(len(tokens))))
+                    signatures.append(classes.signatures(tokens))
                 else:
-                    rows.append((doc_id, 0, None, 0, 0, 0, None))
-            yield pd.DataFrame(rows, columns=["doc_id", "n", "digest", "level", "low", "high", "signatures"])
+                    rows.append((0, None, 0, 0, 0))
+                    signatures.append(none)
+            offsets = np.cumsum([0, *map(len, signatures)], dtype=np.int32)
+            lists = pa.ListArray.from_arrays(offsets, np.concatenate(signatures).view(np.int64))
+            kinds = (pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.int32())
+            columns = [pa.array(c, kind) for c, kind in zip(zip(*rows, strict=True), kinds, strict=True)]
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), *columns, lists], names)
 
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return slim.mapInPandas(run, "doc_id long, n long, digest binary, level int, low int, high int, signatures array<long>")
+    schema = "doc_id long, n long, digest binary, level int, low int, high int, signatures array<long>"
+    names = [c.split()[0] for c in schema.split(", ")]
+    return slim.mapInArrow(run, schema)
 
 
 def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
@@ -162,7 +171,7 @@ def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             rows = []
-            for i, tokens, digest in zip(pdf["id"], shingles(pdf["text"].tolist(), width), pdf["digest"], strict=True):
+            for i, tokens, digest in zip(pdf["id"], shingles([hashing.utf8(t) for t in pdf["text"]], width), pdf["digest"], strict=True):
                 # a first id may have other texts too
                 if hashlib.blake2b(tokens.tobytes(), digest_size=16).digest() == bytes(digest):
                     rows.append((i, len(tokens), tokens.view(np.int64), bands(tokens).view(np.int64), *bits(tokens)))
