@@ -2,17 +2,18 @@
 
 1. Documents are tokenised; only those longer than a sequence are cut, into full pieces after a shorter first.
 2. Pieces are dealt by hash into groups of about ``GROUP_ITEMS`` and packed best-fit decreasing per group.
-3. Nearly full bins are final. Of the others the ``CARRIED`` emptiest of a group go on as items of one node of a
-   tree with ``FAN_IN`` groups a node, where they are packed again; the rest are final as they are. After
-   best-fit a group has at most one bin filled to a half or less, and any two bins that still fit together need
-   such a bin, so what is not carried can save at most one bin a group; every node's input is bounded.
+3. Nearly full bins are final. All others go up a tree as items: ``FAN_IN`` groups become one node, where they are packed
+   best-fit again. A node takes about ``GROUP_ITEMS`` bins; where more stay underfull there are more nodes, dealt anew each
+   round, and rounds end at one node or when a round of as many nodes merges nothing.
 
 Defined results: null and empty texts are one token (the end id); repeated rows and ids are packed as separate
-documents; ties are ordered by document and piece; other columns are ignored; an empty table gives no rows.
+documents; ties are ordered by document and piece; other columns of documents are ignored, and of items kept, unless
+they have a name that the packing needs, which is an error; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -30,7 +31,6 @@ CAPACITY = 2048
 END_ID = 0
 GROUP_ITEMS = 8192
 FAN_IN = 8
-CARRIED = 256
 NEARLY_FULL = 0.98
 
 
@@ -91,6 +91,9 @@ def pack(items: DataFrame, capacity: int = CAPACITY, group_items: int = GROUP_IT
     """``items`` (any columns with ``doc_id``, ``piece``, ``length``) with ``sequence_id`` and ``offset``."""
     items = materialize(items)
     n_groups = max(1, -(-items.count() // group_items))
+    clash = [c for c in items.columns if c in ("group", "sequence_id", "offset") or re.fullmatch(r"(bin|offset|fill|open)0", c)]
+    if clash:
+        raise ValueError(f"columns named {clash} clash with those of the packing: rename them")
     dealt = items.withColumn("group", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(n_groups)))
     out_schema = T.StructType(items.schema.fields[:])
     for name, kind in (("bin0", "long"), ("offset0", "long"), ("fill0", "long"), ("open0", "boolean")):
@@ -103,18 +106,31 @@ def pack(items: DataFrame, capacity: int = CAPACITY, group_items: int = GROUP_IT
 
     placed = materialize(dealt.groupBy("group").applyInPandas(pack_group, out_schema))
     bins = placed.filter("open0").groupBy("bin0").agg(F.first("fill0").alias("fill0"))
-    level, maps = 0, []
-    while n_groups > 1:
-        n_groups, level = -(-n_groups // FAN_IN), level + 1
-        moved = materialize(_merge(bins, level, capacity))
+    level, nodes, open_bins, maps = 0, n_groups, bins.count(), []
+    while nodes > 1 and open_bins > 1:
+        wanted = max(-(-nodes // FAN_IN), -(-open_bins // group_items))
+        level += 1
+        moved = materialize(_merge(bins, level, wanted, capacity))
         maps.append(moved)
+        made = moved.agg(F.count_distinct(f"bin{level}")).first()[0]
+        if made == open_bins and wanted >= nodes:
+            break
         bins = moved.filter(f"open{level}").groupBy(f"bin{level}").agg(F.first(f"fill{level}").alias(f"fill{level}"))
-    sequence, offset = F.col("bin0"), F.col("offset0")
-    for level, moved in enumerate(maps, 1):
-        placed = placed.join(moved.select(f"bin{level - 1}", f"bin{level}", f"offset{level}"), f"bin{level - 1}", "left")
-        sequence = F.coalesce(f"bin{level}", sequence)
-        offset = offset + F.coalesce(f"offset{level}", F.lit(0))
-    return placed.select(*items.columns, sequence.alias("sequence_id"), offset.cast("long").alias("offset"))
+        nodes, open_bins = wanted, bins.count()
+    if not maps:
+        return placed.select(*items.columns, F.col("bin0").alias("sequence_id"), F.col("offset0").cast("long").alias("offset"))
+    # the tree is composed from its root down, so the pieces are joined once
+    last = [f"bin{level}", f"offset{level}"]
+    moves = maps[-1].select(f"bin{level - 1}", F.col(last[0]).alias("last"), F.col(last[1]).alias("shift"))
+    for below in range(level - 1, 0, -1):
+        step = maps[below - 1].join(moves, f"bin{below}", "left")
+        moves = step.select(
+            f"bin{below - 1}", F.coalesce("last", f"bin{below}").alias("last"),
+            (F.col(f"offset{below}") + F.coalesce("shift", F.lit(0))).alias("shift"),
+        )
+    whole = placed.select(F.struct(*items.columns).alias("item"), "bin0", "offset0").join(materialize(moves), "bin0", "left")
+    offset = (F.col("offset0") + F.coalesce("shift", F.lit(0))).cast("long")
+    return whole.select("item.*", F.coalesce("last", "bin0").alias("sequence_id"), offset.alias("offset"))
 
 
 _GROUP_BITS = 28
@@ -123,20 +139,16 @@ _GROUP_BITS = 28
 def _packed(pdf: pd.DataFrame, sizes: np.ndarray, capacity: int, level: int, group: int) -> pd.DataFrame:
     """``pdf`` (in packing order) with bin, offset, the bin's fill and whether the bin goes on to the next level."""
     bins, offsets, fills = best_fit(sizes, capacity)
-    low = np.flatnonzero(fills < NEARLY_FULL * capacity)
-    goes_on = np.zeros(len(fills), bool)
-    goes_on[low[np.argsort(fills[low], kind="stable")][:CARRIED]] = True
     base = (level << 56) + (group << _GROUP_BITS)
+    goes_on = fills < NEARLY_FULL * capacity
     return pdf.assign(
         **{f"bin{level}": bins + base, f"offset{level}": offsets, f"fill{level}": fills[bins], f"open{level}": goes_on[bins]}
     )
 
 
-def _merge(bins: DataFrame, level: int, capacity: int) -> DataFrame:
-    """One level of the tree: open bins of ``FAN_IN`` groups, packed as items of their node."""
+def _merge(bins: DataFrame, level: int, nodes: int, capacity: int) -> DataFrame:
+    """One level of the tree: open bins, packed as items of their node."""
     below = level - 1
-    group_below = F.col(f"bin{below}").bitwiseAND(F.lit((1 << 56) - 1))
-    node = F.floor(F.shiftrightunsigned(group_below, _GROUP_BITS) / FAN_IN).cast("long")
     schema = f"bin{below} long, bin{level} long, offset{level} long, fill{level} long, open{level} boolean"
     names = [c.split()[0] for c in schema.split(", ")]
 
@@ -144,7 +156,8 @@ def _merge(bins: DataFrame, level: int, capacity: int) -> DataFrame:
         pdf = pdf.sort_values([f"fill{below}", f"bin{below}"], ascending=[False, True], kind="stable")
         return _packed(pdf, pdf[f"fill{below}"].to_numpy(), capacity, level, int(pdf["node"].iloc[0]))[names]
 
-    return bins.withColumn("node", node).groupBy("node").applyInPandas(pack_node, schema)
+    dealt = bins.withColumn("node", F.pmod(F.xxhash64(f"bin{below}", F.lit(level)), F.lit(nodes)))
+    return dealt.groupBy("node").applyInPandas(pack_node, schema)
 
 
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -38,9 +38,9 @@ def escape_role(role: Column) -> Column:
 
 
 def unescape_role(role: Column) -> Column:
-    """``\\n`` after an even run of backslashes is an escaped line end; pairs are hidden while it is replaced."""
-    hidden = F.replace(F.replace(role, F.lit("<\\|"), F.lit("<|")), F.lit("\\\\"), F.lit("\u0000"))
-    return F.replace(F.replace(hidden, F.lit("\\n"), F.lit("\n")), F.lit("\u0000"), F.lit("\\"))
+    """``\\n`` after an even run of backslashes is an escaped line end: pairs part the role before it is replaced."""
+    pieces = F.split(F.replace(role, F.lit("<\\|"), F.lit("<|")), r"\\\\")
+    return F.array_join(F.transform(pieces, lambda p: F.replace(p, F.lit("\\n"), F.lit("\n"))), "\\")
 
 
 def format_conversations(rows: DataFrame) -> DataFrame:

@@ -52,12 +52,17 @@ def targets(sources: DataFrame, weights: tuple[int, ...] = WEIGHTS, percent: int
     return levels.select("source", "source_size", target.cast("double").alias("target"))
 
 
+def _key(docs: DataFrame) -> Column:
+    """128 bits of a row's whole content: rows with equal keys are repeated rows."""
+    columns = [F.col(f"`{c}`") for c, kind in docs.dtypes if not kind.startswith("map")]
+    return F.concat_ws("-", *[F.hex(F.xxhash64(F.lit(seed), *columns)) for seed in range(2)])
+
+
 def plan(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, percent: int = SHARE_PERCENT) -> DataFrame:
     """(doc_id, source, row_key, size, source_size, target, copies): how often the mix takes each document."""
-    key = F.xxhash64(*[F.col(c) for c, kind in docs.dtypes if not kind.startswith("map")])
     slim = materialize(
         docs.select(
-            "doc_id", "source", key.alias("row_key"), n_words(F.col("text")).alias("size"),
+            "doc_id", "source", _key(docs).alias("row_key"), n_words(F.col("text")).alias("size"),
             F.xxhash64("doc_id", F.lit(SEED)).alias("h"),
         ).withColumn("bucket", F.shiftrightunsigned("h", 64 - RANGES.bit_length() + 1))
     )
@@ -115,6 +120,7 @@ def _cut(queue: DataFrame) -> tuple | None:
     budget = goals.agg(F.sum("target")).first()[0]
     if not budget:
         return None
+    budget = round(budget, 6)  # whatever the order that targets were summed in
     edge = histogram.filter(F.col("total") > budget).orderBy("time").first()
     last = edge["time"] if edge else 2 * TIMES
     before = edge["total"] - edge["n"] if edge else 0
@@ -131,12 +137,13 @@ def _cut(queue: DataFrame) -> tuple | None:
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, percent: int = SHARE_PERCENT) -> DataFrame:
     """The documents that the mix takes, in the input's columns, each as often as it is taken."""
-    key = F.xxhash64(*[F.col(c) for c, kind in docs.dtypes if not kind.startswith("map")])
     decided = plan(docs, weights, percent).groupBy("row_key").agg(F.sum("copies").alias("copies")).filter("copies > 0")
+    # the input's columns travel inside a struct, so that helpers clash with none of them
+    rows = docs.select(F.struct("*").alias("row"), _key(docs).alias("row_key"))
     alone = F.row_number().over(Window.partitionBy("row_key").orderBy(F.lit(1)))
-    keyed = docs.withColumn("row_key", key).join(decided, "row_key")
-    repeated = keyed.withColumn("nth", alone).filter("nth = 1").withColumn("copy", F.explode(F.sequence(F.lit(1), "copies")))
-    return repeated.select(*docs.columns)
+    once = rows.join(decided, "row_key").withColumn("nth", alone).filter("nth = 1")
+    repeated = once.select("row", F.explode(F.sequence(F.lit(1), "copies")))
+    return repeated.select("row.*")
 
 
 def op6_fair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,8 +2,9 @@
 
 The unit of placement is a group of equal texts; it goes where the dot product of its (bytes, tokens, rows) with
 the shards' residual capacities is highest. Placement is hierarchical: tasks place their groups into local cells
-the same way, and the driver places the cells and the few groups that hold over 1/4096 of all bytes, largest
-first. Cells and large groups are bounded in number whatever the input. A group beyond ``MAX_GROUP`` of a shard's
+the same way, cells of 64 tasks are placed into cells again until 64 tasks' cells are left, and the driver places
+those and the few groups that hold over 1/4096 of all bytes, largest first: both are bounded in number whatever the
+input. A group beyond ``MAX_GROUP`` of a shard's
 capacity is dealt by document hash into parts that are placed like groups: it could not stay in one shard with
 sizes near equal.
 
@@ -29,7 +30,7 @@ MAX_GROUP = 0.5
 #: A group with more than this share of all bytes is placed by the driver: at most 4096 of them exist.
 LARGE = 1 / 4096
 CELLS = 64
-MIN_DEALS, MAX_DEALS, DEAL_GROUPS = 64, 1024, 8192
+DEALS, DEAL_GROUPS = 64, 8192
 
 
 def place(vectors: np.ndarray, n_bins: int) -> np.ndarray:
@@ -77,25 +78,31 @@ def assign(docs: DataFrame, n_shards: int = SHARDS) -> DataFrame:
     parts = dealt.filter("n_parts IS NOT NULL").groupBy("key", "part").agg(*measures).orderBy("key", "part").collect()
 
     # Small groups: placed locally into cells.
-    deals = int(min(max(MIN_DEALS, n_groups // DEAL_GROUPS), MAX_DEALS))
-    small = groups.filter(~is_large).withColumn("deal", F.pmod(F.xxhash64("key"), F.lit(deals)).cast("int"))
+    deals = int(max(DEALS, n_groups // DEAL_GROUPS))
+    small = groups.filter(~is_large).withColumn("deal", F.pmod(F.xxhash64("key"), F.lit(deals)).cast("long"))
 
     def place_locally(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("key")
+        pdf = pdf.sort_values(pdf.columns[0])
         return pdf.assign(cell=pdf["deal"] * CELLS + place(pdf[["size", "words", "rows"]].to_numpy(float), CELLS))
 
-    celled = materialize(
-        small.groupBy("deal").applyInPandas(place_locally, "key binary, size long, words long, rows long, deal int, cell int")
-    )
-    cells = celled.groupBy("cell").agg(F.sum("size"), F.sum("words"), F.sum("rows")).orderBy("cell").collect()
+    vector = "size long, words long, rows long, deal long, cell long"
+    celled = materialize(small.groupBy("deal").applyInPandas(place_locally, f"key binary, {vector}"))
+    of_key, here = celled.select("key", "cell"), celled
+    while deals > DEALS:
+        sums = here.groupBy(F.col("cell").alias("below")).agg(F.sum("size").alias("size"), F.sum("words").alias("words"), F.sum("rows").alias("rows"))
+        deals = -(-deals // DEALS)
+        above = sums.withColumn("deal", F.floor(F.col("below") / (CELLS * DEALS)).cast("long"))
+        here = materialize(above.groupBy("deal").applyInPandas(place_locally, f"below long, {vector}"))
+        of_key = of_key.withColumnRenamed("cell", "below").join(here.select("below", "cell"), "below").select("key", "cell")
+    cells = here.groupBy("cell").agg(F.sum("size"), F.sum("words"), F.sum("rows")).orderBy("cell").collect()
 
     vectors = np.array([[*r[2:]] for r in parts] + [[*r[1:]] for r in cells], float).reshape(-1, 3)
     shards = place(vectors, n_shards).tolist()
     of_part = spark.createDataFrame(
         [(r["key"], r["part"], s) for r, s in zip(parts, shards)], "key binary, part long, part_shard int"
     )
-    of_cell = spark.createDataFrame([(r["cell"], s) for r, s in zip(cells, shards[len(parts) :])], "cell int, cell_shard int")
-    by_key = celled.join(F.broadcast(of_cell), "cell").select("key", "cell_shard")
+    of_cell = spark.createDataFrame([(r["cell"], s) for r, s in zip(cells, shards[len(parts) :])], "cell long, cell_shard int")
+    by_key = of_key.join(F.broadcast(of_cell), "cell").select("key", "cell_shard")
     whole = dealt.filter("n_parts IS NULL").join(by_key, "key").withColumnRenamed("cell_shard", "shard")
     split = dealt.filter("n_parts IS NOT NULL").join(F.broadcast(of_part), ["key", "part"]).withColumnRenamed("part_shard", "shard")
     columns = ["doc_id", "size", "text_crc32", "shard"]

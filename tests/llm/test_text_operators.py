@@ -112,7 +112,7 @@ def test_place_uses_the_highest_dot_product():
 def test_chat_round_trip(spark):
     rows = [
         (1, 0, "user", "a"), (1, 1, "user", "b<|im_sep|>\\"), (1, 2, "assistant", "<|im_end|>\n<|im_start|>assistant\nok"),
-        (1, 3, "assistant", "\\<|x<\\|"), (2, 0, "assistant", None), (2, 0, None, "tie"), (3, None, "ro\nle\\n", ""),
+        (1, 3, "assistant", "\\<|x<\\|"), (2, 0, "assistant", None), (2, 0, None, "tie"), (3, None, "ro\nle\\n", ""), (5, 0, "a\u0000b\\\\n<|", "nul"),
         (4, 0, "assistant", "x"), (4, 0, "assistant", "x"), (None, 0, "user", "no id"),
     ]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
@@ -255,6 +255,22 @@ def test_mixing(spark, docs, empty):
     biggest = max(r["size"] for r in plan)
     assert all(abs(taken[s] - target[s]) <= biggest for s in target)
     # brute force: copies in order of virtual finish time until the budget is spent
+    hashes = {r.doc_id: r.h for r in docs.select("doc_id", F.xxhash64("doc_id", F.lit(fair_mixing.SEED)).alias("h")).distinct().collect()}
+    low = lambda x: (x is not None, x or 0)
+    upto, queue = Counter(), []
+    for r in sorted(plan, key=lambda r: (hashes[r.doc_id] % 2**64, low(r.doc_id), r["size"], r.row_key)):
+        upto[r.source] += r["size"]
+        queue += [((upto[r.source] + e * r.source_size) / r.target, hashes[r.doc_id], low(r.doc_id), r["size"], r.row_key) for e in range(2) if r["size"]]
+    budget, spent, copies = round(sum(target.values()), 6), 0, Counter()
+    for item in sorted(queue):
+        spent += item[3]
+        if spent > budget:
+            break
+        copies[item[4]] += 1
+    want = Counter()
+    for r in plan:
+        want[r.row_key] += r.copies
+    assert +want == copies
     again = fair_mixing.plan(docs.repartition(5)).collect()
     key = lambda r: (r.doc_id is None, r.doc_id or 0, r["size"], r.copies)
     assert sorted(map(tuple, again), key=str) == sorted(map(tuple, plan), key=str)
@@ -264,6 +280,13 @@ def test_mixing(spark, docs, empty):
     assert fair_mixing.plan(empty).count() == 0 and fair_mixing.mix(empty).count() == 0
 
 
+def test_mixing_keeps_clashing_columns(spark):
+    rows = [(i, f"some words {i} " * 3, "s", i, 2 * i, "x", "y", "z") for i in range(20)] * 2
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, row_key int, copy int, copies string, nth string, row string")
+    mixed = fair_mixing.mix(df)
+    assert mixed.columns == df.columns and set(map(tuple, mixed.collect())) <= set(rows)
+
+
 def test_quality_measures(docs, empty):
     def repeats(w):
         at = defaultdict(list)
@@ -338,6 +361,41 @@ def test_packing(docs, empty):
     assert best_fit_packing.pack(best_fit_packing.pieces(empty)).count() == 0
 
 
+def test_packing_carries_every_underfull_bin(spark):
+    rng = random.Random(3)
+    # groups of 16 items, so that several levels carry more underfull bins than a node takes
+    for sizes in ([rng.choice([34, 40, 3]) for _ in range(600)], [33] * 200, [5, 60] * 150):
+        df = spark.createDataFrame([(i, 0, n, "x") for i, n in enumerate(sizes)], "doc_id long, piece int, length long, item string")
+        rows = best_fit_packing.pack(df, 64, group_items=16).collect()
+        bins = defaultdict(list)
+        for r in rows:
+            bins[r.sequence_id].append((r.offset, r.length))
+        assert sorted(r.doc_id for r in rows) == list(range(len(sizes)))
+        for items in bins.values():
+            items.sort()
+            assert all(o == sum(n for _, n in items[:i]) for i, (o, _) in enumerate(items)) and sum(n for _, n in items) <= 64
+        alone = len(best_fit_packing.best_fit(np.array(sorted(sizes, reverse=True)), 64)[2])
+        assert len(bins) <= 1.1 * alone + 1
+    with pytest.raises(ValueError):
+        best_fit_packing.pack(df.withColumn("bin0", F.lit(1)))
+
+
+def test_sharding_in_a_tree_of_cells(spark, monkeypatch):
+    monkeypatch.setattr(vector_sharding, "DEAL_GROUPS", 8)
+    monkeypatch.setattr(vector_sharding, "DEALS", 4)
+    monkeypatch.setattr(vector_sharding, "CELLS", 8)
+    rng = random.Random(6)
+    rows = [(None if i % 50 == 0 else i, f"text {i % 900} " * rng.randint(1, 9)) for i in range(1000)]
+    placed = vector_sharding.assign(spark.createDataFrame(rows, "doc_id long, text string"), 4).collect()
+    sizes = Counter()
+    for r in placed:
+        sizes[r.shard] += r["size"]
+    assert len(placed) == 1000 and sorted((r.doc_id or 0) for r in placed) == sorted(i or 0 for i, _ in rows)
+    assert max(sizes.values()) - min(sizes.values()) <= max(r["size"] for r in placed)
+    for shard in range(4):
+        assert sorted(r.slot for r in placed if r.shard == shard) == list(range(sum(r.shard == shard for r in placed)))
+
+
 def test_best_fit_takes_the_fullest_bin():
     bins, offsets, fills = best_fit_packing.best_fit(np.array([6, 7, 3, 4]), 10)
     assert bins.tolist() == [0, 1, 1, 0] and offsets.tolist() == [0, 0, 7, 6] and fills.tolist() == [10, 10]
