@@ -12,6 +12,8 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 
+from kmergraph.llm.common import trim
+
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 #: Bytes of text that share one prefix sum, and the longest word coded by it.
 CHUNK = 1 << 18
@@ -50,6 +52,8 @@ def documents(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[t
         for at in range(0, batch.num_rows, rows):
             part = batch.slice(at, rows)
             yield part, [t or b"" for t in part.column("text").cast(pa.large_binary()).to_pylist()]
+        del batch
+        trim()
 
 
 def steps(texts: list[bytes], size: int = STEP) -> Iterator[slice]:

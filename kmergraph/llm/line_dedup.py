@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from kmergraph.llm.common import WORD, load, plain_strings
+from kmergraph.llm.common import WORD, load, plain_strings, trim
 from kmergraph.storage import materialize, release
 
 MIN_BLOCK_WORDS = 8
@@ -97,6 +97,8 @@ def window_rows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
             text_no, _, codes, sizes = parsed(pdf["text"].tolist())
             start, _, found = windows(text_no, codes, sizes, min_words)
             yield pd.DataFrame({"doc": pdf["doc"].to_numpy()[text_no[start]], "hash": found}).drop_duplicates()
+            del pdf, text_no, codes, sizes, start, found
+            trim()
 
     slim = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), "text")
     return slim.mapInPandas(run, "doc long, hash long")
@@ -218,6 +220,8 @@ def dedup(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
             if "n_chars" in out.columns:
                 out["n_chars"] = lengths
             yield out
+            del pdf, out, texts
+            trim()
 
     return joined.mapInPandas(run, out_schema)
 

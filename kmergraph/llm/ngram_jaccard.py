@@ -46,6 +46,8 @@ WIDTH, PERCENT = 3, 90
 BANDS, BAND_ROWS = 4, 3
 #: Longs of bits in a row of the matrix: tokens are hashed to 64 columns a long.
 LONGS = 32
+#: Signatures (longs) that are broadcast at most; more are joined by an exchange.
+BROADCAST_ROWS = 1 << 20
 
 
 def shingles(texts: list[bytes], width: int) -> Iterator[np.ndarray]:
@@ -201,8 +203,8 @@ def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
     ends = rows.groupBy("signature").agg(F.min("id").alias("a"), F.max("id").alias("b"))
     met = materialize(ends.filter("a < b").select("signature"))
     sweep_shuffles(own.sparkSession)
-    # Spark broadcasts the written table if it is under its threshold, and merges both sides by signature otherwise
-    shared = materialize(rows.join(met, "signature").select("signature", "id").distinct())
+    known = F.broadcast(met) if met.count() <= BROADCAST_ROWS else met
+    shared = materialize(rows.join(known, "signature").select("signature", "id").distinct())
     release(met)
     sweep_shuffles(own.sparkSession)
     for _ in range(2):
@@ -339,14 +341,16 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, found: dic
     if not 50 <= percent <= 100:
         raise ValueError("the matrix compares rates next to each other: percent must be between 50 and 100")
     spark = docs.sparkSession
-    all_sets = materialize(token_sets(docs, width, percent))
+    signed = materialize(token_sets(docs, width, percent))
+    all_sets = materialize(signed.drop("signatures"))
     named = all_sets.filter("doc_id IS NOT NULL AND n > 0")
     same = [F.first(c).alias(c) for c in ("n", "level", "low", "high")]
     # a class is a node of its own: a doc_id with several texts is in several, and may be the smallest of each
     smallest = named.groupBy("digest").agg(F.min("doc_id").alias("first"), *same)
     classes = materialize(smallest.withColumn("id", F.monotonically_increasing_id()))
-    firsts = named.select(F.col("doc_id").alias("first"), "digest", "signatures").join(classes.select("digest", "first", "id"), ["digest", "first"])
+    firsts = signed.select(F.col("doc_id").alias("first"), "digest", "signatures").join(classes.select("digest", "first", "id"), ["digest", "first"])
     own = materialize(firsts.select("id", "signatures"))
+    release(signed)
     sweep_shuffles(spark)
     similar = links(docs, classes, own, width, percent, found)
     release(own)

@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kmergraph.llm.common import load, plain_strings
+from kmergraph.llm.common import load, plain_strings, trim
 
 SYMBOLS = "#*$%&|<>"
 WHITE = " \t\n\v\f\r"
@@ -163,6 +163,8 @@ def clean(docs: DataFrame, text_col: str = "text") -> DataFrame:
                 out["n_chars"] = np.fromiter((len(j[-1]) for j, k in zip(judged, kept, strict=True) if k), np.int64, len(out))
             if len(out):
                 yield out
+            del pdf, judged, out
+            trim()
 
     return docs.mapInPandas(run, schema)
 
