@@ -9,6 +9,7 @@ Unfinished *pointers* fall strictly while a path remains, so a round without a f
 from __future__ import annotations
 
 import time
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 from kmergraph.operators.components import components
 from kmergraph.operators.superstep import SuperstepLog
 from kmergraph.operators.vertex_types import classify
-from kmergraph.storage import materialize, release
+from kmergraph.storage import materialize
 
 
 def contig_ends(half: DataFrame, types: DataFrame | None = None) -> DataFrame:
@@ -48,35 +49,38 @@ def _pointers(plain: DataFrame, links: DataFrame) -> DataFrame:
     )
 
 
-def double_once(state: DataFrame) -> DataFrame:
-    """One doubling round."""
+def double_once(state: DataFrame, active: DataFrame | None = None) -> DataFrame:
+    """One doubling round of the unfinished pointers (``active``) over the whole state."""
+    active = state.filter("NOT done") if active is None else active
     target = state.select(
         F.col("vid").alias("tgt"), F.col("port").alias("xport"), F.col("tgt").alias("t2"), F.col("xport").alias("x2"),
         F.col("dist").alias("d2"), F.col("low").alias("l2"), F.col("done").alias("done2"),
     )
-    moved = state.filter("NOT done").join(target, ["tgt", "xport"]).select(
+    moved = active.join(target, ["tgt", "xport"]).select(
         "vid", "port", F.col("t2").alias("tgt"), F.col("x2").alias("xport"), (F.col("dist") + F.col("d2")).alias("dist"),
         F.least("low", "l2").alias("low"), F.col("done2").alias("done"),
     )
-    return state.filter("done").unionByName(moved)
+    return moved
 
 
 def _resolve(pointers: DataFrame, log: SuperstepLog | None) -> tuple[DataFrame, int]:
     """Double until all pointers are done, or a round finishes none; returns the state and the pointers left."""
     state = materialize(pointers)
-    left = state.filter("NOT done").count()
+    # finished pointers are written once, in the round that finishes them
+    finished, active = [state.filter("done")], state.filter("NOT done")
+    left = active.count()
     while left:
         began = time.monotonic()
-        new = materialize(double_once(state))
+        most = active.groupBy("tgt").count().agg(F.max("count")).first()[0] if log is not None and log.measures else 1
+        new = materialize(double_once(reduce(DataFrame.unionByName, finished, active), active))
         now = new.filter("NOT done").count()
         if log is not None:
-            log.add(now, left, 1, time.monotonic() - began)
-        release(state)
-        state = new
+            log.add(now, left, most, time.monotonic() - began)
+        finished, active = [*finished, new.filter("done")], new.filter("NOT done")
         if now == left:
             break
         left = now
-    return state, left
+    return reduce(DataFrame.unionByName, finished, active), left
 
 
 def _cycle_minimum(state: DataFrame, links: DataFrame, method: str, log: SuperstepLog | None) -> DataFrame:

@@ -26,10 +26,11 @@ def rank(lists: DataFrame, id_col: str = "id", next_col: str = "next", weight: s
         moved = state.filter("NOT done").join(ahead, "head").select(
             "id", F.col("h2").alias("head"), (F.col("rank") + F.col("r2")).alias("rank"), F.col("d2").alias("done")
         )
+        most = state.filter("NOT done").groupBy("head").count().agg(F.max("count")).first()[0] if log is not None and log.measures else 1
         new = materialize(state.filter("done").unionByName(moved))
         now = new.filter("NOT done").count()
         if log is not None:
-            log.add(now, left, 1)
+            log.add(now, left, most)
         release(state)
         state = new
         if now == left:

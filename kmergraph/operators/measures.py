@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from kmergraph.operators.components import components
@@ -16,9 +16,9 @@ from kmergraph.operators.vertex_types import classify
 def timed(fn: Callable[[], DataFrame]) -> tuple[float, int]:
     """Seconds and rows of a query run to a sink that keeps nothing."""
     began = time.monotonic()
-    df = fn()
-    df.write.format("noop").mode("overwrite").save()
-    return time.monotonic() - began, len(df.columns)
+    seen = Observation()
+    fn().observe(seen, F.count(F.lit(1)).alias("rows")).write.format("noop").mode("overwrite").save()
+    return time.monotonic() - began, seen.get["rows"]
 
 
 def stage_metrics(spark: SparkSession) -> dict[str, int]:

@@ -35,6 +35,8 @@ class SuperstepLog:
     """One row a superstep: (job, step, active, messages, max_per_vertex, seconds)."""
 
     job: str = ""
+    #: Whether operators count the messages of the busiest vertex (an aggregation a round) or leave its bound, 1.
+    measures: bool = False
     rows: list[tuple] = field(default_factory=list)
 
     def add(self, active: int, messages: int, max_per_vertex: int = 0, seconds: float = 0.0) -> None:

@@ -24,10 +24,10 @@ def edges(reads: str, k: int, theta: int) -> str:
 def graph(reads: str, k: int, theta: int) -> str:
     """WITH parts: e (p, s, cov), deg (vertex, deg_in, deg_out, vtype), plain (vertex), link (p, s)."""
     return f"""
-    e AS (SELECT substr(kmer, 1, {k}) AS p, substr(kmer, 2, {k}) AS s, cov, kmer FROM ({edges(reads, k, theta)}) ee),
+    e AS MATERIALIZED (SELECT substr(kmer, 1, {k}) AS p, substr(kmer, 2, {k}) AS s, cov, kmer FROM ({edges(reads, k, theta)}) ee),
     sides AS (SELECT p AS vertex, 0 AS i, 1 AS o FROM e UNION ALL SELECT s, 1, 0 FROM e),
     deg0 AS (SELECT vertex, CAST(sum(i) AS BIGINT) AS deg_in, CAST(sum(o) AS BIGINT) AS deg_out FROM sides GROUP BY vertex),
-    deg AS (SELECT *, CASE WHEN deg_in + deg_out = 1 THEN '1' WHEN deg_in = 1 AND deg_out = 1 THEN '1-1' ELSE 'm-n' END AS vtype FROM deg0),
+    deg AS MATERIALIZED (SELECT *, CASE WHEN deg_in + deg_out = 1 THEN '1' WHEN deg_in = 1 AND deg_out = 1 THEN '1-1' ELSE 'm-n' END AS vtype FROM deg0),
     plain AS (SELECT vertex FROM deg WHERE vtype <> 'm-n'),
     link AS (SELECT p, s, cov FROM e WHERE p IN (SELECT vertex FROM plain) AND s IN (SELECT vertex FROM plain))"""
 

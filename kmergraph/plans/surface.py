@@ -66,7 +66,7 @@ def _two_hop(hint):
     return run
 
 
-_HOPS = f"WITH e AS ({_E}) SELECT a.p, b.s AS t FROM e a JOIN e b ON b.p = a.s"
+_HOPS = f"WITH e AS MATERIALIZED ({_E}) SELECT a.p, b.s AS t FROM e a JOIN e b ON b.p = a.s"
 register("join_sort_merge", _HOPS)(_two_hop("merge"))
 register("join_shuffle_hash", _HOPS)(_two_hop("shuffle_hash"))
 
@@ -77,13 +77,13 @@ def op_join_bcast(spark, d):
     return _t(spark, d, "customer").join(F.broadcast(_t(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(_n().alias("n"))
 
 
-@register("join_left_semi", f"WITH e AS ({_E}) SELECT p, s FROM e WHERE s IN (SELECT p FROM e)")
+@register("join_left_semi", f"WITH e AS MATERIALIZED ({_E}) SELECT p, s FROM e SEMI JOIN (SELECT p AS q FROM e) o ON o.q = e.s")
 def op_semi(spark, d):
     e = _edges_ps(spark, d)
     return e.select("p", "s").join(e.select(F.col("p").alias("s")), "s", "left_semi").select("p", "s")
 
 
-@register("join_left_anti", f"WITH e AS ({_E}) SELECT p, s FROM e WHERE s NOT IN (SELECT p FROM e)")
+@register("join_left_anti", f"WITH e AS MATERIALIZED ({_E}) SELECT p, s FROM e ANTI JOIN (SELECT p AS q FROM e) o ON o.q = e.s")
 def op_anti(spark, d):
     e = _edges_ps(spark, d)
     return e.select("p", "s").join(e.select(F.col("p").alias("s")), "s", "left_anti").select("p", "s")

@@ -157,8 +157,9 @@ def q_type_histogram(spark, d):
     "contig_ends",
     oracle.query(
         oracle.graph(oracle.SHRED, K, THETA),
-        """SELECT vertex, vtype = '1' AS is_dead_end FROM deg WHERE vtype <> 'm-n' AND (vtype = '1'
-        OR vertex IN (SELECT s FROM e WHERE p NOT IN (SELECT vertex FROM plain)) OR vertex IN (SELECT p FROM e WHERE s NOT IN (SELECT vertex FROM plain)))""",
+        """SELECT d.vertex, d.vtype = '1' AS is_dead_end FROM deg d LEFT JOIN (
+          SELECT e.s AS vertex FROM e JOIN deg j ON j.vertex = e.p WHERE j.vtype = 'm-n' UNION SELECT e.p FROM e JOIN deg j ON j.vertex = e.s WHERE j.vtype = 'm-n'
+        ) told ON told.vertex = d.vertex WHERE d.vtype <> 'm-n' AND (d.vtype = '1' OR told.vertex IS NOT NULL)""",
     ),
 )
 def q_contig_ends(spark, d):

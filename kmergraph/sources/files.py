@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from kmergraph.storage import new_path
@@ -23,15 +23,20 @@ def read_fasta(spark: SparkSession, path: str) -> DataFrame:
 
 
 def read_fastq(spark: SparkSession, path: str) -> DataFrame:
-    """(name, seq, qual): records of four lines, found at line ends before '@' whose next-but-one line starts with '+'.
+    """(name, seq, qual): records of four lines, told apart by line numbers, since a quality may begin with '@' or '+'.
 
-    A quality line may begin with '@', so records are rebuilt per file from line numbers kept in the text order of
-    its splits: the separator is the record's own '\\n@', and pieces that are no record are joined by a filter.
+    A line's number is its place in its split plus the lines of the file's splits before, of which only counts are summed.
     """
-    records = spark.read.option("lineSep", "\n@").text(path).select(F.split(F.regexp_replace("value", "^@", ""), "\n").alias("l"))
-    return records.filter("size(l) >= 4 AND l[2] LIKE '+%'").select(
-        F.col("l")[0].alias("name"), F.upper(F.col("l")[1]).alias("seq"), F.col("l")[3].alias("qual")
+    line = spark.read.text(path).select(
+        "value", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("split"), F.monotonically_increasing_id().alias("i")
     )
+    before = Window.partitionBy("file").orderBy("split").rowsBetween(Window.unboundedPreceding, -1)
+    splits = line.groupBy("file", "split").agg(F.min("i").alias("first"), F.count(F.lit(1)).alias("n"))
+    starts = splits.select("file", "split", (F.coalesce(F.sum("n").over(before), F.lit(0)) - F.col("first")).alias("shift"))
+    placed = line.join(starts, ["file", "split"]).withColumn("at", F.col("i") + F.col("shift"))
+    part = lambda k: F.max(F.when(F.col("at") % 4 == k, F.col("value")))
+    record = placed.groupBy("file", F.floor(F.col("at") / 4).alias("record")).agg(*[part(k).alias(f"l{k}") for k in range(4)])
+    return record.filter("l0 LIKE '@%' AND l2 LIKE '+%'").select(F.substring("l0", 2, 1 << 30).alias("name"), F.upper("l1").alias("seq"), F.col("l3").alias("qual"))
 
 
 def write_fasta(seqs: DataFrame, path: str, name: str = "name", seq: str = "seq") -> None:
@@ -39,8 +44,8 @@ def write_fasta(seqs: DataFrame, path: str, name: str = "name", seq: str = "seq"
 
 
 def write_fastq(seqs: DataFrame, path: str, name: str = "name", seq: str = "seq") -> None:
-    """Sequences with a constant quality."""
-    qual = F.repeat(F.lit("I"), F.length(seq))
+    """Sequences with a constant quality, which begins with '@' as qualities may."""
+    qual = F.rpad(F.lit("@"), F.length(seq), F.lit("I"))
     seqs.select(F.concat(F.lit("@"), F.col(name).cast("string"), F.lit("\n"), F.col(seq), F.lit("\n+\n"), qual)).write.text(path)
 
 

@@ -2,7 +2,7 @@
 
 Iterative operators cut their lineage by writing Parquet into the folder that the cluster names in
 ``spark.checkpoint.dir``; every executor can read it back after another executor is lost. Only when the
-setting is absent (unit tests on one machine) a temporary folder is used and recorded in the session.
+setting is absent under a local master (unit tests on one machine) a temporary folder is used and recorded in the session.
 """
 
 from __future__ import annotations
@@ -24,18 +24,17 @@ def shared_dir(spark: SparkSession) -> str:
     """The shared folder of this session, with a sub-folder of the engine's own."""
     root = spark.conf.get(_SETTING, None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError(f"{_SETTING} must name a folder that all executors share")
         root = f"file://{tempfile.mkdtemp(prefix='kmergraph-')}"
         spark.conf.set(_SETTING, root)
     return f"{root.rstrip('/')}/kmergraph"
 
 
-def materialize(df: DataFrame, partition_by: list[str] | None = None) -> DataFrame:
+def materialize(df: DataFrame) -> DataFrame:
     """Write ``df`` once into the shared folder and return the table read back (plan cut, schema kept)."""
     path = new_path(df.sparkSession)
-    writer = df.write.option("compression", "zstd")
-    if partition_by:
-        writer = writer.partitionBy(*partition_by)
-    writer.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -228,3 +228,33 @@ def test_empty_reads(spark):
 
 def test_greedy_overlap():
     assert baselines.greedy_overlap(["ATTGC", "TGCAA", "CAAGT"], 3) == ["ATTGCAAGT"]
+
+
+def test_timed_counts_rows(spark):
+    from kmergraph.operators.measures import timed
+
+    assert timed(lambda: spark.range(50))[1] == 50
+
+
+def test_fastq_with_odd_qualities(spark, tmp_path):
+    from kmergraph.sources import files
+
+    (tmp_path / "a.fq").write_text("@r1\nACGT\n+\n@III\n@r2\nacgg\n+r2\n+III\n@r3\nTTTT\n+\n@@@@\n")
+    got = sorted(map(tuple, files.read_fastq(spark, f"file://{tmp_path}").collect()))
+    assert got == [("r1", "ACGT", "@III"), ("r2", "ACGG", "+III"), ("r3", "TTTT", "@@@@")]
+    # splits of a few bytes, so that records are cut
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "16b")
+    try:
+        assert sorted(map(tuple, files.read_fastq(spark, f"file://{tmp_path}").collect())) == got
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+
+
+def test_log_measures_the_busiest_vertex(spark):
+    from kmergraph.operators import list_rank
+    from kmergraph.operators.superstep import SuperstepLog
+
+    log = SuperstepLog(measures=True)
+    lists = spark.createDataFrame([(i, i + 1 if i < 63 else None) for i in range(64)], "id long, next long")
+    list_rank.rank(lists, log=log)
+    assert log.supersteps <= 7 and max(r[4] for r in log.rows) >= 1
