@@ -147,12 +147,39 @@ def test_extraction(spark):
 
 
 def test_region_is_the_best_by_brute_force():
-    weights = html_extraction.weights_of(Counter(), Counter())
-    found = html_extraction.events('<div>a b<nav>c d e</nav><p>f g h</p><table><tr><td>i</td></tr></table><p>j k l m</p></div>')
-    score = lambda e: (html_extraction.FURNITURE_WORD if e[2] else 1) * len(e[1].split()) if e[0] == "t" else 0 if e[2] else weights[html_extraction.tag_key(e[1])]
-    best = max(sum(map(score, found[i:j])) for i in range(len(found)) for j in range(i + 1, len(found) + 1))
-    i, j = html_extraction.region(found, weights)
-    assert abs(sum(map(score, found[i:j])) - best) < 1e-9
+    weights = html_extraction.weights_of({})
+    for page in ("<div>a b<nav>c d e</nav><p>f g h</p><table><tr><td>i</td></tr></table><p>j k l m</p></div>", "<a>b</a> c <a>d</a><p>e f g <i>h</i></p><li>i<li>j"):
+        found = html_extraction.events(page, weights)
+        score = lambda e: html_extraction.score(e, weights)
+        best = max(sum(map(score, found[i:j])) for i in range(len(found)) for j in range(i + 1, len(found) + 1))
+        i, j = html_extraction.region(found, weights)
+        assert abs(sum(map(score, found[i:j])) - best) < 1e-9
+
+
+def test_extraction_is_by_region_and_learned_names(spark, monkeypatch):
+    def page(i, body):
+        links = "".join(f"<a href=/{j}>Link{j}</a> " for j in range(8))
+        return (i, "u", f"<html><body><div>{links}</div>{body}<div>{links}</div></body></html>")
+
+    text = "These are the words of the page that a reader came for, and there are enough of them."
+    labelled = [page(i, f'<div class="zork">Plenty of other words that nobody needs {i}</div><article><p>{text} {i}</p></article>') for i in range(200)]
+    weights = html_extraction.learn_weights(spark.createDataFrame(labelled, "page_id long, url string, html string"))
+    assert weights["mark", "zork"] < 0 and weights["cost", "a"] < weights["cost", "p"]
+    unmarked = page(0, f'<p>{text}</p><div class="zork">Other words again</div><p>More <a title="5" tall">words</a> here.</p>')[2]
+    assert html_extraction.extract(unmarked, weights) == f"{text} More words here."
+    for names in ("article header-image promo", "related-work"):
+        assert html_extraction.extract(f'<div class="{names}"><p>{text}</p></div>', weights) == text
+    # the scan leaves out links that no name tells apart from text
+    monkeypatch.setattr(html_extraction, "region", lambda found, _: (0, len(found)))
+    assert "Link3" in html_extraction.extract(unmarked, weights)
+
+
+def test_long_and_broken_pages():
+    weights = html_extraction.weights_of({})
+    long = "<p>" + "word " * 200_000 + "</p>"
+    assert len(html_extraction.extract(long, weights)) == 999_999
+    assert html_extraction.extract('<p>one <b class="x>two</b> three</p>', weights).startswith("one")
+    assert html_extraction.extract("<p>" * 3000 + "deep</p><div" * 50, weights) == "deep"
 
 
 def test_ctw_is_a_distribution_and_matches_recursion():
