@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kmergraph.llm import hashing
-from kmergraph.llm.common import load, shuffle_width
+from kmergraph.llm.common import load, shuffle_width, trim
 from kmergraph.storage import materialize, sweep_shuffles
 
 DEPTH = 5
@@ -314,6 +314,8 @@ def _by_subtree(codes: DataFrame, work, schema: str) -> DataFrame:
         if rows:
             whole = pd.concat(held, ignore_index=True)
             yield work(whole["code"].to_numpy(), whole["n"].to_numpy())
+        held.clear()
+        trim()
 
     return dealt.sortWithinPartitions("code").mapInPandas(run, schema)
 
@@ -363,6 +365,7 @@ def score_documents(docs: DataFrame) -> DataFrame:
     names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
 
     def score(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        trim()  # what the group before held
         is_code = right["kind"].to_numpy() == _CODES
         value, code = right["value"].to_numpy(), right["code"].to_numpy()
         known_codes = code[is_code]

@@ -47,7 +47,7 @@ BANDS, BAND_ROWS = 4, 3
 #: Longs of bits in a row of the matrix: tokens are hashed to 64 columns a long.
 LONGS = 32
 #: Signatures (longs) that are broadcast at most; more are joined by an exchange.
-BROADCAST_ROWS = 1 << 20
+BROADCAST_ROWS = 1 << 17
 
 
 def shingles(texts: list[bytes], width: int) -> Iterator[np.ndarray]:
