@@ -1,18 +1,20 @@
 """Line dedup by pairwise alignment.
 
 A line is a stretch of text up to a line end or a sentence end, so a passage pasted into a longer line is found
-too. A document is aligned with all earlier ones at once: blocks of consecutive lines with ``MIN_BLOCK_WORDS`` words
-or more that any earlier document has too, wherever and however often, are deleted from the later document.
-
-Blocks are found by their shortest windows of so many words: a block is the union of the windows in it, so a window
-hash whose first document is an earlier one tells what goes, and no document need be compared with each holder. One
-minimum a hash serves windows of any frequency, so frequent ones need no cap; lines of any length make windows, and
-pieces without a word do not break them. Every line that goes still stands in an earlier document: the first document
-of its window has it, or lost it to one before. ``patience`` and ``common_blocks`` align one pair of documents; what
-they find is among what goes. Documents are ordered by id.
+too. Blocks of consecutive lines with ``MIN_BLOCK_WORDS`` words or more that any earlier document has too are deleted from
+the later document. Documents are ordered by id.
+
+Lines are compared as the shortest windows of lines with so many words, since single lines can be too short to tell
+anything; a block is the union of the windows in it. A shared window pairs a document with the first one that has it, so
+there are at most as many pairs as shared windows, whatever the number of copies. A document is aligned with its partners by
+patience diff, those with the rarest shared windows first, so frequent lines lead to an alignment only where no rarer ones
+explain them. A partner's side of an alignment is its shared windows in the order they have there: it never exceeds the
+later document, and a long document with many followers is not copied to each. What an alignment in order cannot match
+(passages moved or repeated) is found by an exact check after the last one. Every line that goes still stands in an
+earlier document: the first document of its window has it, or lost it to one before.
 
 Defined results: null and empty texts have no lines; rows of one id are one document and never compared with each other, but
-each loses its own lines; a null id comes before all others; other columns are kept by ``dedup``; an empty table gives no rows.
+each loses its own lines; a null id comes before all others; other columns are kept as they are; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,12 +26,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from kmergraph.llm.common import WORD, load, plain_strings, trim
+from kmergraph.llm.common import WORD, load, trim
 from kmergraph.storage import materialize, release
 
 MIN_BLOCK_WORDS = 8
@@ -90,29 +93,53 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 
 def window_rows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
-    """(doc, hash): the distinct windows of every row."""
+    """(doc, hash, at): the distinct windows of every row, and the line each starts at first."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             text_no, _, codes, sizes = parsed(pdf["text"].tolist())
             start, _, found = windows(text_no, codes, sizes, min_words)
-            yield pd.DataFrame({"doc": pdf["doc"].to_numpy()[text_no[start]], "hash": found}).drop_duplicates()
-            del pdf, text_no, codes, sizes, start, found
+            own = text_no[start]
+            at = (start - np.searchsorted(text_no, own)).astype(np.int32)
+            yield pd.DataFrame({"doc": pdf["doc"].to_numpy()[own], "hash": found, "at": at}).drop_duplicates(["doc", "hash"])
+            del pdf, text_no, codes, sizes, start, found, own, at
             trim()
 
     slim = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), "text")
-    return slim.mapInPandas(run, "doc long, hash long")
+    return slim.mapInPandas(run, "doc long, hash long, at int")
+
 
+def cut_of(text: str | None, known: np.ndarray, holders: np.ndarray, places: np.ndarray, min_words: int) -> tuple[list[int], int]:
+    """Positions of the text's lines that go, and how many of them no alignment matched in order.
 
-def cut_of(text: str | None, known: np.ndarray, min_words: int) -> list[int]:
-    """Positions of the text's lines that lie in a window of ``known``."""
-    text_no, pos, codes, sizes = parsed([text])
-    start, end, found = windows(text_no, codes, sizes, min_words)
-    hit = np.isin(found, known)
-    depth = np.zeros(len(pos) + 1, np.int64)
-    np.add.at(depth, start[hit], 1)
-    np.add.at(depth, end[hit], -1)
-    return pos[np.cumsum(depth)[:-1] > 0].tolist()
+    ``known`` are the windows that earlier documents have, ``holders`` the first of these, ``places`` the number of
+    documents (upper half) and the line in the holder (lower half).
+    """
+    _, pos, codes, sizes = parsed([text])
+    start, end, found = windows(np.zeros(len(pos), np.int64), codes, sizes, min_words)
+    order = np.argsort(known)
+    where = order[np.minimum(np.searchsorted(known, found, sorter=order), len(known) - 1)]
+    hit = np.flatnonzero(known[where] == found)
+    where = where[hit]
+    rows = list(zip(start[hit].tolist(), end[hit].tolist(), found[hit].tolist(), places[where].tolist(), strict=True))
+    partners: dict[int, list[int]] = {}
+    for i, holder in enumerate(holders[where].tolist()):
+        partners.setdefault(holder, []).append(i)
+    gone = bytearray(len(pos))
+    for _, own in sorted(partners.items(), key=lambda p: (min(rows[i][3] >> 32 for i in p[1]), -len(p[1]), p[0])):
+        # windows whose lines have all gone are explained by an alignment before
+        own = [i for i in own if gone.find(0, rows[i][0], rows[i][1]) >= 0]
+        theirs = sorted({(rows[i][3] & 0xFFFFFFFF, rows[i][1] - rows[i][0], rows[i][2]) for i in own})
+        for _, j in patience([x[2] for x in theirs], [rows[i][2] for i in own]):
+            _remove(gone, *rows[own[j]][:2])
+    aligned = sum(gone)
+    for s, e, _, _ in rows:
+        _remove(gone, s, e)
+    return pos[np.frombuffer(gone, np.uint8) > 0].tolist(), sum(gone) - aligned
+
+
+def _remove(gone: bytearray, start: int, end: int) -> None:
+    gone[start:end] = b"\1" * (end - start)
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
@@ -186,56 +213,75 @@ def common_blocks(a: list[tuple[int, int, int]], b: list[tuple[int, int, int]],
 
 
 def known_windows(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
-    """(doc, known): for each document that shares windows with an earlier one, their hashes."""
+    """(doc, known, holders, places): the windows of each document that an earlier one has, as ``cut_of`` takes them."""
     rows = materialize(window_rows(docs, min_words))
     # what one document repeats inside itself leads nowhere: a window counts once it has two documents
-    ends = rows.groupBy("hash").agg(F.min("doc").alias("first"), F.max("doc").alias("last"))
+    ends = rows.groupBy("hash").agg(F.min("doc").alias("first"), F.min_by("at", "doc").alias("at"), F.count(F.lit(1)).alias("n"))
     # written, so that the join below reads both sides from plain exchanges and frequent windows are split over tasks
-    met = materialize(ends.filter("first < last").select("hash", "first"))
-    shared = materialize(rows.join(met, "hash").filter(F.col("first") < F.col("doc")).select("doc", "hash"))
+    place = (F.shiftleft(F.least("n", F.lit((1 << 31) - 1)), 32) + F.col("at")).alias("place")
+    met = materialize(ends.filter("n > 1").select("hash", "first", place))
+    slim = rows.select("doc", "hash")
+    shared = materialize(slim.join(met, "hash").filter(F.col("first") < F.col("doc")).select("doc", "hash", "first", "place"))
     release(rows)
     release(met)
-    return shared.groupBy("doc").agg(F.collect_list("hash").alias("known"))
+    lists = {"known": "hash", "holders": "first", "places": "place"}
+    return shared.groupBy("doc").agg(*(F.collect_list(c).alias(name) for name, c in lists.items()))
+
+
+def _free(name: str, columns: list[str]) -> str:
+    """``name``, with underscores added while a column has it."""
+    taken = {c.lower() for c in columns}
+    while name in taken:
+        name += "_"
+    return name
 
 
 def dedup(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
-    """``docs`` with the duplicate lines cut out of their texts (``n_chars`` follows), and ``cut``: their positions."""
+    """``docs`` with the duplicate lines cut out of their texts (an integer ``n_chars`` follows), ``cut``: their positions,
+    and ``n_moved``: how many of them no alignment matched in order. New names get underscores where ``docs`` has them."""
+    names = {x: _free(x, docs.columns) for x in ("doc", "known", "holders", "places", "cut", "n_moved")}
+    found = known_windows(docs, min_words)
+    found = found.select(*(F.col(c).alias(names[c]) for c in found.columns))
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID))
-    joined = docs.join(known_windows(docs, min_words), key == F.col("doc"), "left").drop("doc")
-    out_schema = T.StructType([*docs.schema.fields, T.StructField("cut", T.ArrayType(T.IntegerType()))])
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            texts, lengths, cuts = [], [], []
-            for text, known in zip(pdf["text"], pdf["known"], strict=True):
-                cut = cut_of(text, known, min_words) if known is not None and text else []
+    joined = docs.join(found, key == F.col(names["doc"]), "left").drop(names["doc"])
+    added = [T.StructField(names["cut"], T.ArrayType(T.IntegerType())), T.StructField(names["n_moved"], T.LongType())]
+    columns, known_at = docs.columns, [names[x] for x in ("known", "holders", "places")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts, cuts, moved = batch.column("text").to_pylist(), [], []
+            lists = [batch.column(c) for c in known_at]
+            for k, text in enumerate(texts):
+                cut, late = [], 0
+                if text and lists[0][k].is_valid:
+                    cut, late = cut_of(text, *(x[k].values.to_numpy() for x in lists), min_words)
                 if cut:
                     gone = set(cut)
-                    text = "".join(line for i, line in enumerate(lines_of(text)) if i not in gone)
-                texts.append(text)
-                lengths.append(len(text or ""))
+                    texts[k] = "".join(line for i, line in enumerate(lines_of(text)) if i not in gone)
                 cuts.append(cut or None)
-            out = plain_strings(pdf.drop(columns="known").assign(text=texts))
-            out["cut"] = pd.Series(cuts, index=out.index, dtype=object)
-            if "n_chars" in out.columns:
-                out["n_chars"] = lengths
-            yield out
-            del pdf, out, texts
+                moved.append(late)
+            own = {c: batch.column(c) for c in columns}
+            own["text"] = pa.array(texts, own["text"].type)
+            if "n_chars" in own and pa.types.is_integer(own["n_chars"].type):
+                own["n_chars"] = pa.array([len(t or "") for t in texts], own["n_chars"].type)
+            yield pa.RecordBatch.from_arrays([*own.values(), pa.array(cuts, pa.list_(pa.int32())), pa.array(moved, pa.int64())], [*columns, *(f.name for f in added)])
+            del batch, texts, cuts, moved, lists, own
             trim()
 
-    return joined.mapInPandas(run, out_schema)
+    return joined.mapInArrow(run, T.StructType([*docs.schema.fields, *added]))
 
 
 def without_emptied(docs: DataFrame, min_words: int = MIN_BLOCK_WORDS) -> DataFrame:
     """``dedup`` in the columns of ``docs``, without the documents that had words and lost all of them."""
     kept = dedup(docs, min_words)
-    return kept.filter(F.col("cut").isNull() | F.col("text").rlike(WORD)).select(*docs.columns)
+    return kept.filter(F.col(_free("cut", docs.columns)).isNull() | F.col("text").rlike(WORD)).select(*docs.columns)
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What the alignment deletes from each of ``documents``, and the text that stays.
+    """What the alignments delete from each of ``documents``, and the text that stays.
 
-    (doc_id, n_cut, cut_lines, kept_chars, kept_sha256); cut_lines are positions among the text's lines.
+    (doc_id, n_cut, cut_lines, n_moved, kept_chars, kept_sha256); cut_lines are positions among the text's lines, n_moved
+    counts those that only the check after the alignments finds.
     """
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
     kept = dedup(docs)
@@ -245,6 +291,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
         "doc_id",
         F.size(cut).cast("long").alias("n_cut"),
         cut.alias("cut_lines"),
+        "n_moved",
         F.length(text).cast("long").alias("kept_chars"),
         F.sha2(text, 256).alias("kept_sha256"),
     )

@@ -604,6 +604,48 @@ def test_line_dedup_equals_brute_force(spark):
     assert cut_texts(spark, texts) == want and want != texts
 
 
+def windows_of(text):
+    _, _, codes, sizes = line_dedup.parsed([text])
+    return line_dedup.windows(np.zeros(len(codes), np.int64), codes, sizes, 8)
+
+
+def test_line_dedup_aligns_with_partners():
+    a, b, c = ("".join(f"{x} {i} of this long line has nine words\n" for i in range(4)) for x in "abc")
+    start, _, known = windows_of(a + b)
+    places = np.int64(2 << 32) + start
+
+    def cut(text, holders=np.zeros(len(known), np.int64)):
+        return line_dedup.cut_of(text, known, holders, places, 8)
+
+    # in order: all by the alignment; moved or repeated: the rest by the check after it
+    assert cut(c + a + c + b) == ([*range(4, 8), *range(12, 16)], 0)
+    assert cut(b + a) == (list(range(8)), 4)
+    assert cut(a + b + a)[1] == 4 and cut(c) == ([], 0)
+    # two partners are aligned one by one, so their order in the text does not matter
+    assert cut(b + a, (start >= 4).astype(np.int64)) == (list(range(8)), 0)
+
+
+def test_line_dedup_finds_what_aligned_pairs_have(spark):
+    rng = random.Random(6)
+    texts = ["".join(rng.choice(["x y\n", "one of five word lines\n", "three more words\n", "nine words stand in this line as you see\n"]) for _ in range(9)) for _ in range(40)]
+    lines = [[(i, hash(tuple(x.split())), len(x.split())) for i, x in enumerate(line_dedup.lines_of(t))] for t in texts]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for r in line_dedup.dedup(df).collect():
+        pairs = {i for k in range(r.doc_id) for i in line_dedup.common_blocks(lines[k], lines[r.doc_id])}
+        assert pairs <= set(r.cut or ())
+
+
+def test_line_dedup_keeps_other_columns(spark):
+    text = "This line has more than eight words in all, you see. "
+    rows = [(1, text, (1 << 60) + 1, "x"), (2, "Own. " + text, None, None), (2, "Other words of a text with the same id.", 7, "y")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, cut long, doc string").withColumns({"known": F.lit(1), "N_MOVED": F.lit(2)})
+    got = line_dedup.dedup(df)
+    assert got.columns == [*df.columns, "cut_", "n_moved_"]
+    want = [(1, text, (1 << 60) + 1, "x", 1, 2), (2, "Own. ", None, None, 1, 2), (*rows[2], 1, 2)]
+    assert sorted((tuple(r)[:6] for r in got.collect()), key=str) == sorted(want, key=str)
+    assert line_dedup.without_emptied(df).columns == df.columns
+
+
 def test_pipeline(spark, docs):
     import corpus_pipeline
 
