@@ -13,11 +13,12 @@ from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from kmergraph.operators.components import components
 from kmergraph.operators.superstep import SuperstepLog
 from kmergraph.operators.vertex_types import classify
-from kmergraph.storage import materialize
+from kmergraph.storage import materialize, new_path
 
 
 def contig_ends(half: DataFrame, types: DataFrame | None = None) -> DataFrame:
@@ -152,22 +153,41 @@ def _finish(done: DataFrame, strands: str, is_cycle: bool) -> DataFrame:
     )
 
 
-def linear_walk(half: DataFrame, types: DataFrame | None = None, log: SuperstepLog | None = None) -> DataFrame:
-    """(vid, end_a, rank): the baseline that grows every path by one hop a superstep, from its in-side end (one strand)."""
+def _starts(half: DataFrame, types: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+    """(vid) where paths start on one strand, and (vid, nbr): the links out of unambiguous vertices."""
     types = types if types is not None else classify(half)
     links = materialize(isolate_paths(half, types).filter("port = 1").select("vid", "nbr"))
     plain = types.filter("vtype <> 'm-n'").select("vid")
-    front = materialize(plain.join(links.select(F.col("nbr").alias("vid")), "vid", "left_anti").select("vid", F.col("vid").alias("end_a"), F.lit(0).cast("long").alias("rank")))
-    reached = [front]
+    return plain.join(links.select(F.col("nbr").alias("vid")), "vid", "left_anti"), links
+
+
+def linear_walk(half: DataFrame, types: DataFrame | None = None, log: SuperstepLog | None = None) -> DataFrame:
+    """(vid, end_a, rank): the baseline that grows every path by one hop a superstep, from its in-side end (one strand)."""
+    starts, links = _starts(half, types)
+    spark = half.sparkSession
+    path = new_path(spark)
+    front = starts.select("vid", F.col("vid").alias("end_a"), F.lit(0).cast("long").alias("rank"))
+    schema, hop = front.schema, 0
     while True:
-        front = materialize(front.join(links, "vid").select(F.col("nbr").alias("vid"), "end_a", (F.col("rank") + 1).alias("rank")))
+        # every hop is appended to one table, so the plan stays as it is however long the paths are
+        front.write.parquet(f"{path}/hop={hop}")
+        front = spark.read.schema(schema).parquet(f"{path}/hop={hop}")
         n = front.count()
-        if log is not None:
+        if log is not None and hop:
             log.add(n, n, 1)
         if not n:
-            break
-        reached.append(front)
-    out = reached[0]
-    for part in reached[1:]:
-        out = out.unionByName(part)
-    return out
+            return spark.read.schema(T.StructType([*schema.fields, T.StructField("hop", T.IntegerType())])).parquet(path).drop("hop")
+        front = front.join(links, "vid").select(F.col("nbr").alias("vid"), "end_a", (F.col("rank") + 1).alias("rank"))
+        hop += 1
+
+
+def recursive_walk(half: DataFrame, types: DataFrame | None = None, most: int = 1000) -> DataFrame:
+    """(vid, end_a, rank): the same walk as one recursive SQL query; paths beyond ``most`` hops are an error."""
+    starts, links = _starts(half, types)
+    return half.sparkSession.sql(
+        f"""WITH RECURSIVE walk(vid, end_a, rank) MAX RECURSION LEVEL {int(most)} AS (
+          SELECT vid, vid, 0L FROM {{starts}}
+          UNION ALL SELECT l.nbr, w.end_a, w.rank + 1L FROM walk w JOIN {{links}} l ON l.vid = w.vid)
+        SELECT vid, end_a, rank FROM walk""",
+        starts=materialize(starts), links=links,
+    )

@@ -3,10 +3,16 @@
 Requests start at vertices of type '1', carry the letters spelled so far (k for the first k-mer, one a k-mer,
 len - k + 1 a contig) and are relayed through '1-1' vertices. At a junction (not counted) or a dead end (counted),
 a request within ``tip_len`` deletes all it passed. A request beyond it is dropped at once: it can only grow.
+
+``method='relay'`` moves requests by one node a superstep. ``method='jump'`` doubles weighted pointers instead: every hop
+adds a letter, so a pointer ends or passes the limit within log2(tip_len) + 1 rounds, on cycles too. A vertex then knows
+what lies on both its sides: they and its own k letters are the request that passes it.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -29,8 +35,50 @@ def link_contigs(half: DataFrame, contigs: DataFrame, k: int) -> DataFrame:
     return direct.unionByName(side("left", "right")).unionByName(side("right", "left"))
 
 
-def _phase(linked: DataFrame, k: int, tip_len: int, log: SuperstepLog | None) -> DataFrame:
-    """(id): k-mers and contigs that one phase deletes."""
+def phase(linked: DataFrame, k: int, tip_len: int, method: str = "relay", log: SuperstepLog | None = None) -> DataFrame:
+    """(id): k-mers and contigs that one phase deletes from half-edges as :func:`link_contigs` makes them."""
+    return {"relay": _relay, "jump": _jump}[method](linked, k, tip_len, log)
+
+
+def _jump(linked: DataFrame, k: int, tip_len: int, log: SuperstepLog | None) -> DataFrame:
+    types = materialize(classify(linked).filter("vtype <> 'm-n'").select("vid", "vtype"))
+    kinds = types.select(F.col("vid").alias("nbr"), F.col("vtype").alias("kind"))
+    # leaving ``vid`` through ``port``, ``length`` letters later one is at ``tgt``; a junction has no kind and adds no letter
+    state = materialize(
+        linked.join(types.select("vid"), "vid", "left_semi").join(kinds, "nbr", "left").select(
+            "vid", "port", F.col("nbr").alias("tgt"), (1 - F.col("nbr_port")).alias("xport"),
+            (F.col("weight") + F.col("kind").isNotNull().cast("int")).alias("length"),
+            (F.coalesce("kind", F.lit("")) != "1-1").alias("done"), (F.coalesce("kind", F.lit("")) == "1").alias("at_end"),
+        ).filter(F.col("length") <= tip_len - k)
+    )
+    finished, active = [state.filter("done")], state.filter("NOT done")
+    left = active.count()
+    while left:
+        target = reduce(DataFrame.unionByName, finished, active).select(
+            F.col("vid").alias("tgt"), F.col("port").alias("xport"), F.col("tgt").alias("t2"), F.col("xport").alias("x2"),
+            F.col("length").alias("l2"), F.col("done").alias("d2"), F.col("at_end").alias("e2"),
+        )
+        # a target that passed the limit is gone, and so is every pointer to it
+        moved = active.join(target, ["tgt", "xport"]).select(
+            "vid", "port", F.col("t2").alias("tgt"), F.col("x2").alias("xport"), (F.col("length") + F.col("l2")).alias("length"),
+            F.col("d2").alias("done"), F.col("e2").alias("at_end"),
+        )
+        moved = materialize(moved.filter(F.col("length") <= tip_len - k))
+        finished, active = [*finished, moved.filter("done")], moved.filter("NOT done")
+        if log is not None:
+            log.add(left, left, 1)
+        left = active.count()
+    sides = reduce(DataFrame.unionByName, finished).groupBy("vid").agg(
+        F.count(F.lit(1)).alias("n"), F.sum("length").alias("length"), F.bool_or("at_end").alias("at_end")
+    )
+    short = sides.join(types, "vid").filter(F.col("length") <= tip_len - k).filter("vtype = '1' OR (n = 2 AND at_end)")
+    gone = materialize(short.select(F.col("vid").alias("id")))
+    ids = linked.schema["vid"].dataType
+    through = linked.filter("via IS NOT NULL").join(gone.withColumnRenamed("id", "vid"), "vid", "left_semi")
+    return gone.unionByName(through.select(F.col("via").cast(ids).alias("id"))).distinct()
+
+
+def _relay(linked: DataFrame, k: int, tip_len: int, log: SuperstepLog | None) -> DataFrame:
     types = materialize(classify(linked).select("vid", "vtype"))
     starts = types.filter("vtype = '1'").select("vid")
     # the request's state: it stands at ``cur`` and will leave through ``exit``
@@ -84,11 +132,11 @@ def without(half: DataFrame, contigs: DataFrame, gone: DataFrame) -> tuple[DataF
     return half, kept.select(*contigs.columns)
 
 
-def remove(half: DataFrame, contigs: DataFrame, k: int, tip_len: int, log: SuperstepLog | None = None) -> tuple[DataFrame, DataFrame, int, int]:
+def remove(half: DataFrame, contigs: DataFrame, k: int, tip_len: int, log: SuperstepLog | None = None, method: str = "relay") -> tuple[DataFrame, DataFrame, int, int]:
     """Run phases until none deletes anything: (half, contigs, phases, nodes deleted)."""
     phases = deleted = 0
     while True:
-        gone = materialize(_phase(link_contigs(half, contigs, k), k, tip_len, log))
+        gone = materialize(phase(link_contigs(half, contigs, k), k, tip_len, method, log))
         n = gone.count()
         if not n:
             return half, contigs, phases, deleted

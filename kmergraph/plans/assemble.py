@@ -93,9 +93,9 @@ def bubble_step(max_edit: int, **options) -> Step:
     return step
 
 
-def tip_step(tip_len: int, log: SuperstepLog | None = None) -> Step:
+def tip_step(tip_len: int, log: SuperstepLog | None = None, method: str = "relay") -> Step:
     def step(g: Graph) -> Graph:
-        half, contigs, phases, deleted = tips.remove(g.half, g.contigs, g.k, tip_len, log=log)
+        half, contigs, phases, deleted = tips.remove(g.half, g.contigs, g.k, tip_len, log, method)
         g.report.append({"step": "tips", "phases": phases, "dropped": deleted})
         return replace(g, half=half, contigs=contigs)
 
@@ -126,7 +126,7 @@ class Strategy:
 
 def assemble(
     reads: DataFrame, k: int, theta: int = 1, tip_len: int | None = None, max_edit: int = 3, rounds: int | str = 2,
-    strands: str = "single", skip: tuple[str, ...] = (), log: SuperstepLog | None = None, **counting,
+    strands: str = "single", skip: tuple[str, ...] = (), log: SuperstepLog | None = None, tip_method: str = "relay", **counting,
 ) -> Graph:
     """Assemble reads (seq) into ``Graph.contigs``. ``skip`` leaves out 'bubbles' or 'tips' (ablations)."""
     tip_len = 2 * k if tip_len is None else tip_len
@@ -135,5 +135,5 @@ def assemble(
     if "bubbles" not in skip:
         steps.append(bubble_step(max_edit))
     if "tips" not in skip:
-        steps.append(tip_step(tip_len, log))
+        steps.append(tip_step(tip_len, log, tip_method))
     return Strategy(steps, rounds).run(Graph(k, half, None, strands))

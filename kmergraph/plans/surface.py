@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -217,6 +218,44 @@ def op_minby(spark, d):
     return _edges_ps(spark, d).groupBy("p").agg(F.max_by("s", F.struct("cov", "s")).alias("s"))
 
 
+@register("agg_bitmap", f"SELECT p AS vertex, CAST(bit_or(CASE right(s, 1) WHEN 'A' THEN 1 WHEN 'C' THEN 2 WHEN 'G' THEN 4 ELSE 8 END) AS BIGINT) AS out_bits FROM ({_E}) e GROUP BY p")
+def op_bitmap(spark, d):
+    bit = F.lit(1).cast("long")
+    for i, base in ((1, "C"), (2, "G"), (3, "T")):
+        bit = F.when(F.col("s").endswith(base), F.lit(1 << i).cast("long")).otherwise(bit)
+    return _edges_ps(spark, d).groupBy(F.col("p").alias("vertex")).agg(F.bit_or(bit).alias("out_bits"))
+
+
+_RUNNING = "SELECT lang, doc_id, n_chars, CAST(sum(n_chars) OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS upto, CAST(sum(n_chars) OVER (PARTITION BY lang) AS BIGINT) AS total FROM documents"
+_N50 = f"SELECT lang, max(CASE WHEN 2 * upto >= total THEN n_chars END) AS n50 FROM ({_RUNNING}) r GROUP BY lang"
+
+
+def _running(spark, d) -> DataFrame:
+    own = Window.partitionBy("lang")
+    w = own.orderBy(F.col("n_chars").desc(), "doc_id").rowsBetween(Window.unboundedPreceding, 0)
+    docs = _t(spark, d, "documents").select("lang", "doc_id", F.col("n_chars").cast("long").alias("n_chars"))
+    return docs.withColumns({"upto": F.sum("n_chars").over(w), "total": F.sum("n_chars").over(own)})
+
+
+@register("win_running_n50", _N50)
+def op_running_n50(spark, d):
+    """N50 of each language's texts by running lengths."""
+    return _running(spark, d).groupBy("lang").agg(F.max(F.when(2 * F.col("upto") >= F.col("total"), F.col("n_chars"))).alias("n50"))
+
+
+@register("udaf_n50", _N50)
+def op_udaf_n50(spark, d):
+    """The same in Python, on the counts of each length: they, not the texts, are what a group holds."""
+    @F.pandas_udf("long")
+    def n50(lengths: pd.Series, counts: pd.Series) -> int:
+        by = (lengths * counts).groupby(lengths).sum().sort_index(ascending=False)
+        upto = by.cumsum()
+        return int(by.index[(2 * upto >= upto.iloc[-1]).to_numpy()][0])
+
+    sizes = _t(spark, d, "documents").groupBy("lang", F.col("n_chars").cast("long").alias("size")).agg(_n().alias("n"))
+    return sizes.groupBy("lang").agg(n50("size", "n").alias("n50"))
+
+
 @register("agg_percentile", f"SELECT quantile_cont(cov, 0.25) AS q1, quantile_cont(cov, 0.5) AS q2, quantile_cont(cov, 0.75) AS q3 FROM ({_KC}) x")
 def op_pct(spark, d):
     return _kc(spark, d).agg(*[F.percentile("cov", p).alias(n) for n, p in (("q1", 0.25), ("q2", 0.5), ("q3", 0.75))])
@@ -383,6 +422,16 @@ def op_edge_lines(spark, d):
     return e.groupBy("src").agg(_n().alias("n"))
 
 
+@register("sink_bucketed", "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY c_custkey")
+def op_bucketed(spark, d):
+    """Two tables dealt by the same key: the join and the aggregation read them without an exchange."""
+    from kmergraph.sources import files
+
+    c = files.bucketed(_t(spark, d, "customer").select("c_custkey"), "c_custkey", 8)
+    o = files.bucketed(_t(spark, d, "orders").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey"), "c_custkey", 8)
+    return c.hint("merge").join(o.hint("merge"), "c_custkey", "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
+
+
 def _stream(name):
     def run(spark, d):
         from kmergraph.streaming import events

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kmergraph.functions import codec
-from kmergraph.operators import bubbles, graph_build, labels, list_rank, measures, merge, vertex_types
+from kmergraph.operators import bubbles, graph_build, labels, list_rank, measures, merge, tips, vertex_types
 from kmergraph.operators.components import components
 from kmergraph.plans import oracle, surface
 from kmergraph.plans.assemble import assemble
@@ -177,6 +177,21 @@ def contig_labels(spark, d):
     return found.select(codec.unpack("vid", K).alias("vertex"), _name("end_a"), _name("end_b"), F.col("rank").alias("pos"))
 
 
+def _walked(walk):
+    def run(spark, d):
+        half = materialize(graph_build.half_edges(graph_build.filter_low(graph_build.count_kp1(derived.event_reads(spark, d), 5), 1), 5))
+        return walk(half).select(codec.unpack("vid", 5).alias("vertex"), _name("end_a", 5), F.col("rank").alias("pos"))
+
+    return run
+
+
+_EVENT_WALK = oracle.query(oracle.walks(f"SELECT unnest(string_split_regex(seq, '[^ACGT]+')) AS seq FROM ({derived.EVENT_SQL}) ev", 5, 1), "SELECT cur AS vertex, start AS end_a, pos FROM walk")
+for _walk, _fn in (
+    ("doubling", lambda half: labels.label(half).filter("NOT is_cycle")), ("linear", labels.linear_walk), ("recursive_sql", labels.recursive_walk),
+):
+    register(f"event_labels_{_walk}", _EVENT_WALK)(_walked(_fn))
+
+
 @register("cycle_labels", oracle.query(oracle.cycles(oracle.FOLD, 31, 1), "SELECT origin AS vertex, min(cur) AS label FROM loops GROUP BY origin"))
 def cycle_labels(spark, d):
     reads = derived.folded(spark, d, "documents")
@@ -282,6 +297,47 @@ def tip_report_events(spark, d):
     return spark.createDataFrame([(r["step"], r.get("paths"), r["dropped"], r.get("phases")) for r in g.report], "step string, paths long, dropped long, phases long")
 
 
+_TIP_PHASE = oracle.query(
+    f"""{oracle.graph(oracle.SHRED, K, THETA)},
+    nb AS MATERIALIZED (SELECT x.*, c.vtype AS own, d.vtype AS kind FROM (SELECT p AS v, s AS w, true AS fwd FROM e UNION ALL SELECT s, p, false FROM e) x
+      JOIN deg c ON c.vertex = x.v JOIN deg d ON d.vertex = x.w),
+    passed AS (
+      SELECT vertex AS origin, vertex AS cur, CAST(NULL AS BOOLEAN) AS fwd, {K} AS len, 'start' AS kind FROM deg WHERE vtype = '1'
+      UNION ALL SELECT q.origin, n.w, n.fwd, q.len + CASE WHEN n.kind = 'm-n' THEN 0 ELSE 1 END, n.kind FROM passed q JOIN nb n ON n.v = q.cur
+      WHERE (q.kind = 'start' OR (q.kind = '1-1' AND n.fwd = q.fwd)) AND q.len + CASE WHEN n.kind = 'm-n' THEN 0 ELSE 1 END <= {TIP})""",
+    """SELECT DISTINCT cur AS vertex FROM passed WHERE kind <> 'm-n' AND origin IN (SELECT origin FROM passed WHERE kind IN ('1', 'm-n'))""",
+)
+
+
+def _bare(half: DataFrame) -> DataFrame:
+    """Half-edges among k-mers as linked ones: none leads through a contig."""
+    return half.withColumns({"via": F.lit(None).cast(half.schema["vid"].dataType), "weight": F.lit(0)})
+
+
+def _tip_phase(method):
+    def run(spark, d):
+        gone = tips.phase(_bare(_half(spark, d)), K, TIP, method)
+        return gone.select(codec.unpack("id", K).alias("vertex"))
+
+    return run
+
+
+def _tip_fixpoint(method):
+    def run(spark, d):
+        """Half-edges that no phase deletes any more, on the k-mers before any merging."""
+        half = _half(spark, d)
+        none = merge.contigs(half.limit(0), K)
+        half, _, _, _ = tips.remove(half, none, K, TIP, method=method)
+        return half.select(codec.unpack("vid", K).alias("vertex"), "port", codec.unpack("nbr", K).alias("nbr"), "cov")
+
+    return run
+
+
+for _method in ("relay", "jump"):
+    register(f"tip_phase_{_method}", _TIP_PHASE)(_tip_phase(_method))
+    register(f"tip_fixpoint_{_method}")(_tip_fixpoint(_method))
+
+
 @register(
     "assembly_stats",
     oracle.query(

@@ -58,9 +58,18 @@ def read_edges(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.schema("src long, dst long").option("sep", "\t").csv(path)
 
 
-def write_bucketed(df: DataFrame, table: str, key: str, n: int) -> None:
-    """A table dealt and sorted by key, so that joins on it need no exchange."""
-    df.write.bucketBy(n, key).sortBy(key).mode("overwrite").saveAsTable(table)
+def write_bucketed(df: DataFrame, table: str, key: str, n: int, path: str | None = None) -> None:
+    """A table dealt and sorted by key, so that joins on it need no exchange; its files are in ``path`` if given."""
+    out = df.write.bucketBy(n, key).sortBy(key).mode("overwrite")
+    (out.option("path", path) if path else out).saveAsTable(table)
+
+
+def bucketed(df: DataFrame, key: str, n: int) -> DataFrame:
+    """``df`` written to the shared folder as a bucketed table, and read back."""
+    path = new_path(df.sparkSession)
+    table = f"bucketed_{path.rsplit('/', 1)[-1]}"
+    write_bucketed(df, table, key, n, path)
+    return df.sparkSession.table(table)
 
 
 def roundtrip(reads: DataFrame, kind: str) -> DataFrame:

@@ -145,6 +145,34 @@ def test_tip_relay(spark):
     assert deleted == 3 and phases == 1 and not ids & {1, 2, 3} and 4 in ids
 
 
+@pytest.mark.parametrize("seed", range(4))
+def test_tip_jump_equals_relay(spark, seed):
+    """Random graphs with direct edges, contigs between k-mers, dangling contigs and cycles."""
+    rng = random.Random(seed)
+    rows = []
+    for i in range(70):
+        a, b, via, w = rng.randrange(60), rng.randrange(60), 1000 + i, rng.randint(1, 4)
+        kind = rng.choice(["edge", "edge", "contig", "dangling"])
+        pa, pb = (1, 0) if seed % 2 else (rng.randint(0, 1), rng.randint(0, 1))
+        if kind == "dangling":
+            rows.append((a, pa, None, None, 1, via, w))
+        elif a != b:
+            via, w = (None, 0) if kind == "edge" else (via, w)
+            rows += [(a, pa, b, pb, 1, via, w), (b, pb, a, pa, 1, via, w)]
+    linked = spark.createDataFrame(rows, "vid long, port int, nbr long, nbr_port int, cov long, via long, weight int")
+    log = superstep.SuperstepLog()
+    relay, jump = (sorted(r.id for r in tips.phase(linked, 3, 14, m, log if m == "jump" else None).collect()) for m in ("relay", "jump"))
+    assert relay == jump and len(relay) > 5
+    assert len(log.rows) <= 5
+
+
+def test_walk_baselines_agree(spark):
+    half = graph_build.build(reads_of(spark, random_reads(8)), 11, 1)
+    doubled = {(r.vid, r.end_a, r["rank"]) for r in labels.label(half).filter("NOT is_cycle").collect()}
+    for walk in (labels.linear_walk, labels.recursive_walk):
+        assert {tuple(r) for r in walk(half).select("vid", "end_a", "rank").collect()} == doubled
+
+
 def test_list_rank_and_cycle_error(spark):
     rows = [(i, i + 1 if i < 40 else None) for i in range(41)] + [(100, None)]
     df = spark.createDataFrame(rows, "id long, next long")
