@@ -167,7 +167,7 @@ def test_tip_jump_equals_relay(spark, seed):
 
 
 def test_walk_baselines_agree(spark):
-    half = graph_build.build(reads_of(spark, random_reads(8)), 11, 1)
+    half = graph_build.build(reads_of(spark, ["ACGTTGCAACTGA", "ACGTTGCATTTCC"] * 2), 5, 1)
     doubled = {(r.vid, r.end_a, r["rank"]) for r in labels.label(half).filter("NOT is_cycle").collect()}
     for walk in (labels.linear_walk, labels.recursive_walk):
         assert {tuple(r) for r in walk(half).select("vid", "end_a", "rank").collect()} == doubled
