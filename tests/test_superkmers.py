@@ -45,6 +45,15 @@ def texts(spark, tmp_path_factory):
     return d, docs, labels, benchmark, [t for *_, t in talk]
 
 
+@pytest.mark.parametrize("name", ["intersect"])
+def test_sets_broadcast_no_side(spark, texts, name):
+    d, _, _, benchmark, talk = texts
+    found = workloads.queries()[f"set_{name}"](spark, d)
+    a, b = set(cut(benchmark, 10)), set(cut(talk, 10))
+    assert sorted(r[0] for r in found.collect()) == sorted(a & b if name == "intersect" else a - b)
+    assert "Broadcast" not in physical(found) and "Join" not in physical(found)
+
+
 def test_letters_at_once_are_bounded():
     rng = random.Random(6)
     reads = ["".join(rng.choices("ACGT", k=n)) for n in (3 * superkmers.CHUNK + 5, 40, 3, superkmers.CHUNK // 2, 100)] * 2 + [None, ""]
