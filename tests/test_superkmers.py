@@ -45,7 +45,7 @@ def texts(spark, tmp_path_factory):
     return d, docs, labels, benchmark, [t for *_, t in talk]
 
 
-@pytest.mark.parametrize("name", ["intersect"])
+@pytest.mark.parametrize("name", ["intersect", "except"])
 def test_sets_broadcast_no_side(spark, texts, name):
     d, _, _, benchmark, talk = texts
     found = workloads.queries()[f"set_{name}"](spark, d)
