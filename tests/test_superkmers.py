@@ -85,6 +85,17 @@ def test_counts_of_repeated_and_odd_reads(spark, strands, combine):
     assert sorted(superkmers.counts(reads, 22, strands, 150, combine).collect()) == sorted(want.filter("cov > 150").collect())
 
 
+@pytest.mark.parametrize("name", ["agg_distinct", "agg_approx_distinct"])
+def test_distinct_windows_of_a_language(spark, texts, name):
+    d, docs, *_ = texts
+    found = workloads.queries()[name](spark, d)
+    got = dict(found.collect())
+    want = {x: len(set(cut([t for _, t, y, _ in docs if x == y], 12))) for x in ("en", "fr", "de", None)}
+    assert got.keys() == want.keys()
+    assert all(got[x] == want[x] if name == "agg_distinct" else abs(got[x] - want[x]) <= 0.1 * want[x] for x in want)
+    assert "Generate" not in plan(found)
+
+
 @pytest.fixture(scope="module")
 def parts(spark, tmp_path_factory):
     """Parts with gaps and a repeated key, and line items on them."""
