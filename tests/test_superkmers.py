@@ -96,6 +96,14 @@ def test_distinct_windows_of_a_language(spark, texts, name):
     assert "Generate" not in plan(found)
 
 
+def test_outer_join_of_languages(spark, texts):
+    d, docs, *_ = texts
+    found = workloads.queries()["join_full_outer"](spark, d)
+    a, b = (cut([t for _, t, y, _ in docs if x == y], 12) for x in ("en", "fr"))
+    assert sorted(found.collect()) == sorted((w, a.count(w), b.count(w)) for w in {*a, *b})
+    assert "Generate" not in plan(found)
+
+
 @pytest.fixture(scope="module")
 def parts(spark, tmp_path_factory):
     """Parts with gaps and a repeated key, and line items on them."""
