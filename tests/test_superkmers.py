@@ -104,6 +104,13 @@ def test_outer_join_of_languages(spark, texts):
     assert "Generate" not in plan(found)
 
 
+def test_benchmark_overlap_has_both(spark, texts):
+    d, docs, _, benchmark, _ = texts
+    found = workloads.queries()["benchmark_overlap"](spark, d)
+    assert sorted(r[0] for r in found.collect()) == sorted({*cut(benchmark, 25)} & {*cut([t for _, t, *_ in docs], 25)})
+    assert "Generate" not in plan(found)
+
+
 @pytest.fixture(scope="module")
 def parts(spark, tmp_path_factory):
     """Parts with gaps and a repeated key, and line items on them."""
