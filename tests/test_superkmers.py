@@ -111,6 +111,20 @@ def test_benchmark_overlap_has_both(spark, texts):
     assert "Generate" not in plan(found)
 
 
+def test_novelty_by_all_labels(spark, texts):
+    d, docs, labels, *_ = texts
+    found = workloads.queries()["label_novelty"](spark, d)
+    every = cut([t for _, t, *_ in docs], 16)
+    times = {w: every.count(w) for w in set(every)}
+    want = {}
+    for doc, quality, toxic in labels:
+        for w in cut([t for i, t, *_ in docs if i == doc], 16):
+            n, rare = want.get((quality, toxic), (0, 0))
+            want[quality, toxic] = (n + 1, rare + (times[w] == 1))
+    assert {(q, t): (n, rare) for q, t, n, rare in found.collect()} == want
+    assert "Generate explode(sequence" not in plan(found)
+
+
 @pytest.fixture(scope="module")
 def parts(spark, tmp_path_factory):
     """Parts with gaps and a repeated key, and line items on them."""
