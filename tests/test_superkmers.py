@@ -137,3 +137,7 @@ def parts(spark, tmp_path_factory):
     return d
 
 
+def test_minimizer_runs_are_counted_in_numpy(spark, parts):
+    found = workloads.queries()["kmer_count_minimizer"](spark, parts)
+    assert sorted(found.collect()) == sorted(workloads.queries()["kmer_count_expressions"](spark, parts).collect())
+    assert "array_min" not in plan(found)
