@@ -137,6 +137,15 @@ def parts(spark, tmp_path_factory):
     return d
 
 
+@pytest.mark.parametrize("strands", ["single", "double"])
+def test_reads_take_one_join(spark, parts, strands):
+    sql, made = (derived.shred(), derived.shred_reads) if strands == "single" else (derived.shred_two_strands(), derived.shred_reads_two_strands)
+    reads = made(spark, parts)
+    want = derived.read_sql(spark, parts, sql, "part", "lineitem")
+    assert sorted(r[0] for r in reads.collect()) == sorted(r[0] for r in want.collect())
+    assert sum("Join" in line and "l_partkey" in line for line in plan(reads).splitlines()) == 1
+
+
 def test_minimizer_runs_are_counted_in_numpy(spark, parts):
     found = workloads.queries()["kmer_count_minimizer"](spark, parts)
     assert sorted(found.collect()) == sorted(workloads.queries()["kmer_count_expressions"](spark, parts).collect())
