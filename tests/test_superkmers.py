@@ -146,6 +146,21 @@ def test_reads_take_one_join(spark, parts, strands):
     assert sum("Join" in line and "l_partkey" in line for line in plan(reads).splitlines()) == 1
 
 
+@pytest.mark.parametrize("name", ["join_left_semi", "join_left_anti", "join_shuffle_hash", "join_sort_merge"])
+def test_edges_are_joined_by_id(spark, parts, name):
+    found = workloads.queries()[name](spark, parts)
+    edges = [r[0] for r in workloads.queries()["kmer_filter"](spark, parts).select("kmer").collect()]
+    out, want = {}, []
+    for e in edges:
+        out.setdefault(e[:-1], []).append(e[1:])
+    for e in edges:
+        after = out.get(e[1:], [])
+        want += [(e[:-1], t) for t in after] if name.startswith("join_s") else [(e[:-1], e[1:])] if bool(after) == (name == "join_left_semi") else []
+    assert sorted(tuple(r) for r in found.collect()) == sorted(want)
+    below = plan(found).split("Join", 1)[1]
+    assert "conv(" not in below
+
+
 def test_minimizer_runs_are_counted_in_numpy(spark, parts):
     found = workloads.queries()["kmer_count_minimizer"](spark, parts)
     assert sorted(found.collect()) == sorted(workloads.queries()["kmer_count_expressions"](spark, parts).collect())
