@@ -161,6 +161,13 @@ def test_edges_are_joined_by_id(spark, parts, name):
     assert "conv(" not in below
 
 
+@pytest.mark.parametrize("name", ["type_histogram", "k_diagnostic"])
+def test_each_k_gives_its_exchanges_back(spark, parts, name):
+    found = workloads.queries()[name](spark, parts)
+    assert {r["k"] for r in found.collect()} == {15, 21, 31}
+    assert "Exchange" not in physical(found)
+
+
 def test_minimizer_runs_are_counted_in_numpy(spark, parts):
     found = workloads.queries()["kmer_count_minimizer"](spark, parts)
     assert sorted(found.collect()) == sorted(workloads.queries()["kmer_count_expressions"](spark, parts).collect())
