@@ -9,8 +9,9 @@ from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from kmergraph.operators.components import components
-from kmergraph.operators.graph_build import count_kp1, filter_low, half_edges, windows
+from kmergraph.operators.graph_build import count_kp1, half_edges, windows
 from kmergraph.operators.vertex_types import classify
+from kmergraph.storage import materialize, sweep_shuffles
 
 
 def timed(fn: Callable[[], DataFrame]) -> tuple[float, int]:
@@ -80,10 +81,11 @@ def k_diagnostic(reads: DataFrame, ks: list[int], theta: int = 0) -> DataFrame:
     """(k, reads_lost, n_vertices, share_ambiguous) for each k: larger k has fewer ambiguous vertices but loses reads."""
     out = None
     for k in ks:
-        types = classify(half_edges(filter_low(count_kp1(reads, k), theta), k))
+        types = classify(half_edges(count_kp1(reads, k, above=theta), k))
         row = types.agg(F.lit(k).alias("k"), F.count(F.lit(1)).alias("n_vertices"), (F.count_if(F.col("vtype") == "m-n") / F.count(F.lit(1))).alias("share_ambiguous"))
         lost = reads.agg(F.count_if(F.length("seq") <= k).alias("reads_lost"))
-        row = row.join(lost)
+        row = materialize(row.join(lost))
+        sweep_shuffles(reads.sparkSession)
         out = row if out is None else out.unionByName(row)
     return out.select("k", "reads_lost", "n_vertices", "share_ambiguous")
 
