@@ -4,9 +4,12 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from kmergraph.operators import graph_build, superkmers
+from kmergraph import storage
+from kmergraph.operators import graph_build, merge, superkmers, tips
 from kmergraph.plans import workloads
+from kmergraph.plans.assemble import assemble
 from kmergraph.sources import derived
+from tests.test_assembly import random_reads
 
 WORDS = "alpha beta gamma delta epsilon zeta theta lambda omega kappa sigma quite longer words here".split()
 FOLD = str.maketrans(derived._AZ, derived._CYCLE)
@@ -172,3 +175,18 @@ def test_minimizer_runs_are_counted_in_numpy(spark, parts):
     found = workloads.queries()["kmer_count_minimizer"](spark, parts)
     assert sorted(found.collect()) == sorted(workloads.queries()["kmer_count_expressions"](spark, parts).collect())
     assert "array_min" not in plan(found)
+
+
+def test_tip_phases_give_their_tables_back(spark, tmp_path):
+    half = storage.materialize(graph_build.build(spark.createDataFrame([(s,) for s in random_reads(3, errors=20)], "seq string"), 15))
+    before = set(storage._roots)
+    left, contigs, phases, _ = tips.remove(half, merge.contigs(half.limit(0), 15), 15, 30, method="jump")
+    assert phases and left.count() and not contigs.count()
+    assert len(set(storage._roots) - before) <= 4  # the graph, and what labelling no half-edge made
+
+
+def test_an_assembly_keeps_its_graph_only(spark):
+    reads = spark.createDataFrame([(s,) for s in random_reads(4, errors=20)], "seq string")
+    before = set(storage._roots)
+    found = assemble(reads, 15, 0, 30, 3, 2)
+    assert found.contigs.count() and len(set(storage._roots) - before) <= 2
