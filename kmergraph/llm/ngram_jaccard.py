@@ -166,9 +166,25 @@ def token_sets(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> D
     return slim.mapInArrow(run, schema)
 
 
+def _likely(rows: DataFrame, wanted: DataFrame, key: str) -> DataFrame:
+    """``rows`` without most of those whose ``key`` is not in ``wanted``; none of the others is lost.
+
+    Hashed keys mark bits of blocks of a bitmap (16 bits a wanted row at least) that is broadcast, so few texts travel
+    to a join with keys of any number.
+    """
+    n = F.lit(1 << max(15, (16 * wanted.count()).bit_length()))
+    place = F.pmod(F.xxhash64(key), n)
+    block, at = F.shiftright(place, 15).alias("block"), place.bitwiseAND(F.lit(32767)).alias("at")
+    marks = wanted.select(block, at).groupBy("block").agg(F.bitmap_construct_agg("at").alias("marks"))
+    byte = F.conv(F.hex(F.substring("marks", F.shiftright("at", 3).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    marked = rows.select("*", block, at).join(F.broadcast(marks), "block")
+    return marked.filter(byte.bitwiseAND(F.expr("shiftleft(1, cast(at & 7 as int))")) != 0).select(*rows.columns)
+
+
 def _tokens_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     """(id, n, tokens, bands, rate, bits) of the wanted classes, from the whole texts of their first documents."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("first"), "text").join(wanted.select("first", "id", "digest"), "first")
+    firsts = materialize(wanted.select("first", "id", "digest"))
+    texts = _likely(docs.select(F.col("doc_id").cast("long").alias("first"), "text"), firsts, "first").join(firsts, "first")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
@@ -216,7 +232,8 @@ def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
         )
         kept = shared.join(counted.filter("at_low >= low OR at_high >= high").select("id"), "id", "left_semi")
         several = kept.groupBy("signature").agg(F.count(F.lit(1)).alias("m")).filter("m > 1").select("signature")
-        shared = materialize(kept.join(several, "signature"))
+        last, shared = shared, materialize(kept.join(several, "signature"))
+        release(last)
     return shared
 
 
@@ -313,10 +330,13 @@ def _all_asked(shared: DataFrame, sets: DataFrame, groups: DataFrame, needs: Dat
 
 
 def links(docs: DataFrame, classes: DataFrame, own: DataFrame, width: int, percent: int, found: dict | None = None) -> DataFrame:
-    """Links (src, dst) of distinct sets whose components are those of all links."""
+    """Links (src, dst) of distinct sets whose components are those of all links; the table ``own`` is deleted once read."""
     spark = docs.sparkSession
     needs = classes.select("id", "level", "low", "high")
     shared = _shared(own, needs)
+    # all signatures are given back before texts travel
+    release(own)
+    sweep_shuffles(spark)
     candidates = shared.select("id").distinct()
     sets = materialize(_tokens_of(docs, classes.select("id", "first", "digest").join(candidates, "id"), width))
     sweep_shuffles(spark)
@@ -353,7 +373,6 @@ def join(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, found: dic
     release(signed)
     sweep_shuffles(spark)
     similar = links(docs, classes, own, width, percent, found)
-    release(own)
     # rows with one id and several texts are one node: their classes are linked
     rows = all_sets.filter("doc_id IS NOT NULL")
     again = rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows")).filter("rows > 1").select("doc_id")

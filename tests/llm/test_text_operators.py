@@ -486,6 +486,21 @@ def test_jaccard_needs_its_matrix(spark, monkeypatch):
     assert {r.doc_id: r.component_id for r in ngram_jaccard.join(df, 5, 80).collect()} != got
 
 
+def test_jaccard_sends_few_texts_it_does_not_want(spark):
+    ids = [-3, *range(0, 200_000, 200), 1 << 40, None]
+    wanted = spark.createDataFrame([(i,) for i in ids], "first long")
+    rows = spark.range(200_000).selectExpr("id AS first").union(wanted)
+    left = [r.first for r in ngram_jaccard._likely(rows, wanted, "first").select(F.col("first")).collect()]
+    assert left.count(-3) == left.count(1 << 40) == 1 and set(range(0, 200_000, 200)) <= set(left)
+    assert len(left) < 30_000
+    found = ngram_jaccard._tokens_of(
+        spark.createDataFrame([(i, f"a b c {i}") for i in range(50)], "doc_id long, text string"),
+        spark.createDataFrame([], "first long, id long, digest binary"), 3,
+    )
+    assert found.count() == 0
+    assert "bitmap_construct_agg" in found._jdf.queryExecution().toString()
+
+
 def test_word_codes_tell_words_apart():
     from kmergraph.llm import hashing
 
