@@ -46,7 +46,7 @@ WIDTH, PERCENT = 3, 90
 BANDS, BAND_ROWS = 4, 3
 #: Longs of bits in a row of the matrix: tokens are hashed to 64 columns a long.
 LONGS = 32
-#: Signatures (longs) that are broadcast at most; more are joined by an exchange.
+#: Signatures (longs) that are broadcast at most; more are joined by an exchange of the rows that a bitmap lets pass.
 BROADCAST_ROWS = 1 << 17
 
 
@@ -176,7 +176,7 @@ def _likely(rows: DataFrame, wanted: DataFrame, key: str) -> DataFrame:
     place = F.pmod(F.xxhash64(key), n)
     block, at = F.shiftright(place, 15).alias("block"), place.bitwiseAND(F.lit(32767)).alias("at")
     marks = wanted.select(block, at).groupBy("block").agg(F.bitmap_construct_agg("at").alias("marks"))
-    byte = F.conv(F.hex(F.substring("marks", F.shiftright("at", 3).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    byte = F.ascii(F.decode(F.substring("marks", F.shiftright("at", 3).cast("int") + 1, F.lit(1)), "ISO-8859-1"))
     marked = rows.select("*", block, at).join(F.broadcast(marks), "block")
     return marked.filter(byte.bitwiseAND(F.expr("shiftleft(1, cast(at & 7 as int))")) != 0).select(*rows.columns)
 
@@ -219,8 +219,11 @@ def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
     ends = rows.groupBy("signature").agg(F.min("id").alias("a"), F.max("id").alias("b"))
     met = materialize(ends.filter("a < b").select("signature"))
     sweep_shuffles(own.sparkSession)
-    known = F.broadcast(met) if met.count() <= BROADCAST_ROWS else met
-    shared = materialize(rows.join(known, "signature").select("signature", "id").distinct())
+    if met.count() <= BROADCAST_ROWS:
+        known = rows.join(F.broadcast(met), "signature")
+    else:
+        known = _likely(rows, met, "signature").join(met, "signature")
+    shared = materialize(known.select("signature", "id").distinct())
     release(met)
     sweep_shuffles(own.sparkSession)
     for _ in range(2):

@@ -501,6 +501,19 @@ def test_jaccard_sends_few_texts_it_does_not_want(spark):
     assert "bitmap_construct_agg" in found._jdf.queryExecution().toString()
 
 
+def test_jaccard_of_signatures_too_many_to_broadcast(spark, monkeypatch):
+    rng = random.Random(6)
+    texts = [" ".join(rng.choice(WORDS) for _ in range(100)) for _ in range(20)]
+    rows = [(20 * j + i, t + " end" * j) for j in range(3) for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    seen, likely = [], ngram_jaccard._likely
+    monkeypatch.setattr(ngram_jaccard, "BROADCAST_ROWS", 0)
+    monkeypatch.setattr(ngram_jaccard, "_likely", lambda rows, wanted, key: seen.append(key) or likely(rows, wanted, key))
+    got = {r.doc_id: r.component_id for r in ngram_jaccard.join(df, 3, 90).collect()}
+    assert got == brute_components(rows, 3, 90) and len(set(got.values())) == 20
+    assert seen == ["signature", "first"]
+
+
 def test_word_codes_tell_words_apart():
     from kmergraph.llm import hashing
 
