@@ -60,3 +60,17 @@ def test_segments_join_to_paths_and_cycles():
                 assert found["n"][i] == (found["seg"] == found["vid"][i]).sum() and found["low"][i] == min(segments[found["vid"][i]])
         if groups == 1:
             assert sorted(map(sorted, segments.values())) == [list(range(10)), list(range(20, 25)), [30], [40]]
+
+
+def test_assembly_of_contracted_paths(spark, monkeypatch):
+    from kmergraph.plans import assemble
+
+    rng = random.Random(3)
+    seqs = [*random_reads(5, errors=12), circle(rng, 60, 15)]
+    reads = spark.createDataFrame([(s,) for s in seqs], "seq string")
+    given, own = [], assemble.label
+    monkeypatch.setattr(assemble, "label", lambda *a, k=None, **o: given.append(k) or own(*a, k=k, **o))
+    got = sorted(r.seq for r in assemble.assemble(reads, 15, 0, 30, 3, 2).contigs.collect())
+    monkeypatch.setattr(assemble, "label", lambda *a, k=None, **o: own(*a, **o))
+    assert got and got == sorted(r.seq for r in assemble.assemble(reads, 15, 0, 30, 3, 2).contigs.collect())
+    assert given == [15, 15]
