@@ -46,7 +46,7 @@ WIDTH, PERCENT = 3, 90
 BANDS, BAND_ROWS = 4, 3
 #: Longs of bits in a row of the matrix: tokens are hashed to 64 columns a long.
 LONGS = 32
-#: Signatures (longs) that are broadcast at most; more are joined by an exchange of the rows that a bitmap lets pass.
+#: Signatures (longs) that are broadcast at most; more are joined by an exchange. A bitmap lets few rows pass to either join.
 BROADCAST_ROWS = 1 << 17
 
 
@@ -219,10 +219,9 @@ def _shared(own: DataFrame, needs: DataFrame) -> DataFrame:
     ends = rows.groupBy("signature").agg(F.min("id").alias("a"), F.max("id").alias("b"))
     met = materialize(ends.filter("a < b").select("signature"))
     sweep_shuffles(own.sparkSession)
-    if met.count() <= BROADCAST_ROWS:
-        known = rows.join(F.broadcast(met), "signature")
-    else:
-        known = _likely(rows, met, "signature").join(met, "signature")
+    # the bitmap goes before the join at every size, so that what passes it grows with the input
+    passed = _likely(rows, met, "signature")
+    known = passed.join(F.broadcast(met) if met.count() <= BROADCAST_ROWS else met, "signature")
     shared = materialize(known.select("signature", "id").distinct())
     release(met)
     sweep_shuffles(own.sparkSession)

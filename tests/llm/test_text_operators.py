@@ -514,6 +514,28 @@ def test_jaccard_of_signatures_too_many_to_broadcast(spark, monkeypatch):
     assert seen == ["signature", "first"]
 
 
+@pytest.mark.parametrize("broadcast", [0, 1 << 17])
+def test_jaccard_signatures_take_one_way_at_all_sizes(spark, monkeypatch, broadcast):
+    """A bitmap join meets a row once at most, and does so whether few or many signatures are shared."""
+    rows = [(i, [7 * i, 7 * i + 1, *(range(-3, 0) if i % 40 == 0 else [])]) for i in range(2000)]
+    own = spark.createDataFrame(rows, "id long, signatures array<long>")
+    needs = spark.createDataFrame([(i, 0, 1, 1) for i in range(2000)], "id long, level int, low int, high int")
+    passed, likely = [], ngram_jaccard._likely
+
+    def counted(rows, wanted, key):
+        found = likely(rows, wanted, key).cache()
+        passed.append((rows.count(), found.count()))
+        return found
+
+    monkeypatch.setattr(ngram_jaccard, "BROADCAST_ROWS", broadcast)
+    monkeypatch.setattr(ngram_jaccard, "_likely", counted)
+    # the last byte of these signatures names levels 253 to 255, so no set is asked to share one
+    monkeypatch.setattr(ngram_jaccard.F, "count_if", lambda c: F.count(F.lit(1)))
+    got = sorted(tuple(r) for r in ngram_jaccard._shared(own, needs).select("signature", "id").collect())
+    assert got == [(s, i) for s in (-3, -2, -1) for i in range(0, 2000, 40)]
+    assert len(passed) == 1 and passed[0][0] == 4150 and 150 <= passed[0][1] < 1000
+
+
 def test_word_codes_tell_words_apart():
     from kmergraph.llm import hashing
 
