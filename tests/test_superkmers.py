@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from kmergraph import storage
 from kmergraph.operators import graph_build, merge, superkmers, tips
+from kmergraph.operators.superstep import SuperstepLog
 from kmergraph.plans import workloads
 from kmergraph.plans.assemble import assemble
 from kmergraph.sources import derived
@@ -185,6 +186,23 @@ def test_tip_phases_give_their_tables_back(spark, tmp_path):
     assert len(set(storage._roots) - before) <= 4  # the graph, and what labelling no half-edge made
 
 
+@pytest.mark.parametrize(("strands", "ids"), [("single", "packed"), ("double", "packed"), ("single", "string")])
+def test_tips_are_relayed_by_segments(spark, strands, ids):
+    rng = random.Random(8)
+    main, twig, *ends = ("".join(rng.choices("ACGT", k=n)) for n in (200, 8, 5, 5))
+    # a twig with two ends: it is a tip only once they are gone
+    seqs = [*random_reads(3, errors=40), main, *(main[:90] + twig + e for e in ends)]
+    half = storage.materialize(graph_build.build(spark.createDataFrame([(s,) for s in seqs], "seq string"), 15, 0, strands, ids))
+    none = merge.contigs(half.limit(0), 15, strands=strands)
+    log = SuperstepLog()
+    (relay, _, phases, n), (jump, _, same, m) = (tips.remove(half, none, 15, 30, log if x == "relay" else None, x) for x in ("relay", "jump"))
+    assert sorted(relay.collect()) == sorted(jump.collect())
+    assert (phases, n) == (same, m) and phases > 1 and n > 250
+    # a request of one vertex a superstep takes 16 in the first phase alone
+    if ids == "packed":
+        assert log.supersteps < 16
+
+
 def test_an_assembly_keeps_its_graph_only(spark):
     reads = spark.createDataFrame([(s,) for s in random_reads(4, errors=20)], "seq string")
     before = set(storage._roots)
