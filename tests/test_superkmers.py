@@ -178,6 +178,15 @@ def test_minimizer_runs_are_counted_in_numpy(spark, parts):
     assert "array_min" not in plan(found)
 
 
+def test_tip_fixpoint_is_spelled_in_numpy(spark, parts):
+    found = workloads.queries()["tip_fixpoint_relay"](spark, parts)
+    assert "conv(" not in plan(found)
+    known = {r[0] for r in workloads.queries()["kmer_filter"](spark, parts).select("kmer").collect()}
+    rows = found.collect()
+    assert rows and all(r.vertex[1:] == r.nbr[:-1] if r.port else r.nbr[1:] == r.vertex[:-1] for r in rows)
+    assert {r.vertex + r.nbr[-1] if r.port else r.nbr + r.vertex[-1] for r in rows} <= known
+
+
 def test_tip_phases_give_their_tables_back(spark, tmp_path):
     half = storage.materialize(graph_build.build(spark.createDataFrame([(s,) for s in random_reads(3, errors=20)], "seq string"), 15))
     before = set(storage._roots)
