@@ -58,6 +58,12 @@ def test_sets_broadcast_no_side(spark, texts, name):
     assert "Broadcast" not in physical(found) and "Join" not in physical(found)
 
 
+@pytest.mark.parametrize("name", ["intersect", "except"])
+def test_sets_go_through_their_operator(spark, texts, name):
+    found = workloads.queries()[f"set_{name}"](spark, texts[0])
+    assert name.capitalize() in found._jdf.queryExecution().analyzed().toString()
+
+
 def test_letters_at_once_are_bounded():
     rng = random.Random(6)
     reads = ["".join(rng.choices("ACGT", k=n)) for n in (3 * superkmers.CHUNK + 5, 40, 3, superkmers.CHUNK // 2, 100)] * 2 + [None, ""]
