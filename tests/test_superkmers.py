@@ -218,6 +218,17 @@ def test_tips_are_relayed_by_segments(spark, strands, ids):
         assert log.supersteps < 16
 
 
+def test_pointers_of_segments_are_doubled(spark):
+    rng = random.Random(8)
+    main, twig, *ends = ("".join(rng.choices("ACGT", k=n)) for n in (200, 8, 5, 5))
+    seqs = [*random_reads(3, errors=40), main, *(main[:90] + twig + e for e in ends)]
+    half = storage.materialize(graph_build.build(spark.createDataFrame([(s,) for s in seqs], "seq string"), 15))
+    log = SuperstepLog()
+    _, _, phases, deleted = tips.remove(half, merge.contigs(half.limit(0), 15), 15, 30, log, "jump")
+    # pointers of vertices, in every phase again, are more
+    assert phases > 1 and deleted and 8 * sum(r[3] for r in log.rows) < half.count()
+
+
 def test_an_assembly_keeps_its_graph_only(spark):
     reads = spark.createDataFrame([(s,) for s in random_reads(4, errors=20)], "seq string")
     before = set(storage._roots)
