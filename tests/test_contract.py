@@ -62,6 +62,37 @@ def test_segments_join_to_paths_and_cycles():
             assert sorted(map(sorted, segments.values())) == [list(range(10)), list(range(20, 25)), [30], [40]]
 
 
+def test_edges_inside_a_bucket_travel_once_as_codes():
+    # one strand: a path of 200 k-mers, all links both ways, and a vertex without any
+    rng, k = random.Random(2), 15
+    letters = np.array([rng.randrange(4) for _ in range(200 + k - 1)], np.uint64)
+    ids = contract.superkmers.doubled(letters, k).view(np.int64)
+    rows = [(a, 1, b, 0) for a, b in zip(ids, ids[1:])] + [(b, 0, a, 1) for a, b in zip(ids, ids[1:])] + [(7, -1, 0, 0)]
+    columns = [np.array(c, t) for c, t in zip(zip(*rows), (np.int64, np.int32, np.int64, np.int32))]
+    sent = list(contract._packed(columns, k, 1))
+    assert sum(len(body) for *_, body in sent) == 8 * 199 + 17
+    got = contract._unpacked([(kind, body) for _, kind, body in sent], k)
+    assert sorted(zip(*(c.tolist() for c in got))) == sorted(tuple(map(int, r)) for r in rows)
+    found, members = contract._of_half_edges(*got, k)
+    # members are letters
+    assert len(found["seg"]) == 2 and sorted(len(x.as_py()) for x in members["steps"]) == [0, 199]
+    assert not any(len(x) for x in members["members"].to_pylist())
+
+
+def test_unfinished_pointers_are_given_back(spark, tmp_path):
+    import os
+
+    from kmergraph import storage
+
+    n = 300
+    rows = [(i, p, i + (1 if p else -1), 1 - p) for i in range(n) for p in (0, 1) if 0 <= i + (1 if p else -1) < n]
+    edges = spark.createDataFrame(rows, "vid long, port int, nbr long, nbr_port int")
+    before = set(storage._roots)
+    state, left = labels._resolve(labels._pointers(spark.range(n).withColumnRenamed("id", "vid"), edges), None)
+    kept = sum(f.endswith(".parquet") for path in set(storage._roots) - before for folder, _, files in os.walk(path.split("://")[-1]) if "done=false" in folder for f in files)
+    assert not left and state.count() == 2 * n and not kept
+
+
 def test_assembly_of_contracted_paths(spark, monkeypatch):
     from kmergraph.plans import assemble
 
