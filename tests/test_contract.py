@@ -105,3 +105,13 @@ def test_assembly_of_contracted_paths(spark, monkeypatch):
     monkeypatch.setattr(assemble, "label", lambda *a, k=None, **o: own(*a, **o))
     assert got and got == sorted(r.seq for r in assemble.assemble(reads, 15, 0, 30, 3, 2).contigs.collect())
     assert given == [15, 15]
+
+
+def test_first_merge_copies_no_half_edges(spark, monkeypatch):
+    from kmergraph import storage
+    from kmergraph.plans import assemble
+
+    half, seen, own = storage.materialize(graph(spark, "single")), [], assemble.materialize
+    monkeypatch.setattr(assemble, "materialize", lambda df: seen.append(df) or own(df))
+    assert assemble.merge_step(30)(assemble.Graph(15, half)).contigs.count()
+    assert not any(df is half for df in seen)
